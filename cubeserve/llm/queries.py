@@ -3,7 +3,8 @@
 from cubeserve import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from . import byte_bpe, chat_format, decontaminate, token_counts
+from . import byte_bpe, chat_format, decontaminate, secrets, token_counts, topk_search, toxicity, wrapper_induction
+from .common import held_out
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -40,7 +41,31 @@ def op10_byte_level_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return coded.select("doc_id", "n_tokens", F.sha2("ids", 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"))
 
 
-QUERIES = {f.__name__: f for f in (op2_chat_formatting, op6_benchmark_decontamination, op9_token_counts, op10_byte_level_bpe)}
+def op4_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    texts = wrapper_induction.extract_main_text(_table(spark, sf_dir, "pages"))
+    return texts.select("page_id", "url", "text", F.length("text").cast("long").alias("n_chars"))
+
+
+def op5_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return topk_search.exact_top_k(_table(spark, sf_dir, "embeddings"), F.col("vec_id") % 50 == 0, k=5, scale=256)
+
+
+def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = _table(spark, sf_dir, "documents")
+    scored = toxicity.score_toxicity(docs, toxicity.train(docs, _table(spark, sf_dir, "labels")))
+    return scored.select("doc_id", held_out(F.col("doc_id"), 5).alias("held_out"), "score", "predicted")
+
+
+def op8_secret_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = secrets.find_secrets(_table(spark, sf_dir, "documents"))
+    n = lambda kind: F.size(F.filter("base", lambda s: s["rank"] == secrets.KINDS.index(kind))).cast("long")
+    return found.select(
+        "doc_id", n("assign").alias("n_assign"), n("access").alias("n_access"), n("hex").alias("n_hex"),
+        F.sha2(secrets.described(F.col("base")).cast("binary"), 256).alias("base_sha256"),
+        secrets.described(F.array_sort(F.concat("base", "linked"))).alias("spans"),
+    )
+
+
+QUERIES = {f.__name__: f for f in (op2_chat_formatting, op4_html_extraction, op5_exact_top_k, op6_benchmark_decontamination, op7_toxicity, op8_secret_scans, op9_token_counts, op10_byte_level_bpe)}
 
-#: Each conversation's turns digested straight from the table; the formatted length is left to the template, so only columns that SQL can know are formed in the same way.
 SQL: dict[str, str] = {}
