@@ -2,7 +2,7 @@
 
 Examples come from a bounded sample of the labelled training rows (`per_class` rows of each label, by the hash of
 the id). Terms that say nothing about the label are left out of the feature space by a chi-square test; in that
-space the cosine is exact. A query adds up block maxima of its terms, visits blocks of examples from the highest
+space the cosine is exact. Features are words and their beginnings of a few bytes, since one stem takes many endings. A query adds up block maxima of its terms, visits blocks of examples from the highest
 bound down, and stops when no block can hold a nearer example. Votes of the k nearest are weighted by similarity
 and by how many rows an example stands for, then calibrated by isotonic regression on leave-one-out votes.
 
@@ -25,6 +25,23 @@ from .decontaminate import _fold_table
 
 #: Bound of the labelled sample (each label), neighbours, examples in a block, least chi-square and most terms.
 PER_CLASS, NEIGHBOURS, BLOCK, LEAST_CHI2, MOST_TERMS = 2000, 15, 64, 30.0, 512
+#: Lengths in bytes of the word beginnings that are features (marked by a ^).
+STARTS = (4, 5, 6, 7, 8)
+
+
+def features(words: Counter, known=None, heads=None) -> Counter:
+    """Counts of words and word beginnings, only the known ones if those are given.
+
+    heads: the first bytes of known features, by which most words are passed over at once.
+    """
+    out: Counter = Counter()
+    for w, n in words.items():
+        if heads is not None and w[: STARTS[0]] not in heads:
+            continue
+        for f in (w, *(b"^" + w[:k] for k in STARTS if len(w) >= k)):
+            if known is None or f in known:
+                out[f] += n
+    return out
 
 
 class BlockMaxIndex:
@@ -58,6 +75,7 @@ class Model:
     def __init__(self, examples, k: int = NEIGHBOURS, block: int = BLOCK, least: float = LEAST_CHI2, most: int = MOST_TERMS):
         """examples: [(id, label, rows it stands for, Counter of words)]"""
         self.k = k
+        examples = [(i, y, n, features(words)) for i, y, n, words in examples]
         label = np.array([e[1] for e in examples])
         rows = np.array([e[2] for e in examples])
         n, pos = len(examples), int(label.sum())
@@ -75,6 +93,7 @@ class Model:
                 chi[w] = x
         terms = sorted(chi, key=lambda w: (-chi[w], w))[:most]
         self.at = {w: i for i, w in enumerate(terms)}
+        self.heads = {w.removeprefix(b"^")[: STARTS[0]] for w in terms}
         self.idf = np.log((n + 1) / (np.array([with_term[w] for w in terms]) + 1)) + 1 if terms else np.zeros(0)
         self.label, self.rows = label, rows
         dense = np.zeros((n, max(1, len(terms))))
@@ -161,11 +180,11 @@ def score_toxicity(docs: DataFrame, model: Model, threshold: float = 0.5, doc_id
 
     def run(batches):
         fold, fit = _fold_table(), worker_cache("toxicity", token, lambda: pickle.loads(shared.value))
-        known, done = fit.at.__contains__, {}
+        known, heads, done = fit.at, fit.heads, {}
         for batch in batches:
             out = []
             for x in byte_texts(batch.column(1)):
-                words = Counter(filter(known, x.translate(fold).split()))
+                words = features(Counter(x.translate(fold).split()), known, heads)
                 key = tuple(sorted(words.items()))
                 if key not in done:
                     if len(done) > 20_000:
