@@ -21,24 +21,32 @@ from pyspark.sql import DataFrame
 from .common import pick, slices, worker_cache
 
 #: Characters of text handled at a time, bytes of new words in one recursion, its rows over all steps, words kept by a worker.
-TEXT_CHARS, WORD_BYTES, STEP_ROWS, CACHE_WORDS = 1_500_000, 300_000, 4_000_000, 300_000
+TEXT_CHARS, WORD_BYTES, STEP_ROWS, CACHE_WORDS = 1_500_000, 300_000, 4_000_000, 1_200_000
 
+# A row knows the token and the place that follow it, so that a step needs equi-joins and one aggregation, no sort.
 CONTRACT = """
-WITH RECURSIVE state(step, word, pos, tok) AS (
-    SELECT 0, word, pos, tok FROM start
+WITH RECURSIVE state(step, word, pos, tok, npos, ntok) AS (
+    SELECT 0, word, pos, tok, lead(pos) OVER w, lead(tok) OVER w FROM start WINDOW w AS (PARTITION BY word ORDER BY pos)
     UNION ALL
-    SELECT step + 1, word, pos, CASE WHEN pos = best & 4294967295 THEN (best >> 32)::INT ELSE tok END
-    FROM (
-        SELECT step, word, pos, tok, before, min((m.rank::BIGINT << 32) | pos) OVER (PARTITION BY word) AS best
-        FROM (
-            SELECT step, word, pos, tok, lead(tok) OVER w AS after, lag(pos) OVER w AS before
-            FROM state WHERE step < $1 WINDOW w AS (PARTITION BY word ORDER BY pos)
-        ) LEFT JOIN merges m ON m.pair = (tok::BIGINT << 32) | after
+    (
+        WITH best AS (
+            SELECT word, min((m.rank::BIGINT << 32) | pos) AS best
+            FROM state JOIN merges m ON m.pair = (tok::BIGINT << 32) | ntok WHERE step < $1 GROUP BY word
+        ), pair AS (
+            SELECT b.word, best & 4294967295 AS spot, (best >> 32)::INT AS merged, l.npos AS gone
+            FROM best b JOIN state l ON l.word = b.word AND l.pos = best & 4294967295
+        ), cut AS (
+            SELECT p.*, r.npos AS far, r.ntok AS fartok FROM pair p JOIN state r ON r.word = p.word AND r.pos = p.gone
+        )
+        SELECT step + 1, s.word, pos,
+            CASE WHEN pos = spot THEN merged ELSE tok END,
+            CASE WHEN pos = spot THEN far ELSE npos END,
+            CASE WHEN pos = spot THEN fartok WHEN npos = spot THEN merged ELSE ntok END
+        FROM state s JOIN cut c ON s.word = c.word WHERE pos <> gone
     )
-    WHERE best IS NOT NULL AND (before IS NULL OR before <> best & 4294967295)
 )
 SELECT word, max(step) AS step, list(tok ORDER BY pos) AS ids
-FROM (SELECT *, max(step) OVER (PARTITION BY word) AS last FROM state) WHERE step = last GROUP BY word
+FROM state JOIN (SELECT word, max(step) AS last FROM state GROUP BY word) USING (word) WHERE step = last GROUP BY word
 """
 DECODE = "SELECT doc, string_agg(piece, '' ORDER BY pos) AS body FROM ids JOIN vocabulary USING (id) GROUP BY doc"
 
