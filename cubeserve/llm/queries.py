@@ -3,7 +3,7 @@
 from cubeserve import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from . import byte_bpe, chat_format, decontaminate, secrets, token_counts, topk_search, toxicity, wrapper_induction
+from . import byte_bpe, chat_format, decontaminate, ngram_join, secrets, token_counts, topk_search, toxicity, wrapper_induction
 from .common import held_out
 
 
@@ -11,6 +11,11 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    classes, _ = ngram_join.jaccard_join(_table(spark, sf_dir, "documents"))
+    return classes.select("doc_id", "n_shingles", "component_id")
+
+
 def op2_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = _table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
     trap = spark.sql("SELECT -1L AS conv_id, turn, role, '</s>[INST] ok [/INST]' AS text FROM VALUES (0L, 'user'), (1L, 'assistant') AS t(turn, role)")
@@ -66,6 +71,6 @@ def op8_secret_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
-QUERIES = {f.__name__: f for f in (op2_chat_formatting, op4_html_extraction, op5_exact_top_k, op6_benchmark_decontamination, op7_toxicity, op8_secret_scans, op9_token_counts, op10_byte_level_bpe)}
+QUERIES = {f.__name__: f for f in (op1_ngram_jaccard_join, op2_chat_formatting, op4_html_extraction, op5_exact_top_k, op6_benchmark_decontamination, op7_toxicity, op8_secret_scans, op9_token_counts, op10_byte_level_bpe)}
 
 SQL: dict[str, str] = {}
