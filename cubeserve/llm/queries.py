@@ -3,7 +3,7 @@
 from cubeserve import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from . import byte_bpe, chat_format, decontaminate, ngram_join, secrets, token_counts, topk_search, toxicity, wrapper_induction
+from . import byte_bpe, chat_format, decontaminate, lm_scoring, ngram_join, secrets, token_counts, topk_search, toxicity, wrapper_induction
 from .common import held_out
 
 
@@ -46,6 +46,10 @@ def op10_byte_level_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return coded.select("doc_id", "n_tokens", F.sha2("ids", 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"))
 
 
+def op3_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lm_scoring.score_texts(_table(spark, sf_dir, "documents"), folds=10)
+
+
 def op4_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
     texts = wrapper_induction.extract_main_text(_table(spark, sf_dir, "pages"))
     return texts.select("page_id", "url", "text", F.length("text").cast("long").alias("n_chars"))
@@ -71,6 +75,6 @@ def op8_secret_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
-QUERIES = {f.__name__: f for f in (op1_ngram_jaccard_join, op2_chat_formatting, op4_html_extraction, op5_exact_top_k, op6_benchmark_decontamination, op7_toxicity, op8_secret_scans, op9_token_counts, op10_byte_level_bpe)}
+QUERIES = {f.__name__: f for f in (op1_ngram_jaccard_join, op2_chat_formatting, op3_lm_scoring, op4_html_extraction, op5_exact_top_k, op6_benchmark_decontamination, op7_toxicity, op8_secret_scans, op9_token_counts, op10_byte_level_bpe)}
 
 SQL: dict[str, str] = {}
