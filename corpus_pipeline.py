@@ -1,11 +1,68 @@
-"""A corpus pipeline of five stages over documents."""
+"""A corpus pipeline of five stages over `documents`, each calling one operator of cubeserve.llm.
 
-STAGES: list = []
+A stage gets all rows that its predecessor kept; all but the last return the columns of `documents`. Rows with a
+null id or text pass through the filters unless an operator's rule rejects them; an empty table stays empty.
+"""
+
+from cubeserve import _tokenizer_assets
+from pyspark.sql import DataFrame, SparkSession, functions as F
+
+from cubeserve.llm import byte_bpe, decontaminate, ngram_join, secrets, toxicity
+from cubeserve.llm.common import written
+
+#: Up to so many rejected ids are broadcast; beyond it they are joined by a shuffle.
+BROADCAST_ROWS = 200_000
+
+
+def reject_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Rows that the model, trained on the labelled rows outside the held-out fold, does not call toxic."""
+    model = toxicity.train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
+    return toxicity.score_toxicity(docs, model, carry=True).where("predicted = 0").select("row.*")
+
+
+def keep_one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of the documents that similarity links join, the one with the smallest id; one row of each id; rows without id stay."""
+    classes, _ = ngram_join.jaccard_join(docs)
+    classes = written(classes.select("doc_id", "component_id").where("doc_id is not null"), spark, "classes")
+    others = classes.where(F.col("doc_id") != F.col("component_id")).select("doc_id").distinct()
+    others = F.broadcast(others) if others.count() <= BROADCAST_ROWS else others
+    kept = docs.join(others, "doc_id", "left_anti").select(*docs.columns)
+    if classes.groupBy("doc_id").count().where("count > 1").isEmpty():
+        return kept
+    return kept.where("doc_id is not null").dropDuplicates(["doc_id"]).union(kept.where("doc_id is null"))
+
+
+def reject_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Rows without any passage of a benchmark item."""
+    found = decontaminate.find_benchmark_passages(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"), carry=True)
+    return found.where("n_hit = 0").select("row.*")
+
+
+def redact(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """All rows, secrets in their texts replaced by a sign, n_chars as the text then has."""
+    return secrets.redact_secrets(docs).withColumn("n_chars", F.length("text").cast("long"))
+
+
+def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Token ids of every text, and digests of them and of what they decode to."""
+    coded = byte_bpe.encode_texts(docs, _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN, round_trip=True)
+    return coded.select("doc_id", "n_tokens", "ids", F.sha2("ids", 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"))
+
+
+STAGES = [
+    ("toxicity", reject_toxic),
+    ("ngram_jaccard_join", keep_one_of_each_group),
+    ("benchmark_decontamination", reject_contaminated),
+    ("secret_scans", redact),
+    ("byte_level_bpe", encode),
+]
+
+#: Nearest neighbours and byte-pair merges have no SQL twin; tests/llm holds the stages against brute force.
 ORACLE_SQL = None
 
 
-def run(spark, sf_dir):
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    for _, stage in STAGES:
-        docs = stage(spark, docs, sf_dir)
-    return docs
+    for name, stage in STAGES[:-1]:
+        docs = written(stage(spark, docs, sf_dir), spark, f"stage-{name}")
+    return STAGES[-1][1](spark, docs, sf_dir)
