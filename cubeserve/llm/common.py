@@ -4,13 +4,26 @@ import sys
 import uuid
 
 import pyarrow as pa
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import DataFrame, functions as F, types as T
 
 
-def pick(df: DataFrame, **columns: str) -> DataFrame:
-    """The named columns under fixed names; all else, clashing names included, stays behind."""
+def pick(df: DataFrame, carry: bool = False, **columns: str) -> DataFrame:
+    """The named columns under fixed names; all else, clashing names included, stays behind, or with carry in one struct `row`."""
     kinds = {"doc_id": "long", "vec_id": "long", "page_id": "long", "conv_id": "long", "turn": "long"}
-    return df.select(*[df[name].cast(kinds.get(fixed, "string") if fixed != "embedding" else df.schema[name].dataType).alias(fixed) for fixed, name in columns.items()])
+    whole = [F.struct(*[df[c] for c in df.columns]).alias("row")] if carry else []
+    return df.select(*[df[name].cast(kinds.get(fixed, "string") if fixed != "embedding" else df.schema[name].dataType).alias(fixed) for fixed, name in columns.items()], *whole)
+
+
+def carried(ddl: str, df: DataFrame, carry: bool) -> T.StructType:
+    """The schema of an operator's rows, with the input row behind them if it is carried."""
+    out = T.StructType.fromDDL(ddl)
+    return out.add("row", T.StructType(df.schema.fields)) if carry else out
+
+
+def passed(batch, columns: list, names: list):
+    """A batch of new columns, followed by the carried rows if the input has them (as its third column)."""
+    more = [batch.column(2)] if batch.num_columns > 2 else []
+    return pa.RecordBatch.from_arrays([*columns, *more], names=[*names, "row"][: len(columns) + len(more)])
 
 
 def worker_cache(slot: str, token, make):

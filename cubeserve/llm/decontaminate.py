@@ -17,7 +17,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
-from .common import byte_texts, pick, worker_cache
+from .common import byte_texts, carried, passed, pick, worker_cache
 
 #: Patterns of one automaton come from at most so many bytes of benchmark text; beyond it more automata are made.
 SHARD_BYTES = 32 << 20
@@ -62,8 +62,8 @@ def original_offsets(folded: bytes, hits):
     return [{"start": int(points[words[lo][0]]), "end": int(points[words[hi - 1][1]])} for lo, hi in hits]
 
 
-def find_benchmark_passages(docs: DataFrame, benchmark: DataFrame, window: int = 10, shard_bytes: int = SHARD_BYTES, doc_id: str = "doc_id", text: str = "text", item_id: str = "item_id", item_text: str = "text") -> DataFrame:
-    """doc_id, n_words, n_hit, items (sorted ids as strings), spans (code points in the original text).
+def find_benchmark_passages(docs: DataFrame, benchmark: DataFrame, window: int = 10, shard_bytes: int = SHARD_BYTES, doc_id: str = "doc_id", text: str = "text", item_id: str = "item_id", item_text: str = "text", carry: bool = False) -> DataFrame:
+    """doc_id, n_words, n_hit, items (sorted ids as strings), spans (code points in the original text); with carry also the input row.
 
     The automata are broadcast in shards of at most `shard_bytes` of benchmark text, so what one worker holds at
     a time is bounded; the documents are read once, whatever the number of shards.
@@ -93,7 +93,8 @@ def find_benchmark_passages(docs: DataFrame, benchmark: DataFrame, window: int =
                             hits[j].append((end - length + 1, end + 1))
                             found[j].update(ids)
             hits = [merged(x) if x else x for x in hits]
-            yield pa.RecordBatch.from_arrays(
+            yield passed(
+                batch,
                 [
                     batch.column(0),
                     pa.array(n_words, pa.int64()),
@@ -101,7 +102,8 @@ def find_benchmark_passages(docs: DataFrame, benchmark: DataFrame, window: int =
                     pa.array([sorted(x) for x in found], pa.list_(pa.string())),
                     pa.array([original_offsets(folded[j], x) if x else [] for j, x in enumerate(hits)], pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32())]))),
                 ],
-                names=["doc_id", "n_words", "n_hit", "items", "spans"],
+                ["doc_id", "n_words", "n_hit", "items", "spans"],
             )
 
-    return pick(docs, doc_id=doc_id, text=text).mapInArrow(scan, "doc_id long, n_words long, n_hit long, items array<string>, spans array<struct<start:int,end:int>>")
+    schema = carried("doc_id long, n_words long, n_hit long, items array<string>, spans array<struct<start:int,end:int>>", docs, carry)
+    return pick(docs, carry, doc_id=doc_id, text=text).mapInArrow(scan, schema)

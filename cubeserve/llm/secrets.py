@@ -100,3 +100,16 @@ def redact(text: Column, spans: Column, sign: str = "[SECRET]") -> Column:
         return F.struct(F.greatest(acc["at"], s["end"]).alias("at"), F.when(fresh, F.concat(acc["out"], head, F.lit(sign))).otherwise(acc["out"]).alias("out"))
 
     return F.when(F.size(spans) == 0, text).otherwise(F.aggregate(spans, start, step, lambda acc: F.concat(acc["out"], F.substring(text, acc["at"] + 1, F.length(text)))))
+
+
+def redact_secrets(docs: DataFrame, scope: int = 200, doc_id: str = "doc_id", text: str = "text", sign: str = "[SECRET]", broadcast_rows: int = 100_000) -> DataFrame:
+    """The rows of docs with all base spans and linked identifiers and secrets in their texts replaced by a sign."""
+    found = find_secrets(docs, scope, doc_id, text)
+    kept = [i for i, k in enumerate(KINDS) if ROLE[k] != "endpoint"]
+    spans = F.array_sort(F.concat("base", F.filter("linked", lambda s: s["rank"].isin(kept))))
+    dirty = written(found.where(F.size("base") + F.size("linked") > 0).select(F.col("doc_id").alias("_id"), F.col("digest").alias("_digest"), spans.alias("_spans")).distinct(), docs.sparkSession, "dirty")
+    few = dirty.count() <= broadcast_rows
+    body = F.coalesce(docs[text].cast("string"), F.lit(""))
+    both = docs.join(F.broadcast(dirty) if few else dirty, docs[doc_id].cast("long").eqNullSafe(dirty["_id"]) & (F.xxhash64(body) == dirty["_digest"]), "left")
+    clean = F.when(dirty["_spans"].isNull(), docs[text]).otherwise(redact(docs[text], dirty["_spans"], sign)).alias(text)
+    return both.select(*[clean if c == text else docs[c] for c in docs.columns])

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark import cloudpickle
 from pyspark.sql import DataFrame, functions as F
 
-from .common import byte_texts, held_out, pick, worker_cache
+from .common import byte_texts, carried, held_out, passed, pick, worker_cache
 from .decontaminate import _fold_table
 
 #: Bound of the labelled sample (each label), neighbours, examples in a block, least chi-square and most terms.
@@ -174,8 +174,8 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", folds: int =
     return Model([(i, y, total[y] / used[y], c) for i, y, c in sorted(got.values(), key=lambda r: r[0])])
 
 
-def score_toxicity(docs: DataFrame, model: Model, threshold: float = 0.5, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """doc_id, score, predicted, evidence_ids and evidence_sims (the nearest examples, none for texts without features)."""
+def score_toxicity(docs: DataFrame, model: Model, threshold: float = 0.5, doc_id: str = "doc_id", text: str = "text", carry: bool = False) -> DataFrame:
+    """doc_id, score, predicted, evidence_ids and evidence_sims (the nearest examples, none for texts without features); with carry also the input row."""
     shared, token = docs.sparkSession.sparkContext.broadcast(cloudpickle.dumps(model)), uuid.uuid4().hex
 
     def run(batches):
@@ -192,6 +192,7 @@ def score_toxicity(docs: DataFrame, model: Model, threshold: float = 0.5, doc_id
                     done[key] = fit.score(words)
                 out.append(done[key])
             score = np.clip([s for s, _, _ in out], 0, 1)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(score, pa.float64()), pa.array((score >= threshold).astype(np.int32)), pa.array([i for _, i, _ in out], pa.list_(pa.int64())), pa.array([s for _, _, s in out], pa.list_(pa.float64()))], names=["doc_id", "score", "predicted", "evidence_ids", "evidence_sims"])
+            yield passed(batch, [batch.column(0), pa.array(score, pa.float64()), pa.array((score >= threshold).astype(np.int32)), pa.array([i for _, i, _ in out], pa.list_(pa.int64())), pa.array([s for _, _, s in out], pa.list_(pa.float64()))], ["doc_id", "score", "predicted", "evidence_ids", "evidence_sims"])
 
-    return pick(docs, doc_id=doc_id, text=text).mapInArrow(run, "doc_id long, score double, predicted int, evidence_ids array<long>, evidence_sims array<double>")
+    schema = carried("doc_id long, score double, predicted int, evidence_ids array<long>, evidence_sims array<double>", docs, carry)
+    return pick(docs, carry, doc_id=doc_id, text=text).mapInArrow(run, schema)
