@@ -6,8 +6,13 @@ two similar sets agree in all elements of at least one segment. A tile is (band,
 only sets that share a tile are compared. A set joins the tiles of its own band and of those bands into which a
 similar larger set can fall. Tiles travel packed in arrays, and only tiles with two different sets yield rows.
 
+A passage that many documents share fills some of their segments alone and so makes large tiles. Bands have more
+segments than h demands: a set with more filled segments outside large tiles than it may differ in meets each similar
+set in a small tile, and leaves its large tiles. In these only the others remain, mostly members of large groups of
+similar sets.
+
 Compared sets first show bitmaps: every element sets one bit by its hash, so the number of differing bits bounds the
-difference from below and the overlap from above. Only what passes is intersected exactly as sorted arrays.
+difference from below and the overlap from above. Only for what passes are the sorted arrays sent and intersected.
 
 For components, each tile first compares its members with one pivot; pairs that are then still in different
 components are compared in full (blocks of a tile's members, never the whole tile in one task). With
@@ -90,7 +95,7 @@ class Bands:
             self.upper.append(max(self.upper[-1] + 1, int(self.upper[-1] * BAND_GROWTH)))
         self.upper = np.array(self.upper, dtype=np.int64)
         most = self.differ(self.upper, self.upper) + 1
-        self.segments = most + np.where(most > 1, most // 12 + 1, 0)
+        self.segments = most + np.where(most > 1, most // 4 + 2, 0)
 
     def differ(self, a, b):
         """How many elements sets of these sizes may differ in."""
@@ -105,16 +110,21 @@ class Bands:
 
 
 def signatures(elements: np.ndarray, edges: np.ndarray, bands: Bands):
-    """(tile, set number) of all sets: each filled segment, and empty ones where the filled are too few to be sure."""
+    """(tile, entry) of all sets, and the entries' (set number, band, margin).
+
+    An entry is a set in one band. It has a tile for each filled segment, and for empty ones too where the filled are no
+    more than the set may differ in. margin: how many filled segments any similar set of the band shares at least.
+    """
     sizes = np.diff(edges)
-    tiles, owners = [], []
+    tiles, owners, entries, at = [], [], [], 0
     low, high = bands.of(sizes), bands.of(bands.largest(sizes))
     mixed = np.concatenate((np.zeros(1, dtype=np.uint64), np.cumsum(mix(elements))))
     owner = np.repeat(np.arange(len(sizes)), sizes)
     for step in range(int((high - low).max(initial=0)) + 1):
-        band = low + step
-        # a pair of this band has its larger set in it; below two segments only equal sets could meet
-        on = (band <= high) & (sizes > 0) & (bands.differ(bands.upper[np.minimum(band, high)], bands.upper[np.minimum(band, high)]) > 0)
+        band = np.minimum(low + step, high)
+        # a pair of this band has its larger set in it; where no difference is allowed, only equal sets could meet
+        upper = bands.upper[band]
+        on = (low + step <= high) & (sizes > 0) & (bands.differ(upper, upper) > 0)
         if not on.any():
             continue
         chosen = np.flatnonzero(on[owner])
@@ -125,17 +135,20 @@ def signatures(elements: np.ndarray, edges: np.ndarray, bands: Bands):
         last = np.concatenate((first[1:], [len(chosen)])) - 1
         content = mixed[chosen[last] + 1] - mixed[chosen[first]]
         label = mix(band.astype(np.uint64)[who[first]] * np.uint64(1_000_003) + cell[first])
+        number = np.cumsum(on) - 1 + at
         tiles.append(mix(content ^ label))
-        owners.append(who[first])
+        owners.append(number[who[first]])
         filled = np.bincount(who[first], minlength=len(sizes))
-        reach = np.minimum(bands.largest(sizes), bands.upper[np.minimum(band, len(bands.upper) - 1)])
-        for i in np.flatnonzero(on & (filled <= bands.differ(sizes, np.maximum(sizes, reach)))):
+        margin = filled - bands.differ(sizes, np.maximum(sizes, np.minimum(bands.largest(sizes), upper)))
+        for i in np.flatnonzero(on & (margin <= 0)):
             empty = np.setdiff1d(np.arange(segments[i], dtype=np.uint64), cell[first][who[first] == i])
             tiles.append(mix(mix(np.uint64(band[i]) * np.uint64(1_000_003) + empty)))
-            owners.append(np.full(len(empty), i))
+            owners.append(np.full(len(empty), number[i]))
+        entries.append((np.flatnonzero(on), band[on], margin[on]))
+        at += int(on.sum())
     if not tiles:
-        return np.zeros(0, dtype=np.uint64), np.zeros(0, dtype=np.int64)
-    return np.concatenate(tiles), np.concatenate(owners)
+        return np.zeros(0, dtype=np.uint64), np.zeros(0, dtype=np.int64), (np.zeros(0, dtype=np.int64),) * 3
+    return np.concatenate(tiles), np.concatenate(owners), tuple(np.concatenate(x) for x in zip(*entries))
 
 
 def _signed(x: np.ndarray):
@@ -149,18 +162,21 @@ def bitmap(elements: np.ndarray, bits: int) -> np.ndarray:
     return np.packbits(out)
 
 
-def linked(a: np.ndarray, b: np.ndarray, num: int, den: int, maps=None) -> bool:
-    """Whether two sorted sets reach the threshold: sizes, then bitmaps, then the exact intersection."""
-    total = len(a) + len(b)
-    most = total * (den - num) // (den + num)
-    if abs(len(a) - len(b)) > most:
-        return False
-    if maps is not None and int(np.bitwise_count(maps[0] ^ maps[1]).sum()) > most:
+def possible(m: int, k: int, a: np.ndarray, b: np.ndarray, num: int, den: int) -> bool:
+    """Whether sizes and bitmaps leave it open that two sets reach the threshold."""
+    most = (m + k) * (den - num) // (den + num)
+    if abs(m - k) > most:
         return False
+    a, b = folded(a, b)
+    return int(np.bitwise_count(a ^ b).sum()) <= most
+
+
+def linked(a: np.ndarray, b: np.ndarray, num: int, den: int) -> bool:
+    """Whether two sorted sets reach the threshold, by their exact intersection."""
     at = np.searchsorted(a, b)
     at[at == len(a)] = 0
     both = int((a[at] == b).sum())
-    return both > 0 and den * both >= num * (total - both)
+    return both > 0 and den * both >= num * (len(a) + len(b) - both)
 
 
 def _summarise(rows: DataFrame, n: int) -> DataFrame:
@@ -174,14 +190,14 @@ def _summarise(rows: DataFrame, n: int) -> DataFrame:
     return rows.mapInArrow(run, "doc_id long, n_shingles long, set_id long")
 
 
-def _tiles(rows: DataFrame, n: int, bands: Bands, parts: int, every: bool) -> DataFrame:
-    """Rows (kind, tile, a, b): 0: compare set b with the pivot a; 1: another pair of a small tile; 2: set a lies in a large tile."""
+def _tiles(rows: DataFrame, n: int, bands: Bands, parts: int) -> DataFrame:
+    """Rows (kind, tile, a, b, band, margin): 0: compare set b with the pivot a; 1: another pair of a small tile; 2: entry (a, band) lies in a large tile."""
 
     def pack(batches):
         def sent():
             if held:
-                ids = np.array(list(seen), dtype=np.uint64)
-                tiles, owners = np.concatenate([t for t, _ in held]), np.concatenate([o for _, o in held])
+                tiles, owners = np.concatenate([h[0] for h in held]), np.concatenate([h[1] for h in held])
+                ids, band, margin = (np.concatenate([h[i] for h in held]) for i in (2, 3, 4))
                 bucket = tiles % np.uint64(parts)
                 order = np.argsort(bucket, kind="stable")
                 cuts = np.searchsorted(bucket[order], np.arange(parts + 1))
@@ -192,91 +208,97 @@ def _tiles(rows: DataFrame, n: int, bands: Bands, parts: int, every: bool) -> Da
                         at = order[cuts[i] : cuts[i + 1]]
                         used, place = np.unique(owners[at], return_inverse=True)
                         key = tiles[at] // np.uint64(parts)  # 48 bits of it beside the bucket
-                        blobs.append(np.array([len(used), len(at)], dtype="<i8").tobytes() + ids[used].tobytes() + (key & np.uint64(0xFFFFFFFF)).astype("<u4").tobytes() + ((key >> np.uint64(32)) & np.uint64(0xFFFF)).astype("<u2").tobytes() + place.astype("<u2").tobytes())
+                        columns = (np.array([len(used), len(at)], dtype="<i8"), ids[used], margin[used].astype("<i4"), band[used].astype("u1"), (key & np.uint64(0xFFFFFFFF)).astype("<u4"), ((key >> np.uint64(32)) & np.uint64(0xFFFF)).astype("<u2"), place.astype("<u2"))
+                        blobs.append(b"".join(c.tobytes() for c in columns))
                     yield pa.RecordBatch.from_arrays([pa.array(got[lo : lo + 64], pa.int32()), pa.array(blobs, pa.binary())], names=["bucket", "tiles"])
 
-        seen: dict = {}
-        held, count = [], 0
+        seen, held, count, entries = set(), [], 0, 0
         for batch in batches:
-            texts = byte_texts(batch.column(1))
+            texts = byte_texts(batch.column(0))
             for lo, hi in slices([len(x) for x in texts], TEXT_BYTES):
-                elements, edges = shingle_sets(texts[lo:hi], n)
-                ids = set_ids(elements, edges)
-                if len(seen) + len(ids) > 65_000 or count > PACK:
-                    yield from sent()
-                    seen, held, count = {}, [], 0
-                fresh = np.zeros(len(ids), dtype=bool)  # a set that this task has packed already adds nothing
-                for i, x in enumerate(ids.tolist()):
-                    if x not in seen:
-                        seen[x], fresh[i] = len(seen), True
-                if not fresh.any():
-                    continue
-                sizes = np.diff(edges)
-                own = elements[np.repeat(fresh, sizes)]
-                tiles, owners = signatures(own, np.concatenate(([0], np.cumsum(sizes[fresh]))), bands)
-                held.append((tiles, np.array([seen[x] for x in ids[fresh].tolist()])[owners]))
-                count += len(tiles)
+                for lo, hi in ((i, min(i + 5000, hi)) for i in range(lo, hi, 5000)):  # numbers of entries are sent in 16 bits
+                    elements, edges = shingle_sets(texts[lo:hi], n)
+                    ids = set_ids(elements, edges)
+                    if entries > 40_000 or count > PACK:
+                        yield from sent()
+                        seen, held, count, entries = set(), [], 0, 0
+                    fresh = np.zeros(len(ids), dtype=bool)  # a set that this task has packed already adds nothing
+                    for i, x in enumerate(ids.tolist()):
+                        if x not in seen:
+                            seen.add(x)
+                            fresh[i] = True
+                    sizes = np.diff(edges)
+                    own = elements[np.repeat(fresh, sizes)]
+                    tiles, owners, (number, band, margin) = signatures(own, np.concatenate(([0], np.cumsum(sizes[fresh]))), bands)
+                    if len(tiles):
+                        held.append((tiles, owners + entries, ids[fresh][number], band, margin))
+                        count += len(tiles)
+                        entries += len(number)
         yield from sent()
 
     def meet(batches):
-        sets, keys, at = [], [], 0
-        owners = []
+        entries, keys, owners, at = [], [], [], 0
         for batch in batches:
             for bucket, blob in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
-                k, m = np.frombuffer(blob, dtype="<i8", count=2).tolist()
-                sets.append(np.frombuffer(blob, dtype=np.uint64, count=k, offset=16))
-                o = 16 + 8 * k
-                low, high = np.frombuffer(blob, dtype="<u4", count=m, offset=o), np.frombuffer(blob, dtype="<u2", count=m, offset=o + 4 * m)
+                o = 0
+
+                def column(kind, count, blob=blob):
+                    nonlocal o
+                    x = np.frombuffer(blob, dtype=kind, count=count, offset=o)
+                    o += x.nbytes
+                    return x
+
+                k, m = column("<i8", 2).tolist()
+                entries.append((column(np.uint64, k), column("<i4", k), column("u1", k)))
+                low, high = column("<u4", m), column("<u2", m)
                 keys.append((high.astype(np.uint64) << np.uint64(32) | low) * np.uint64(parts) + np.uint64(bucket))
-                owners.append(np.frombuffer(blob, dtype="<u2", count=m, offset=o + 6 * m).astype(np.int64) + at)
+                owners.append(column("<u2", m).astype(np.int64) + at)
                 at += k
         if not keys:
             return
-        ids, key, owner = np.concatenate(sets), np.concatenate(keys), np.concatenate(owners)
-        del keys, owners
+        ids, margin, band = (np.concatenate(x) for x in zip(*entries))
+        key, owner = np.concatenate(keys), np.concatenate(owners)
+        del keys, owners, entries
         order = np.argsort(key, kind="stable")
         key = key[order]
         same = key[1:] == key[:-1]
         shared = np.concatenate(([False], same)) | np.concatenate((same, [False]))
-        key, own = key[shared], ids[owner[order[shared]]]
-        order = np.lexsort((own, key))
-        key, own = key[order], own[order]
+        key, entry = key[shared], owner[order[shared]]
+        order = np.lexsort((ids[entry], key))
+        key, entry = key[order], entry[order]
+        own = ids[entry]
         new = np.concatenate(([True], (key[1:] != key[:-1]) | (own[1:] != own[:-1])))[: len(key)]
-        key, own = key[new], own[new]
+        key, own, entry = key[new], own[new], entry[new]
         first = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1]))[: len(key)])
         size = np.diff(np.concatenate((first, [len(key)])))
-        pairs, large = [], []
+        pairs = []
         for k in range(2, SMALL + 1):
             f = first[size == k]
             for i in range(k):
                 for j in range(i + 1, k):
-                    pairs.append((own[f + i], own[f + j], np.full(len(f), i > 0 or every)))
-        for f, k in zip(first[size > SMALL], size[size > SMALL]):
-            members = own[f : f + k]
-            if not every:
-                # one of four pivots by the tile's number, so that tiles of one group mostly agree on them
-                pivot = np.argmin(mix(members ^ np.uint64((int(key[f]) >> 20) & 3)))
-                pairs.append((np.full(k - 1, members[pivot]), np.delete(members, pivot), np.zeros(k - 1, dtype=bool)))
-            large.append((np.full(k, key[f]), members))
+                    pairs.append((own[f + i], own[f + j], np.full(len(f), i > 0)))
+        names = ["kind", "tile", "a", "b", "band", "margin"]
         if pairs:
             a, b, rest = (np.concatenate(x) for x in zip(*pairs))
             order = np.lexsort((rest, b, a))
             a, b, rest = a[order], b[order], rest[order]
             new = np.concatenate(([True], (a[1:] != a[:-1]) | (b[1:] != b[:-1])))[: len(a)]
             a, b, rest = a[new], b[new], rest[new]
-            yield pa.RecordBatch.from_arrays([pa.array(np.where(rest, 1, 0).astype(np.int32)), pa.nulls(len(a), pa.int64()), _signed(a), _signed(b)], names=["kind", "tile", "a", "b"])
-        if large:
-            t, m = (np.concatenate(x) for x in zip(*large))
-            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(t), 2, dtype=np.int32)), _signed(t), _signed(m), pa.nulls(len(t), pa.int64())], names=["kind", "tile", "a", "b"])
+            yield pa.RecordBatch.from_arrays([pa.array(rest.astype(np.int32)), pa.nulls(len(a), pa.int64()), _signed(a), _signed(b), pa.nulls(len(a), pa.int32()), pa.nulls(len(a), pa.int32())], names=names)
+        large = np.flatnonzero(np.repeat(size > SMALL, size))
+        for lo in range(0, len(large), 100_000):
+            at = large[lo : lo + 100_000]
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), 2, dtype=np.int32)), _signed(key[at]), _signed(own[at]), pa.nulls(len(at), pa.int64()), pa.array(band[entry[at]], pa.int32()), pa.array(margin[entry[at]], pa.int32())], names=names)
 
-    packed = rows.select("doc_id", "text").mapInArrow(pack, "bucket int, tiles binary")
-    return packed.repartition(parts, "bucket").mapInArrow(meet, "kind int, tile long, a long, b long")
+    packed = rows.select("text").mapInArrow(pack, "bucket int, tiles binary")
+    return packed.repartition(parts, "bucket").mapInArrow(meet, "kind int, tile long, a long, b long, band int, margin int")
 
 
-def _compare(pairs: DataFrame, rows: DataFrame, reps: DataFrame, n: int, num: int, den: int, parts: int) -> DataFrame:
-    """The pairs (a, b) that reach the threshold. Each set of a pair is made anew from one text that has it and goes to a's place.
+def _sent(pairs: DataFrame, rows: DataFrame, reps: DataFrame, n: int, parts: int, arrays: bool) -> DataFrame:
+    """(pivot, place, lead, set_id, n, body) of all sets of the pairs at their pivots; body: the sorted array, or else the bitmap.
 
-    A pivot with many members has several places, each with the pivot's set; members stream past it.
+    Each set is made anew from one text that has it. A pivot with many members has several places, each with the
+    pivot's set first; members stream past it.
     """
     spark = rows.sparkSession
     busy = pairs.groupBy("a").agg(F.least(F.ceil(F.count("*") / MEMBERS), F.lit(4096)).cast("int").alias("places"))
@@ -288,36 +310,44 @@ def _compare(pairs: DataFrame, rows: DataFrame, reps: DataFrame, n: int, num: in
     wanted = rows.join(F.broadcast(asked) if few else asked.hint("merge"), "doc_id").select("set_id", "to", "text")
 
     def send(batches):
-        kinds = [pa.int64(), pa.int32(), pa.bool_(), pa.int64(), pa.binary(), pa.binary()]
+        kinds = [pa.int64(), pa.int32(), pa.bool_(), pa.int64(), pa.int64(), pa.binary()]
         for batch in batches:
             texts, asked_ids, places = byte_texts(batch.column(2)), batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            for lo, hi in slices([len(x) * (1 + len(p)) for x, p in zip(texts, places)], 4 * TEXT_BYTES):
+            for lo, hi in slices([len(x) * (1 + arrays * len(p)) for x, p in zip(texts, places)], 4 * TEXT_BYTES):
                 elements, edges = shingle_sets(texts[lo:hi], n)
                 got = set_ids(elements, edges).view(np.int64).tolist()
                 out = []
                 for i in range(lo, hi):
                     own = elements[edges[i - lo] : edges[i - lo + 1]]
                     if got[i - lo] == asked_ids[i]:
-                        signs, body = bitmap(own, 1 << max(6, int(BITS * len(own)).bit_length())).tobytes(), own.tobytes()
-                        out += [(t["pivot"], t["place"], t["lead"], asked_ids[i], signs, body) for t in places[i]]
+                        body = own.tobytes() if arrays else bitmap(own, 1 << max(6, int(BITS * len(own)).bit_length())).tobytes()
+                        out += [(t["pivot"], t["place"], t["lead"], asked_ids[i], len(own), body) for t in places[i]]
                 for k in range(0, len(out), 1000):
-                    yield pa.RecordBatch.from_arrays([pa.array([o[c] for o in out[k : k + 1000]], kind) for c, kind in enumerate(kinds)], names=["pivot", "place", "lead", "set_id", "signs", "body"])
+                    yield pa.RecordBatch.from_arrays([pa.array([o[c] for o in out[k : k + 1000]], kind) for c, kind in enumerate(kinds)], names=["pivot", "place", "lead", "set_id", "n", "body"])
+
+    sent = wanted.mapInArrow(send, "pivot long, place int, lead boolean, set_id long, n long, body binary")
+    return sent.repartition(parts, "pivot", "place").sortWithinPartitions("pivot", "place", F.desc("lead"))
+
+
+def _compare(pairs: DataFrame, rows: DataFrame, reps: DataFrame, n: int, num: int, den: int, parts: int) -> DataFrame:
+    """The pairs (a, b) that reach the threshold: first by sizes and bitmaps, then by exact intersection."""
 
-    def check(batches):
+    def check(batches, test, kind):
         lead = None
         for batch in batches:
             a, b = [], []
-            for pivot, is_lead, own, signs, body in zip(*(batch.column(c).to_pylist() for c in (0, 2, 3, 4, 5))):
-                x, y = np.frombuffer(body, dtype=np.uint64), np.frombuffer(signs, dtype=np.uint8)
+            for pivot, is_lead, own, size, body in zip(*(batch.column(c).to_pylist() for c in (0, 2, 3, 4, 5))):
+                x = np.frombuffer(body, dtype=kind)
                 if is_lead:
-                    lead = pivot, x, y
-                elif lead and lead[0] == pivot and linked(lead[1], x, num, den, folded(lead[2], y)):
+                    lead = pivot, size, x
+                elif lead and lead[0] == pivot and test(lead[1], size, lead[2], x):
                     a.append(pivot)
                     b.append(own)
             yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
 
-    sent = wanted.mapInArrow(send, "pivot long, place int, lead boolean, set_id long, signs binary, body binary")
-    return sent.repartition(parts, "pivot", "place").sortWithinPartitions("pivot", "place", F.desc("lead")).mapInArrow(check, "a long, b long")
+    maps = _sent(pairs, rows, reps, n, parts, False).mapInArrow(lambda x: check(x, lambda m, k, a, b: possible(m, k, a, b, num, den), np.uint8), "a long, b long")
+    maps = written(maps, rows.sparkSession, "possible")
+    return _sent(maps, rows, reps, n, parts, True).mapInArrow(lambda x: check(x, lambda m, k, a, b: linked(a, b, num, den), np.uint64), "a long, b long")
 
 
 def folded(x: np.ndarray, y: np.ndarray):
@@ -376,7 +406,7 @@ def jaccard_join(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100, eve
     summary = written(_summarise(rows, n), spark, "sets")
     reps = summary.where("n_shingles > 0 and doc_id is not null").groupBy("set_id").agg(F.min("doc_id").alias("doc_id"))
     known = rows.where("text is not null and doc_id is not null")
-    tiles = written(_tiles(known, n, bands, parts, every_link), spark, "tiles")
+    tiles = written(_tiles(known, n, bands, parts), spark, "tiles")
     links = None
 
     def compare(pairs):
@@ -389,23 +419,28 @@ def jaccard_join(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100, eve
         return True
 
     empty = spark.createDataFrame([], "node long, label long")
-    members = tiles.where("kind = 2").select("tile", "a")
+    large = tiles.where("kind = 2").select("tile", "a", "band", "margin")
+    bound = large.groupBy("a", "band").agg(F.count("*").alias("n"), F.min("margin").alias("margin")).where("n >= margin").select("a", "band")
+    members = written(large.join(bound, ["a", "band"]).select("tile", "a"), spark, "members")
     if every_link:
         alone = members.withColumn("c", F.col("a")).join(members.groupBy("tile").agg(F.count("*").alias("size")), "tile")
         compare(tiles.where("kind < 2").select("a", "b").union(_cross_pairs(alone)).distinct())
     else:
-        compare(tiles.where("kind = 0").select("a", "b").distinct())
+        # one of four pivots by the tile's number, so that the tiles of one group mostly agree on them
+        pivots = members.groupBy("tile").agg(F.min_by("a", F.xxhash64("a", F.pmod("tile", F.lit(4)))).alias("p"))
+        turn = members.join(pivots, "tile").where("a != p").select(F.col("p").alias("a"), F.col("a").alias("b"))
+        compare(tiles.where("kind = 0").select("a", "b").union(turn).distinct())
         labels = components(links) if links is not None else empty
         of = lambda side: labels.select(F.col("node").alias(side), F.col("label").alias(f"{side}_label"))
         rest = tiles.where("kind = 1").select("a", "b").distinct().join(of("a"), "a", "left").join(of("b"), "b", "left")
         more = rest.where(F.coalesce("a_label", "a") != F.coalesce("b_label", "b")).select("a", "b")
         for r in range(pivot_rounds):  # other pivots for what the first left apart
             apart = _still_apart(members, labels)
-            pivots = apart.groupBy("tile").agg(F.min_by(F.struct("a", "c"), F.xxhash64("a", F.lit(r))).alias("p"))
+            pivots = apart.groupBy("tile").agg(F.min_by(F.struct("a", "c"), F.xxhash64("a", F.lit(r + 4))).alias("p"))
             turn = apart.join(pivots, "tile").where(F.col("c") != F.col("p.c")).select(F.col("p.a").alias("a"), F.col("a").alias("b"))
             if not compare((turn if more is None else turn.union(more)).distinct()):
                 break
-            more, labels = None, components(links)
+            more, labels = None, components(links) if links is not None else empty
         else:
             compare(_cross_pairs(_still_apart(members, labels)))
     labels = components(links) if links is not None else empty
