@@ -139,25 +139,21 @@ def _coded(texts: list, known: Words, head_class: np.ndarray):
 class Lexicon:
     """What is broadcast of the words: hashes of the frequent ones (sorted), their counts and classes; statistics of classes."""
 
-    def __init__(self, head, total: int, distinct: int, stats: dict):
-        """head: [(hash, ending, n)] by falling n; stats: ending -> (tokens, words seen once) over all words."""
+    def __init__(self, hashes, endings, counts, total: int, distinct: int, stats: dict):
+        """hashes, endings, counts: arrays by falling count; stats: ending -> (tokens, words seen once) over all words."""
         self.total, self.distinct = total, distinct
         tokens = np.zeros(CLASSES)
         once = np.zeros(CLASSES)
         for k, (n, ones) in stats.items():
             tokens[k], once[k] = n, ones
-        order = sorted(range(len(head)), key=lambda i: head[i][0])
-        self.hashes = np.array([head[i][0] for i in order], dtype=np.int64)
-        self.counts = np.array([head[i][2] for i in order], dtype=np.int64)
-        self.classes = np.array([head[i][1] for i in order], dtype=np.int32)
-        rank = {i: r for r, i in enumerate(order)}
-        own = [i for i in range(len(head)) if head[i][1] != 0][: SINGLE - 1]
-        for k, i in enumerate(own, start=1):
-            _, ending, n = head[i]
-            tokens[ending] -= n
-            once[ending] -= n == 1
-            tokens[k] = n
-            self.classes[rank[i]] = k
+        classes = endings.astype(np.int32)
+        for k, i in enumerate(np.flatnonzero(classes)[: SINGLE - 1], start=1):
+            tokens[classes[i]] -= counts[i]
+            once[classes[i]] -= counts[i] == 1
+            tokens[k] = counts[i]
+            classes[i] = k
+        order = np.argsort(hashes)
+        self.hashes, self.counts, self.classes = hashes[order], counts[order], classes[order]
         self.unknown = (once + 0.5) / (tokens + 1)
         self.tokens = tokens
 
@@ -220,13 +216,18 @@ def train_classes(contexts: DataFrame, steps: int = STEPS, damp: float = DAMP) -
                     counts = counts.sum(axis=1, keepdims=True) * np.exp(class_log_probs(current, first, second))
                 for f in _feature_rows(first, second).T:
                     np.add.at(out, f, counts)
-        yield pa.RecordBatch.from_arrays([pa.array([out.astype("<f4").tobytes()], pa.binary())], names=["sums"])
+        at = np.flatnonzero(out.any(axis=1))
+        yield pa.RecordBatch.from_arrays([pa.array([at.astype("<i4").tobytes()], pa.binary()), pa.array([out[at].astype("<f4").tobytes()], pa.binary())], names=["rows", "sums"])
 
     def gathered(model: bool):
         shared = spark.sparkContext.broadcast(weights)
-        rows = contexts.mapInArrow(lambda batches: expected(batches, shared.value, model), "sums binary").collect()
+        parts = contexts.mapInArrow(lambda batches: expected(batches, shared.value, model), "rows binary, sums binary").collect()
         shared.destroy()
-        return sum((np.frombuffer(r.sums, dtype="<f4").astype(np.float64) for r in rows), start=np.zeros(FEATURES * CLASSES)).reshape(FEATURES, CLASSES)
+        out = np.zeros((FEATURES, CLASSES))
+        for part in parts:  # only the features that a task has met
+            at = np.frombuffer(part.rows, dtype="<i4")
+            out[at] += np.frombuffer(part.sums, dtype="<f4").reshape(len(at), CLASSES)
+        return out
 
     seen = gathered(False)
     start = seen[0] + 0.5
@@ -246,8 +247,8 @@ def score_texts(docs: DataFrame, folds: int = 10, head: int = HEAD, steps: int =
     counts = written(_count_words(train), spark, "word-counts")
     overall = counts.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("total"), F.count("*").alias("distinct")).first()
     stats = {r.ending: (r.n, r.ones) for r in counts.groupBy("ending").agg(F.sum("n").alias("n"), F.sum((F.col("n") == 1).cast("long")).alias("ones")).collect()}
-    top = [(r.hash, r.ending, r.n) for r in counts.orderBy(F.desc("n"), "hash").limit(head).collect()]
-    lexicon = Lexicon(top, overall.total, overall.distinct, stats)
+    top = counts.select("hash", "ending", "n").orderBy(F.desc("n"), "hash").limit(head).toArrow()
+    lexicon = Lexicon(*(top.column(i).to_numpy() for i in range(3)), overall.total, overall.distinct, stats)
     words, token = spark.sparkContext.broadcast(lexicon.parts()), uuid.uuid4().hex
     contexts = written(_context_counts(train, words, token), spark, "contexts")
     weights = train_classes(contexts, steps)
