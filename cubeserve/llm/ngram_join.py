@@ -14,9 +14,11 @@ similar sets.
 Compared sets first show bitmaps: every element sets one bit by its hash, so the number of differing bits bounds the
 difference from below and the overlap from above. Only for what passes are the sorted arrays sent and intersected.
 
-For components, each tile first compares its members with one pivot; pairs that are then still in different
-components are compared in full (blocks of a tile's members, never the whole tile in one task). With
-every_link=True all pairs of a tile are compared and all links are returned. Equal sets are one node all along.
+For components, each tile first compares its members with one pivot, then with the member that has gained most links
+(the text that the others were made from, as a rule); pairs that are then still in different components are compared
+in full, block by block of a tile's members, never the whole tile in one task, and only pairs that pass the bitmaps
+become rows. With every_link=True all pairs of a tile are compared and all links are returned. Equal sets are one
+node all along.
 
 Elements and sets are 64-bit hashes (two different words, shingles or sets of one hash would count as equal).
 
@@ -34,7 +36,7 @@ from pyspark.sql import DataFrame, functions as F
 from .common import byte_texts, pick, slices, written
 
 #: Bytes of text shingled at a time, signatures packed before they are sent, bits of a bitmap for each element.
-TEXT_BYTES, PACK, BITS = 4 << 20, 2_000_000, 2
+TEXT_BYTES, PACK, BITS = 2 << 20, 1_000_000, 4
 #: Tiles up to so many sets give all their pairs at once; larger ones go through pivots. Members compared in one block, requests that are broadcast.
 SMALL, MEMBERS, BROADCAST_ROWS = 6, 512, 200_000
 BAND_GROWTH = 1.5
@@ -162,6 +164,10 @@ def bitmap(elements: np.ndarray, bits: int) -> np.ndarray:
     return np.packbits(out)
 
 
+def signature_map(elements: np.ndarray) -> np.ndarray:
+    return bitmap(elements, 1 << max(6, int(BITS * len(elements)).bit_length()))
+
+
 def possible(m: int, k: int, a: np.ndarray, b: np.ndarray, num: int, den: int) -> bool:
     """Whether sizes and bitmaps leave it open that two sets reach the threshold."""
     most = (m + k) * (den - num) // (den + num)
@@ -294,6 +300,13 @@ def _tiles(rows: DataFrame, n: int, bands: Bands, parts: int) -> DataFrame:
     return packed.repartition(parts, "bucket").mapInArrow(meet, "kind int, tile long, a long, b long, band int, margin int")
 
 
+def _texts_of(asked: DataFrame, rows: DataFrame, reps: DataFrame) -> DataFrame:
+    """set_id, to, text: one text for each asked set, by a broadcast of the asked ids while they are few."""
+    asked = written(asked.join(reps, "set_id").select("doc_id", "set_id", "to"), rows.sparkSession, "asked")
+    few = asked.agg(F.coalesce(F.sum(F.size("to") + 1), F.lit(0))).first()[0] <= BROADCAST_ROWS
+    return rows.join(F.broadcast(asked) if few else asked.hint("merge"), "doc_id").select("set_id", "to", "text")
+
+
 def _sent(pairs: DataFrame, rows: DataFrame, reps: DataFrame, n: int, parts: int, arrays: bool) -> DataFrame:
     """(pivot, place, lead, set_id, n, body) of all sets of the pairs at their pivots; body: the sorted array, or else the bitmap.
 
@@ -304,10 +317,8 @@ def _sent(pairs: DataFrame, rows: DataFrame, reps: DataFrame, n: int, parts: int
     busy = pairs.groupBy("a").agg(F.least(F.ceil(F.count("*") / MEMBERS), F.lit(4096)).cast("int").alias("places"))
     leads = busy.select(F.col("a").alias("set_id"), F.explode(F.transform(F.sequence(F.lit(0), F.col("places") - 1), lambda i: F.struct(F.col("a").alias("pivot"), i.alias("place"), F.lit(True).alias("lead")))).alias("to"))
     members = pairs.join(busy, "a").select(F.col("b").alias("set_id"), F.struct(F.col("a").alias("pivot"), F.pmod(F.xxhash64("b"), F.col("places")).cast("int").alias("place"), F.lit(False).alias("lead")).alias("to"))
-    asked = leads.union(members).groupBy("set_id").agg(F.collect_list("to").alias("to")).join(reps, "set_id")
-    asked = written(asked.select("doc_id", "set_id", "to"), spark, "asked")
-    few = asked.agg(F.coalesce(F.sum(F.size("to")), F.lit(0))).first()[0] <= BROADCAST_ROWS
-    wanted = rows.join(F.broadcast(asked) if few else asked.hint("merge"), "doc_id").select("set_id", "to", "text")
+    asked = leads.union(members).groupBy("set_id").agg(F.collect_list("to").alias("to"))
+    wanted = _texts_of(asked, rows, reps)
 
     def send(batches):
         kinds = [pa.int64(), pa.int32(), pa.bool_(), pa.int64(), pa.int64(), pa.binary()]
@@ -320,7 +331,7 @@ def _sent(pairs: DataFrame, rows: DataFrame, reps: DataFrame, n: int, parts: int
                 for i in range(lo, hi):
                     own = elements[edges[i - lo] : edges[i - lo + 1]]
                     if got[i - lo] == asked_ids[i]:
-                        body = own.tobytes() if arrays else bitmap(own, 1 << max(6, int(BITS * len(own)).bit_length())).tobytes()
+                        body = own.tobytes() if arrays else signature_map(own).tobytes()
                         out += [(t["pivot"], t["place"], t["lead"], asked_ids[i], len(own), body) for t in places[i]]
                 for k in range(0, len(out), 1000):
                     yield pa.RecordBatch.from_arrays([pa.array([o[c] for o in out[k : k + 1000]], kind) for c, kind in enumerate(kinds)], names=["pivot", "place", "lead", "set_id", "n", "body"])
@@ -329,8 +340,8 @@ def _sent(pairs: DataFrame, rows: DataFrame, reps: DataFrame, n: int, parts: int
     return sent.repartition(parts, "pivot", "place").sortWithinPartitions("pivot", "place", F.desc("lead"))
 
 
-def _compare(pairs: DataFrame, rows: DataFrame, reps: DataFrame, n: int, num: int, den: int, parts: int) -> DataFrame:
-    """The pairs (a, b) that reach the threshold: first by sizes and bitmaps, then by exact intersection."""
+def _compare(pairs: DataFrame, rows: DataFrame, reps: DataFrame, n: int, num: int, den: int, parts: int, seen: bool = False) -> DataFrame:
+    """The pairs (a, b) that reach the threshold: first by sizes and bitmaps (unless those were seen), then by exact intersection."""
 
     def check(batches, test, kind):
         lead = None
@@ -345,9 +356,10 @@ def _compare(pairs: DataFrame, rows: DataFrame, reps: DataFrame, n: int, num: in
                     b.append(own)
             yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
 
-    maps = _sent(pairs, rows, reps, n, parts, False).mapInArrow(lambda x: check(x, lambda m, k, a, b: possible(m, k, a, b, num, den), np.uint8), "a long, b long")
-    maps = written(maps, rows.sparkSession, "possible")
-    return _sent(maps, rows, reps, n, parts, True).mapInArrow(lambda x: check(x, lambda m, k, a, b: linked(a, b, num, den), np.uint64), "a long, b long")
+    if not seen:
+        maps = _sent(pairs, rows, reps, n, parts, False).mapInArrow(lambda x: check(x, lambda m, k, a, b: possible(m, k, a, b, num, den), np.uint8), "a long, b long")
+        pairs = written(maps, rows.sparkSession, "possible")
+    return _sent(pairs, rows, reps, n, parts, True).mapInArrow(lambda x: check(x, lambda m, k, a, b: linked(a, b, num, den), np.uint64), "a long, b long")
 
 
 def folded(x: np.ndarray, y: np.ndarray):
@@ -385,13 +397,75 @@ def _still_apart(members: DataFrame, labels: DataFrame) -> DataFrame:
     return m.join(mixed.select("tile", "size"), "tile")
 
 
-def _cross_pairs(apart: DataFrame) -> DataFrame:
-    """All pairs of different components in a tile, block by block of its members."""
-    at = apart.withColumn("blocks", F.ceil(F.col("size") / MEMBERS).cast("int")).withColumn("own", F.pmod(F.xxhash64("a"), F.col("blocks")).cast("int"))
-    left = at.select("tile", "a", "c", F.col("own").alias("i"), F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("j"))
-    right = at.select(F.col("tile").alias("t2"), F.col("a").alias("b"), F.col("c").alias("d"), F.col("own").alias("j2"), F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("i2"))
-    on = (F.col("tile") == F.col("t2")) & (F.col("i") == F.col("i2")) & (F.col("j") == F.col("j2")) & (F.col("a") < F.col("b")) & (F.col("c") != F.col("d"))
-    return left.join(right, on).select("a", "b").distinct()
+def _cross_pairs(apart: DataFrame, rows: DataFrame, reps: DataFrame, n: int, num: int, den: int, parts: int) -> DataFrame:
+    """Pairs of different components in a tile that sizes and bitmaps leave open.
+
+    A tile's members are cut into blocks; a task gets two blocks with their bitmaps and gives only the open pairs.
+    """
+
+    def maps(batches):
+        for batch in batches:
+            texts, asked = byte_texts(batch.column(1)), batch.column(0).to_pylist()
+            for lo, hi in slices([len(x) for x in texts], TEXT_BYTES):
+                elements, edges = shingle_sets(texts[lo:hi], n)
+                got = set_ids(elements, edges).view(np.int64).tolist()
+                at = [i for i in range(hi - lo) if got[i] == asked[lo + i]]
+                own = [elements[edges[i] : edges[i + 1]] for i in at]
+                yield pa.RecordBatch.from_arrays([pa.array([got[i] for i in at], pa.int64()), pa.array([len(x) for x in own], pa.int32()), pa.array([signature_map(x).tobytes() for x in own], pa.binary())], names=["set_id", "n", "bits"])
+
+    def tile_pairs(own, c, n_elements, blobs, left):
+        short = min(map(len, blobs))
+        bits = []
+        for b in blobs:
+            x = np.frombuffer(b, dtype=np.uint8)
+            while len(x) > short:
+                x = x[: len(x) // 2] | x[len(x) // 2 :]
+            bits.append(x)
+        bits = np.stack(bits).view(np.uint64)
+        for i in range(len(own) - 1):
+            rest = slice(i + 1, None)
+            total = n_elements[i] + n_elements[rest]
+            most = total * (den - num) // (den + num)
+            open_ = (c[rest] != c[i]) & (np.abs(n_elements[rest] - n_elements[i]) <= most) & (own[rest] != own[i])
+            if left is not None:
+                open_ &= left[rest] != left[i]
+            at = np.flatnonzero(open_)
+            if len(at):
+                differ = np.bitwise_count(bits[i + 1 + at] ^ bits[i]).sum(axis=1, dtype=np.int64)
+                for j in at[differ <= most[at]] + i + 1:
+                    yield min(own[i], own[j]), max(own[i], own[j])
+
+    def meet(batches):
+        key, group, found = None, [], set()
+
+        def done():
+            if len(group) > 1:
+                own, c, sizes, blobs, mine = zip(*group)
+                own, c, sizes = np.array(own), np.array(c), np.array(sizes, dtype=np.int64)
+                found.update(tile_pairs(own, c, sizes, blobs, None if key[1] == key[2] else np.array(mine)))
+            group.clear()
+
+        def out():
+            pairs = list(found)
+            found.clear()
+            return pa.RecordBatch.from_arrays([pa.array([int(a) for a, _ in pairs], pa.int64()), pa.array([int(b) for _, b in pairs], pa.int64())], names=["a", "b"])
+
+        for batch in batches:
+            for tile, i, j, *member in zip(*(batch.column(k).to_pylist() for k in range(8))):
+                if (tile, i, j) != key:
+                    done()
+                    key = tile, i, j
+                group.append(member)
+            if len(found) > 100_000:
+                yield out()
+        done()
+        yield out()
+
+    asked = apart.select(F.col("a").alias("set_id")).distinct().withColumn("to", F.array(F.lit(0)))
+    bits = written(_texts_of(asked, rows, reps).select("set_id", "text").mapInArrow(maps, "set_id long, n int, bits binary").dropDuplicates(["set_id"]), rows.sparkSession, "bitmaps")
+    at = apart.join(bits, apart.a == bits.set_id).withColumn("blocks", F.ceil(F.col("size") / MEMBERS).cast("int")).withColumn("own", F.pmod(F.xxhash64("a"), F.col("blocks")).cast("int"))
+    sent = at.withColumn("k", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("tile", F.least("own", "k").alias("i"), F.greatest("own", "k").alias("j"), "a", "c", "n", "bits", "own")
+    return sent.repartition(parts, "tile", "i", "j").sortWithinPartitions("tile", "i", "j").mapInArrow(meet, "a long, b long").distinct()
 
 
 def jaccard_join(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100, every_link: bool = False, pivot_rounds: int = 2, doc_id: str = "doc_id", text: str = "text"):
@@ -409,12 +483,12 @@ def jaccard_join(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100, eve
     tiles = written(_tiles(known, n, bands, parts), spark, "tiles")
     links = None
 
-    def compare(pairs):
+    def compare(pairs, seen=False):
         nonlocal links
         pairs = written(pairs, spark, "pairs")
         if pairs.isEmpty():
             return False
-        found = written(_compare(pairs, known, reps, n, num, den, parts), spark, "links")
+        found = written(_compare(pairs, known, reps, n, num, den, parts, seen), spark, "links")
         links = found if links is None else links.union(found)
         return True
 
@@ -422,30 +496,40 @@ def jaccard_join(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100, eve
     large = tiles.where("kind = 2").select("tile", "a", "band", "margin")
     bound = large.groupBy("a", "band").agg(F.count("*").alias("n"), F.min("margin").alias("margin")).where("n >= margin").select("a", "band")
     members = written(large.join(bound, ["a", "band"]).select("tile", "a"), spark, "members")
+    cross = lambda apart: _cross_pairs(apart, known, reps, n, num, den, parts)
     if every_link:
         alone = members.withColumn("c", F.col("a")).join(members.groupBy("tile").agg(F.count("*").alias("size")), "tile")
-        compare(tiles.where("kind < 2").select("a", "b").union(_cross_pairs(alone)).distinct())
+        compare(tiles.where("kind < 2").select("a", "b").distinct())
+        compare(cross(alone), seen=True)
     else:
         # one of four pivots by the tile's number, so that the tiles of one group mostly agree on them
         pivots = members.groupBy("tile").agg(F.min_by("a", F.xxhash64("a", F.pmod("tile", F.lit(4)))).alias("p"))
+        used = written(pivots.select(F.col("p").alias("a")).distinct().withColumn("used", F.lit(True)), spark, "pivots")
         turn = members.join(pivots, "tile").where("a != p").select(F.col("p").alias("a"), F.col("a").alias("b"))
         compare(tiles.where("kind = 0").select("a", "b").union(turn).distinct())
         labels = components(links) if links is not None else empty
         of = lambda side: labels.select(F.col("node").alias(side), F.col("label").alias(f"{side}_label"))
         rest = tiles.where("kind = 1").select("a", "b").distinct().join(of("a"), "a", "left").join(of("b"), "b", "left")
         more = rest.where(F.coalesce("a_label", "a") != F.coalesce("b_label", "b")).select("a", "b")
-        for r in range(pivot_rounds):  # other pivots for what the first left apart
-            apart = _still_apart(members, labels)
-            pivots = apart.groupBy("tile").agg(F.min_by(F.struct("a", "c"), F.xxhash64("a", F.lit(r + 4))).alias("p"))
+        for _ in range(pivot_rounds):
+            apart = written(_still_apart(members, labels), spark, "apart")
+            degree = (links if links is not None else spark.createDataFrame([], "a long, b long")).select(F.explode(F.array("a", "b")).alias("a")).groupBy("a").agg(F.count("*").alias("degree"))
+            ranked = apart.join(degree, "a", "left").join(used, "a", "left")
+            best = F.struct(F.coalesce("used", F.lit(False)), -F.coalesce("degree", F.lit(0)), F.xxhash64("a"))
+            pivots = ranked.groupBy("tile").agg(F.min_by(F.struct("a", "c"), best).alias("p"))
+            used = written(used.union(pivots.select("p.a", F.lit(True))).distinct(), spark, "pivots")
             turn = apart.join(pivots, "tile").where(F.col("c") != F.col("p.c")).select(F.col("p.a").alias("a"), F.col("a").alias("b"))
             if not compare((turn if more is None else turn.union(more)).distinct()):
                 break
             more, labels = None, components(links) if links is not None else empty
         else:
-            compare(_cross_pairs(_still_apart(members, labels)))
+            apart = written(_still_apart(members, labels), spark, "apart")
+            if not apart.isEmpty():
+                compare(cross(apart), seen=True)
     labels = components(links) if links is not None else empty
     sets = reps.join(labels, reps.set_id == labels.node, "left").select("set_id", "doc_id", F.coalesce("label", "set_id").alias("root"))
     least = sets.groupBy("root").agg(F.min("doc_id").alias("component_id"))
     named = sets.join(least, "root").select("set_id", "component_id")
     classes = summary.join(named, "set_id", "left").select("doc_id", "n_shingles", "set_id", F.when(F.col("doc_id").isNull(), F.lit(None)).when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
-    return classes, links if links is not None else spark.createDataFrame([], "a long, b long")
+    links = links if links is not None else spark.createDataFrame([], "a long, b long")
+    return classes, links.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
