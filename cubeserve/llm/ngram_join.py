@@ -31,12 +31,12 @@ other columns are ignored.
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import DataFrame, Window, functions as F
 
 from .common import byte_texts, pick, slices, written
 
 #: Bytes of text shingled at a time, signatures packed before they are sent, bits of a bitmap for each element.
-TEXT_BYTES, PACK, BITS = 2 << 20, 1_000_000, 4
+TEXT_BYTES, PACK, BITS = 2 << 20, 1_000_000, 2
 #: Tiles up to so many sets give all their pairs at once; larger ones go through pivots. Members compared in one block, requests that are broadcast.
 SMALL, MEMBERS, BROADCAST_ROWS = 6, 512, 200_000
 BAND_GROWTH = 1.5
@@ -191,9 +191,10 @@ def _summarise(rows: DataFrame, n: int) -> DataFrame:
             texts = byte_texts(batch.column(1))
             for lo, hi in slices([len(x) for x in texts], TEXT_BYTES):
                 elements, edges = shingle_sets(texts[lo:hi], n)
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), pa.array(np.diff(edges), pa.int64()), _signed(set_ids(elements, edges))], names=["doc_id", "n_shingles", "set_id"])
+                bits = [signature_map(elements[a:b]).tobytes() for a, b in zip(edges[:-1], edges[1:])]
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), pa.array(np.diff(edges), pa.int64()), _signed(set_ids(elements, edges)), pa.array(bits, pa.binary())], names=["doc_id", "n_shingles", "set_id", "bits"])
 
-    return rows.mapInArrow(run, "doc_id long, n_shingles long, set_id long")
+    return rows.mapInArrow(run, "doc_id long, n_shingles long, set_id long, bits binary")
 
 
 def _tiles(rows: DataFrame, n: int, bands: Bands, parts: int) -> DataFrame:
@@ -307,40 +308,44 @@ def _texts_of(asked: DataFrame, rows: DataFrame, reps: DataFrame) -> DataFrame:
     return rows.join(F.broadcast(asked) if few else asked.hint("merge"), "doc_id").select("set_id", "to", "text")
 
 
-def _sent(pairs: DataFrame, rows: DataFrame, reps: DataFrame, n: int, parts: int, arrays: bool) -> DataFrame:
-    """(pivot, place, lead, set_id, n, body) of all sets of the pairs at their pivots; body: the sorted array, or else the bitmap.
-
-    Each set is made anew from one text that has it. A pivot with many members has several places, each with the
-    pivot's set first; members stream past it.
-    """
-    spark = rows.sparkSession
+def _requests(pairs: DataFrame) -> DataFrame:
+    """set_id, to (pivot, place, lead): where the sets of pairs are needed. A pivot with many members has several
+    places, each with the pivot's set."""
     busy = pairs.groupBy("a").agg(F.least(F.ceil(F.count("*") / MEMBERS), F.lit(4096)).cast("int").alias("places"))
     leads = busy.select(F.col("a").alias("set_id"), F.explode(F.transform(F.sequence(F.lit(0), F.col("places") - 1), lambda i: F.struct(F.col("a").alias("pivot"), i.alias("place"), F.lit(True).alias("lead")))).alias("to"))
     members = pairs.join(busy, "a").select(F.col("b").alias("set_id"), F.struct(F.col("a").alias("pivot"), F.pmod(F.xxhash64("b"), F.col("places")).cast("int").alias("place"), F.lit(False).alias("lead")).alias("to"))
-    asked = leads.union(members).groupBy("set_id").agg(F.collect_list("to").alias("to"))
-    wanted = _texts_of(asked, rows, reps)
+    return leads.union(members)
+
+
+def _met(sent: DataFrame, parts: int) -> DataFrame:
+    """Each pivot's set first, then its members, which stream past it."""
+    return sent.repartition(parts, "pivot", "place").sortWithinPartitions("pivot", "place", F.desc("lead"))
+
+
+def _arrays(pairs: DataFrame, rows: DataFrame, reps: DataFrame, n: int) -> DataFrame:
+    """(pivot, place, lead, set_id, n, body) with the sorted arrays of the sets of pairs, each made anew from one text that has it."""
+    wanted = _texts_of(_requests(pairs).groupBy("set_id").agg(F.collect_list("to").alias("to")), rows, reps)
 
     def send(batches):
         kinds = [pa.int64(), pa.int32(), pa.bool_(), pa.int64(), pa.int64(), pa.binary()]
         for batch in batches:
             texts, asked_ids, places = byte_texts(batch.column(2)), batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            for lo, hi in slices([len(x) * (1 + arrays * len(p)) for x, p in zip(texts, places)], 4 * TEXT_BYTES):
+            for lo, hi in slices([len(x) * (1 + len(p)) for x, p in zip(texts, places)], 4 * TEXT_BYTES):
                 elements, edges = shingle_sets(texts[lo:hi], n)
                 got = set_ids(elements, edges).view(np.int64).tolist()
                 out = []
                 for i in range(lo, hi):
                     own = elements[edges[i - lo] : edges[i - lo + 1]]
                     if got[i - lo] == asked_ids[i]:
-                        body = own.tobytes() if arrays else signature_map(own).tobytes()
+                        body = own.tobytes()
                         out += [(t["pivot"], t["place"], t["lead"], asked_ids[i], len(own), body) for t in places[i]]
                 for k in range(0, len(out), 1000):
                     yield pa.RecordBatch.from_arrays([pa.array([o[c] for o in out[k : k + 1000]], kind) for c, kind in enumerate(kinds)], names=["pivot", "place", "lead", "set_id", "n", "body"])
 
-    sent = wanted.mapInArrow(send, "pivot long, place int, lead boolean, set_id long, n long, body binary")
-    return sent.repartition(parts, "pivot", "place").sortWithinPartitions("pivot", "place", F.desc("lead"))
+    return wanted.mapInArrow(send, "pivot long, place int, lead boolean, set_id long, n long, body binary")
 
 
-def _compare(pairs: DataFrame, rows: DataFrame, reps: DataFrame, n: int, num: int, den: int, parts: int, seen: bool = False) -> DataFrame:
+def _compare(pairs: DataFrame, rows: DataFrame, reps: DataFrame, maps: DataFrame, n: int, num: int, den: int, parts: int, seen: bool = False) -> DataFrame:
     """The pairs (a, b) that reach the threshold: first by sizes and bitmaps (unless those were seen), then by exact intersection."""
 
     def check(batches, test, kind):
@@ -357,9 +362,10 @@ def _compare(pairs: DataFrame, rows: DataFrame, reps: DataFrame, n: int, num: in
             yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
 
     if not seen:
-        maps = _sent(pairs, rows, reps, n, parts, False).mapInArrow(lambda x: check(x, lambda m, k, a, b: possible(m, k, a, b, num, den), np.uint8), "a long, b long")
-        pairs = written(maps, rows.sparkSession, "possible")
-    return _sent(pairs, rows, reps, n, parts, True).mapInArrow(lambda x: check(x, lambda m, k, a, b: linked(a, b, num, den), np.uint64), "a long, b long")
+        sent = _requests(pairs).join(maps, "set_id").select("to.*", "set_id", "n", F.col("bits").alias("body"))
+        open_ = _met(sent, parts).mapInArrow(lambda x: check(x, lambda m, k, a, b: possible(m, k, a, b, num, den), np.uint8), "a long, b long")
+        pairs = written(open_, rows.sparkSession, "possible")
+    return _met(_arrays(pairs, rows, reps, n), parts).mapInArrow(lambda x: check(x, lambda m, k, a, b: linked(a, b, num, den), np.uint64), "a long, b long")
 
 
 def folded(x: np.ndarray, y: np.ndarray):
@@ -390,6 +396,19 @@ def components(links: DataFrame, most_rounds: int = 60) -> DataFrame:
     raise RuntimeError("components did not settle")
 
 
+def _members(large: DataFrame) -> DataFrame:
+    """(tile, a): who stays in which large tile.
+
+    A similar set shares at least `margin` of an entry's tiles. With fewer large tiles than that, one of the shared ones
+    is small and has met already. Otherwise the least shared tile, by size, is among the small ones or the first
+    (large - margin + 1) of the large ones, for both sets alike, so the others can be left.
+    """
+    size = large.groupBy("tile").agg(F.count("*").alias("size"))
+    own = Window.partitionBy("a", "band")
+    ranked = large.join(size, "tile").select("tile", "a", F.count("*").over(own).alias("n"), "margin", F.row_number().over(own.orderBy("size", "tile")).alias("place"))
+    return ranked.where("n >= margin and place <= n - margin + 1").select("tile", "a")
+
+
 def _still_apart(members: DataFrame, labels: DataFrame) -> DataFrame:
     """(tile, a, c) of the large tiles whose members lie in more than one component c."""
     m = members.join(labels.withColumnRenamed("node", "a"), "a", "left").select("tile", "a", F.coalesce("label", "a").alias("c"))
@@ -397,22 +416,12 @@ def _still_apart(members: DataFrame, labels: DataFrame) -> DataFrame:
     return m.join(mixed.select("tile", "size"), "tile")
 
 
-def _cross_pairs(apart: DataFrame, rows: DataFrame, reps: DataFrame, n: int, num: int, den: int, parts: int) -> DataFrame:
+def _cross_pairs(apart: DataFrame, maps: DataFrame, num: int, den: int, parts: int) -> DataFrame:
     """Pairs of different components in a tile that sizes and bitmaps leave open.
 
     A tile's members are cut into blocks; a task gets two blocks with their bitmaps and gives only the open pairs.
     """
 
-    def maps(batches):
-        for batch in batches:
-            texts, asked = byte_texts(batch.column(1)), batch.column(0).to_pylist()
-            for lo, hi in slices([len(x) for x in texts], TEXT_BYTES):
-                elements, edges = shingle_sets(texts[lo:hi], n)
-                got = set_ids(elements, edges).view(np.int64).tolist()
-                at = [i for i in range(hi - lo) if got[i] == asked[lo + i]]
-                own = [elements[edges[i] : edges[i + 1]] for i in at]
-                yield pa.RecordBatch.from_arrays([pa.array([got[i] for i in at], pa.int64()), pa.array([len(x) for x in own], pa.int32()), pa.array([signature_map(x).tobytes() for x in own], pa.binary())], names=["set_id", "n", "bits"])
-
     def tile_pairs(own, c, n_elements, blobs, left):
         short = min(map(len, blobs))
         bits = []
@@ -461,9 +470,7 @@ def _cross_pairs(apart: DataFrame, rows: DataFrame, reps: DataFrame, n: int, num
         done()
         yield out()
 
-    asked = apart.select(F.col("a").alias("set_id")).distinct().withColumn("to", F.array(F.lit(0)))
-    bits = written(_texts_of(asked, rows, reps).select("set_id", "text").mapInArrow(maps, "set_id long, n int, bits binary").dropDuplicates(["set_id"]), rows.sparkSession, "bitmaps")
-    at = apart.join(bits, apart.a == bits.set_id).withColumn("blocks", F.ceil(F.col("size") / MEMBERS).cast("int")).withColumn("own", F.pmod(F.xxhash64("a"), F.col("blocks")).cast("int"))
+    at = apart.join(maps, apart.a == maps.set_id).withColumn("blocks", F.ceil(F.col("size") / MEMBERS).cast("int")).withColumn("own", F.pmod(F.xxhash64("a"), F.col("blocks")).cast("int"))
     sent = at.withColumn("k", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("tile", F.least("own", "k").alias("i"), F.greatest("own", "k").alias("j"), "a", "c", "n", "bits", "own")
     return sent.repartition(parts, "tile", "i", "j").sortWithinPartitions("tile", "i", "j").mapInArrow(meet, "a long, b long").distinct()
 
@@ -481,25 +488,27 @@ def jaccard_join(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100, eve
     reps = summary.where("n_shingles > 0 and doc_id is not null").groupBy("set_id").agg(F.min("doc_id").alias("doc_id"))
     known = rows.where("text is not null and doc_id is not null")
     tiles = written(_tiles(known, n, bands, parts), spark, "tiles")
+    members = written(_members(tiles.where("kind = 2")), spark, "members")
+    pairs = tiles.where("kind < 2")
+    needed = pairs.select("a").union(pairs.select("b")).union(members.select("a")).distinct().withColumnRenamed("a", "set_id")
+    maps = summary.join(needed, "set_id", "left_semi").groupBy("set_id").agg(F.first("n_shingles").alias("n"), F.first("bits").alias("bits"))
+    maps = written(maps, spark, "bitmaps")
     links = None
 
-    def compare(pairs, seen=False):
+    def compare(asked, seen=False):
         nonlocal links
-        pairs = written(pairs, spark, "pairs")
-        if pairs.isEmpty():
+        asked = written(asked, spark, "pairs")
+        if asked.isEmpty():
             return False
-        found = written(_compare(pairs, known, reps, n, num, den, parts, seen), spark, "links")
+        found = written(_compare(asked, known, reps, maps, n, num, den, parts, seen), spark, "links")
         links = found if links is None else links.union(found)
         return True
 
     empty = spark.createDataFrame([], "node long, label long")
-    large = tiles.where("kind = 2").select("tile", "a", "band", "margin")
-    bound = large.groupBy("a", "band").agg(F.count("*").alias("n"), F.min("margin").alias("margin")).where("n >= margin").select("a", "band")
-    members = written(large.join(bound, ["a", "band"]).select("tile", "a"), spark, "members")
-    cross = lambda apart: _cross_pairs(apart, known, reps, n, num, den, parts)
+    cross = lambda apart: _cross_pairs(apart, maps, num, den, parts)
     if every_link:
         alone = members.withColumn("c", F.col("a")).join(members.groupBy("tile").agg(F.count("*").alias("size")), "tile")
-        compare(tiles.where("kind < 2").select("a", "b").distinct())
+        compare(pairs.select("a", "b").distinct())
         compare(cross(alone), seen=True)
     else:
         # one of four pivots by the tile's number, so that the tiles of one group mostly agree on them
