@@ -28,19 +28,32 @@ class Catalog:
     def __init__(self, spark: SparkSession, root: str):
         self.spark, self.root = spark, root.rstrip("/")
         self.defs: dict[str, CubeDef] = {}
+        self._mapped: dict = {}  # manifests as this client has them, and frames on pinned shards
+
+    def refresh(self) -> None:
+        """Forgets cached mappings; until then a client may answer from the version before, which is still kept."""
+        self._mapped.clear()
 
     def _dir(self, name: str) -> str:
         return f"{self.root}/{name}"
 
     def manifest_ids(self, name: str) -> list[int]:
+        if ("ids", name) not in self._mapped:
+            self._mapped["ids", name] = self._list(name)
+        return self._mapped["ids", name]
+
+    def _list(self, name: str) -> list[int]:
         return sorted(int(n[9:-5]) for n in files.names(self.spark, self._dir(name)) if n.startswith("manifest-") and n.endswith(".json"))
 
     def manifest(self, name: str, ident: int | None = None) -> dict[str, Shard]:
         ids = self.manifest_ids(name)
         if not ids:
             return {}
-        rows = json.loads(files.get(self.spark, f"{self._dir(name)}/manifest-{ids[-1] if ident is None else ident}.json"))
-        return {b: Shard(b, v, n) for b, v, n in rows}
+        ident = ids[-1] if ident is None else ident
+        if (name, ident) not in self._mapped:
+            rows = json.loads(files.get(self.spark, f"{self._dir(name)}/manifest-{ident}.json"))
+            self._mapped[name, ident] = {b: Shard(b, v, n) for b, v, n in rows}
+        return self._mapped[name, ident]
 
     def publish(self, cube: CubeDef, rows: DataFrame, replace: list[str] | None = None, keep: int = KEEP) -> int:
         """Writes the touched buckets as a new version, then switches to it; returns the manifest's number.
@@ -48,6 +61,7 @@ class Catalog:
         replace: buckets that the rows stand for, even if none is left in one (None: all of the view).
         """
         self.defs[cube.name] = cube
+        self.refresh()
         old = self.manifest(cube.name)
         ident = (self.manifest_ids(cube.name) or [0])[-1] + 1
         path = f"{self._dir(cube.name)}/v={ident}"
@@ -58,7 +72,9 @@ class Catalog:
         now |= {b: Shard(b, ident, n) for b, n in written.items()}
         if not files.put(self.spark, f"{self._dir(cube.name)}/manifest-{ident}.json", json.dumps([[s.bucket, s.version, s.rows] for s in now.values()])):
             raise RuntimeError(f"{cube.name}: manifest {ident} is already there; only one controller writes")
+        self.refresh()
         self._forget(cube.name, keep)
+        self.refresh()
         return ident
 
     @staticmethod
@@ -82,6 +98,7 @@ class Catalog:
         kept = [s for s in self.manifest(name).values() if s.bucket >= before]
         ident = self.manifest_ids(name)[-1] + 1
         files.put(self.spark, f"{self._dir(name)}/manifest-{ident}.json", json.dumps([[s.bucket, s.version, s.rows] for s in kept]))
+        self.refresh()
         return ident
 
     def read(self, name: str, ident: int | None = None, lo: str | None = None, hi: str | None = None, schema=None) -> DataFrame:
@@ -90,7 +107,10 @@ class Catalog:
         schema = schema or self.schema(name)
         if not shards:
             return self.spark.createDataFrame([], schema)
-        return self.spark.read.schema(schema).parquet(*[f"{self._dir(name)}/v={s.version}/bucket={s.bucket}" for s in shards])
+        key = ("frame", name, tuple((s.bucket, s.version) for s in shards))
+        if key not in self._mapped:
+            self._mapped[key] = self.spark.read.schema(schema).parquet(*[f"{self._dir(name)}/v={s.version}/bucket={s.bucket}" for s in shards])
+        return self._mapped[key]
 
     def schema(self, name: str):
         key = f"schema {name}"
