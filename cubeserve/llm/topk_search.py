@@ -72,7 +72,7 @@ def probe(buckets, ids: np.ndarray, queries: np.ndarray, floor: np.ndarray, k: i
                 continue
             score = products(vectors[at], queries[j])
             if np.isfinite(least):
-                keep = score >= least
+                keep = score >= least - slack  # a double may lie above the whole number it stands for
                 at, score = at[keep], score[keep]
             if len(at) > 4 * k and score.dtype != object:
                 cut = np.partition(score, len(score) - k)[len(score) - k]

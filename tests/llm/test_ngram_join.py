@@ -107,6 +107,12 @@ def test_nulls_repeats_and_empty(spark):
     assert classes.count() == 0 and links.count() == 0
 
 
+def test_chunks_of_few_words():
+    for texts in ([b"a b"], [b""], [], [b"a", b"b c", b""], [b"a b c d", b""]):
+        elements, edges = J.shingle_sets(texts, 5)
+        assert np.diff(edges).tolist() == [int(bool(t.split())) for t in texts] and len(elements) == edges[-1]
+
+
 @pytest.mark.parametrize("num", [50, 80, 95])
 def test_similar_sets_share_a_tile(num):
     """Every pair at the threshold meets in a tile that both keep."""
