@@ -3,7 +3,7 @@
 from cubeserve import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from . import byte_bpe, chat_format, decontaminate, lm_scoring, ngram_join, secrets, token_counts, topk_search, toxicity, wrapper_induction
+from . import byte_bpe, chat_format, decontaminate, lm_scoring, ngram_join, secrets, token_counts, topk_search, toxicity, twins, wrapper_induction
 from .common import held_out
 
 
@@ -77,4 +77,5 @@ def op8_secret_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {f.__name__: f for f in (op1_ngram_jaccard_join, op2_chat_formatting, op3_lm_scoring, op4_html_extraction, op5_exact_top_k, op6_benchmark_decontamination, op7_toxicity, op8_secret_scans, op9_token_counts, op10_byte_level_bpe)}
 
-SQL: dict[str, str] = {}
+#: The others call for models, trees or tokenizers, or (secrets) for positions of matches, which SQL cannot give.
+SQL: dict[str, str] = twins.SQL
