@@ -4,6 +4,7 @@ import sys
 import uuid
 
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, functions as F, types as T
 
 
@@ -27,14 +28,33 @@ def passed(batch, columns: list, names: list):
 
 
 def worker_cache(slot: str, token, make):
-    """A value kept in a Python worker process from task to task; a slot holds that of its latest token only."""
+    """A value kept in a Python worker process from task to task; a slot holds that of its latest token only.
+
+    Workers are reused by later operators, so a slot of another operator (another first word) frees the others.
+    """
     store = sys.__dict__.setdefault("_cubeserve_worker_cache", {})
     if slot not in store or store[slot][0] != token:
+        release_caches(slot.split()[0])
         store.pop(slot, None)
         store[slot] = (token, make())
     return store[slot][1]
 
 
+def release_caches(but: str = "") -> None:
+    """Frees what earlier operators left in this worker process."""
+    store = sys.__dict__.setdefault("_cubeserve_worker_cache", {})
+    for slot in [s for s in store if s.split()[0] != but]:
+        del store[slot]
+
+
+def text_slices(column, most: int):
+    """(lo, hi, UTF-8 bytes of these rows) of an Arrow string column, about `most` bytes at a time; null becomes empty."""
+    raw = column.cast(pa.binary())
+    sizes = pc.fill_null(pc.binary_length(raw), 0).to_pylist()
+    for lo, hi in slices(sizes, most):
+        yield lo, hi, [x or b"" for x in raw.slice(lo, hi - lo).to_pylist()]
+
+
 def byte_texts(column) -> list:
     """UTF-8 bytes of an Arrow string column; null becomes empty."""
     return [x or b"" for x in column.cast(pa.binary()).to_pylist()]

@@ -33,10 +33,10 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window, functions as F
 
-from .common import byte_texts, pick, slices, written
+from .common import byte_texts, pick, release_caches, slices, text_slices, written
 
 #: Bytes of text shingled at a time, signatures packed before they are sent, bits of a bitmap for each element.
-TEXT_BYTES, PACK, BITS = 2 << 20, 1_000_000, 2
+TEXT_BYTES, PACK, BITS = 2 << 20, 1_000_000, 4
 #: Tiles up to so many sets give all their pairs at once; larger ones go through pivots. Members compared in one block, requests that are broadcast.
 SMALL, MEMBERS, BROADCAST_ROWS = 6, 512, 200_000
 BAND_GROWTH = 1.5
@@ -66,7 +66,8 @@ def shingle_sets(texts: list, n: int):
     rolled = [hashed * f for f in factors]
     starts = np.concatenate(([0], np.cumsum(counts)))
     for i in range(n):
-        sums[: len(hashed) - i] += rolled[i][i:]
+        full = max(0, len(hashed) - i)
+        sums[:full] += rolled[i][i : i + full]
     elements, edges = [], [0]
     for lo, hi in zip(starts[:-1], starts[1:]):
         m = hi - lo
@@ -187,10 +188,10 @@ def linked(a: np.ndarray, b: np.ndarray, num: int, den: int) -> bool:
 
 def _summarise(rows: DataFrame, n: int) -> DataFrame:
     def run(batches):
+        release_caches()
         for batch in batches:
-            texts = byte_texts(batch.column(1))
-            for lo, hi in slices([len(x) for x in texts], TEXT_BYTES):
-                elements, edges = shingle_sets(texts[lo:hi], n)
+            for lo, hi, texts in text_slices(batch.column(1), TEXT_BYTES):
+                elements, edges = shingle_sets(texts, n)
                 bits = [signature_map(elements[a:b]).tobytes() for a, b in zip(edges[:-1], edges[1:])]
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), pa.array(np.diff(edges), pa.int64()), _signed(set_ids(elements, edges)), pa.array(bits, pa.binary())], names=["doc_id", "n_shingles", "set_id", "bits"])
 
@@ -219,12 +220,12 @@ def _tiles(rows: DataFrame, n: int, bands: Bands, parts: int) -> DataFrame:
                         blobs.append(b"".join(c.tobytes() for c in columns))
                     yield pa.RecordBatch.from_arrays([pa.array(got[lo : lo + 64], pa.int32()), pa.array(blobs, pa.binary())], names=["bucket", "tiles"])
 
+        release_caches()
         seen, held, count, entries = set(), [], 0, 0
         for batch in batches:
-            texts = byte_texts(batch.column(0))
-            for lo, hi in slices([len(x) for x in texts], TEXT_BYTES):
-                for lo, hi in ((i, min(i + 5000, hi)) for i in range(lo, hi, 5000)):  # numbers of entries are sent in 16 bits
-                    elements, edges = shingle_sets(texts[lo:hi], n)
+            for _, _, texts in text_slices(batch.column(0), TEXT_BYTES):
+                for lo in range(0, len(texts), 5000):  # numbers of entries are sent in 16 bits
+                    elements, edges = shingle_sets(texts[lo : lo + 5000], n)
                     ids = set_ids(elements, edges)
                     if entries > 40_000 or count > PACK:
                         yield from sent()
