@@ -35,11 +35,13 @@ def main() -> None:
 
     catalog = routing.serving(spark, sf_dir, *cubes.SERVED)
     views = routing.metas(spark, sf_dir)
+    whole_cube = catalog.read("cube_supplier")  # the baseline's: from storage, no pruning by shards
+    baselines.cache_hot(catalog, list(cubes.SERVED), 512 << 20)
     latencies, measure = [], baselines.Meter(spark)
     for m in range(1, 11):
         spec = routing.family_spec(m)
         routed = lambda: routing.answer(spark, sf_dir, spec)[1]  # noqa: E731, B023
-        whole = lambda: route.aggregate(catalog.read("cube_supplier"), spec, "period")  # noqa: E731, B023
+        whole = lambda: route.aggregate(whole_cube, spec, "period")  # noqa: E731, B023
         raw = lambda: route.raw_plan(spec, routing.sales_wide(spark, sf_dir))  # noqa: E731, B023
         if m in (1, 5, 10):
             for kind, f in (("routed", routed), ("cube_scan", whole), ("raw", raw)):

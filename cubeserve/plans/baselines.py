@@ -69,7 +69,7 @@ def cache_hot(catalog, names: list[str], budget_bytes: int) -> list[str]:
     for size, n in sorted((catalog.bytes(n), n) for n in names):
         if used + size > budget_bytes:
             break
-        catalog.read(n).persist().count()
+        catalog.warm(n)
         kept.append(n)
         used += size
     return kept

@@ -28,6 +28,7 @@ class Catalog:
     def __init__(self, spark: SparkSession, root: str):
         self.spark, self.root = spark, root.rstrip("/")
         self.defs: dict[str, CubeDef] = {}
+        self.hot: dict[str, DataFrame] = {}  # newest versions held in executor memory
         self._mapped: dict = {}  # manifests as this client has them, and frames on pinned shards
 
     def refresh(self) -> None:
@@ -62,6 +63,7 @@ class Catalog:
         """
         self.defs[cube.name] = cube
         self.refresh()
+        self.cool(cube.name)
         old = self.manifest(cube.name)
         ident = (self.manifest_ids(cube.name) or [0])[-1] + 1
         path = f"{self._dir(cube.name)}/v={ident}"
@@ -99,10 +101,26 @@ class Catalog:
         ident = self.manifest_ids(name)[-1] + 1
         files.put(self.spark, f"{self._dir(name)}/manifest-{ident}.json", json.dumps([[s.bucket, s.version, s.rows] for s in kept]))
         self.refresh()
+        self.cool(name)
         return ident
 
+    def warm(self, name: str) -> DataFrame:
+        """Holds a small view in memory as one sorted partition: its batches' minima and maxima act as an index."""
+        if name not in self.hot:
+            keys = [*self.defs[name].dims, *(["period"] if self.defs[name].grain else [])]
+            one = self.read(name).coalesce(1)
+            self.hot[name] = (one.sortWithinPartitions(*keys) if keys else one).persist()
+            self.hot[name].count()
+        return self.hot[name]
+
+    def cool(self, name: str) -> None:
+        if name in self.hot:
+            self.hot.pop(name).unpersist()
+
     def read(self, name: str, ident: int | None = None, lo: str | None = None, hi: str | None = None, schema=None) -> DataFrame:
         """The view as a manifest has it, only the shards that meet [lo, hi); paths are listed, no folder is scanned."""
+        if ident is None and name in self.hot:
+            return self.hot[name]  # the caller's range filter prunes batches
         shards = self.shards_in(name, ident, lo, hi)
         schema = schema or self.schema(name)
         if not shards:

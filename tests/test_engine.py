@@ -165,6 +165,19 @@ def test_snapshots_and_versions(spark, tmp_path):
     assert catalog.read("c", catalog.purge("c", "2024-01-03")).count() == 1
 
 
+def test_hot_views_follow_the_newest_version(spark, tmp_path):
+    catalog = Catalog(spark, f"file:{tmp_path}/views")
+    cube = cubes.CubeDef("c", ("a",), (cubes.Measure("n", "n"),), "day", "ts", "day")
+    rows = lambda n: cubes.build_cube(spark.createDataFrame([(dt.datetime(2024, 1, d), a, n) for d in (1, 2) for a in (1, 2)], "ts timestamp_ntz, a int, n long"), cube)
+    catalog.publish(cube, rows(1))
+    catalog.warm("c")
+    spec = QuerySpec(("a",), (("n", "sum", "n"),), (), "2024-01-02", "2024-01-03")
+    meta = route.ViewMeta(cube, 4, {"a": 2})
+    assert sorted(map(tuple, route.execute(spec, catalog, meta).collect())) == [(1, 1), (2, 1)]
+    maintain.apply_delta(catalog, cube, rows(5))
+    assert catalog.hot == {} and sorted(map(tuple, route.execute(spec, catalog, meta).collect())) == [(1, 6), (2, 6)]
+
+
 def test_iterations_are_idempotent_and_roll_forward(spark, tmp_path, monkeypatch):
     events = front.typed(spark, SF1)
     catalog = Catalog(spark, f"file:{tmp_path}/v")
