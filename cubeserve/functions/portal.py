@@ -25,10 +25,13 @@ def register_fragments(spark: SparkSession, catalog, name: str = "fragments_of")
     spark.udtf.register(name, Fragments)
 
 
-@F.pandas_udf("double")
-def linear_latency(rows: pd.Series, per_row: pd.Series) -> pd.Series:
-    """A user-supplied cost model: milliseconds from rows (vectorised)."""
-    return 1.0 + rows * per_row
+def linear_latency(per_row: float, start: float = 1.0):
+    """A user-supplied cost model as a vectorised function of rows: milliseconds."""
+
+    def cost(rows: pd.Series) -> pd.Series:
+        return start + rows * per_row
+
+    return F.pandas_udf(cost, "double")
 
 
 def user_measure(wide: DataFrame, keys: list[str], column: str, fold, name: str) -> DataFrame:

@@ -1,5 +1,7 @@
 """Workload curves and the choice of views."""
 
+import dataclasses
+
 from pyspark.sql import functions as F
 
 from ..operators import cubes
@@ -179,8 +181,8 @@ def greedy_views(spark, sf_dir):
 @query(sql("""SELECT view, "rows" FROM sizes WHERE view IN ('cube_supply', 'cube_customer', 'cube_product') UNION
     SELECT arg_min(s.view, (s."rows", s.view)) AS view, min(s."rows") AS "rows" FROM d JOIN sizes s ON list_has_all(s.dims, d.columns) AND s."rows" <= 0.40 * n_raw WHERE sla AND delta > 0.40 * n_raw GROUP BY template_id""", "wide", more=f"{LOG}, {TPL}, {SIZES}, {_delta(BASES)}"))
 def sla_additions(spark, sf_dir):
-    """The three split bases, completed by coarser cubes where a limit is broken."""
-    chosen = selection.add_sla_cubes(_problem(spark, sf_dir), BASES)
+    """The three split bases, completed by coarser cubes where a limit is broken, whatever they take."""
+    chosen = selection.add_sla_cubes(dataclasses.replace(_problem(spark, sf_dir), space=float("inf")), BASES)
     return sizes_of(spark, sf_dir).where(F.col("view").isin(*chosen)).select("view", "rows")
 
 

@@ -227,12 +227,9 @@ def agg_percentile_approx(spark, sf_dir):
 
 # windows
 
-BY_USER = Window.partitionBy("user_id").orderBy("ts", "event_id")
-
-
 @query("SELECT event_id, lead(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS next_id FROM events")
 def win_lead(spark, sf_dir):
-    return t(spark, sf_dir, "events", "event_id", "user_id", "ts").select("event_id", F.lead("event_id").over(BY_USER).alias("next_id"))
+    return t(spark, sf_dir, "events", "event_id", "user_id", "ts").select("event_id", F.lead("event_id").over(Window.partitionBy("user_id").orderBy("ts", "event_id")).alias("next_id"))
 
 
 @query("SELECT l_suppkey, n, rank() OVER w AS r, dense_rank() OVER w AS dr, row_number() OVER (ORDER BY n DESC, l_suppkey) AS rn, ntile(4) OVER (ORDER BY n DESC, l_suppkey) AS q FROM (SELECT l_suppkey, count(*) AS n FROM lineitem GROUP BY ALL) WINDOW w AS (ORDER BY n DESC)")

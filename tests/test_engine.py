@@ -231,3 +231,24 @@ def test_sketch_is_near(spark):
     got = {r.advertiser_id: r.estimate for r in __import__("cubeserve.registry", fromlist=["QUERIES"]).QUERIES["distinct_users_sketch"](spark, SF).collect()}
     want = {r.advertiser_id: r.n for r in front.typed(spark, SF).groupBy("advertiser_id").agg(F.countDistinct("user_id").alias("n")).collect()}
     assert all(abs(got[a] - n) <= 0.1 * n for a, n in want.items())
+
+
+def test_portal_functions(spark):
+    import pandas as pd
+
+    from cubeserve.functions import portal
+
+    catalog = routing.serving(spark, SF1, "cube_snation")
+    portal.register_views(catalog, ["cube_snation"])
+    portal.register_fragments(spark, catalog)
+    shards = catalog.shards_in("cube_snation")
+    assert spark.sql("SELECT sum(n_lines) AS n FROM cube_snation").first().n == table(spark, SF1, "lineitem").count()
+    assert {r.bucket for r in spark.sql("SELECT * FROM fragments_of('cube_snation', '1996-01-01', '1997-06-01')").collect()} == {"1996", "1997"} & {s.bucket for s in shards}
+    cost = spark.range(3).select(portal.linear_latency(0.5)(F.col("id").cast("double")).alias("ms"))
+    assert [r.ms for r in cost.collect()] == [1.0, 1.5, 2.0]
+
+    def middle(v: pd.Series) -> float:
+        return float(v.median())
+
+    got = {r.l_returnflag: r.m for r in portal.user_measure(table(spark, SF1, "lineitem"), ["l_returnflag"], "l_quantity", middle, "m").collect()}
+    assert set(got) == {"A", "N", "R"} and all(0 < v < 51 for v in got.values())
