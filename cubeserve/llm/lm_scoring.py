@@ -20,13 +20,14 @@ columns are ignored.
 import uuid
 import zlib
 from collections import Counter
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, functions as F
 
-from .common import byte_texts, held_out, pick, slices, worker_cache, written
+from .common import byte_texts, held_out, pick, text_slices, worker_cache, written
 from .ngram_join import mix
 
 #: Classes of single words (the end is class 0), classes by ending, hashed features, steps, words with broadcast counts.
@@ -127,12 +128,14 @@ def _coded(texts: list, known: Words, head_class: np.ndarray):
     """Of all tokens: codes, classes, the two previous classes, and the text each belongs to."""
     tokens = [tokens_of(t) for t in texts]
     sizes = np.array([len(t) for t in tokens])
-    codes = np.fromiter((c for t in tokens for c in map(known.__getitem__, t)), dtype=np.int64, count=int(sizes.sum()))
+    codes = np.fromiter(map(known.__getitem__, chain.from_iterable(tokens)), dtype=np.int32, count=int(sizes.sum()))
     classes = _class_array(codes, known, head_class)
-    text = np.repeat(np.arange(len(texts)), sizes)
-    at = np.arange(len(codes)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
-    first = np.where(at >= 1, np.concatenate(([0], classes[:-1])), START)
-    second = np.where(at >= 2, np.concatenate(([0, 0], classes[:-2]))[: len(classes)], START)
+    text = np.repeat(np.arange(len(texts), dtype=np.int32), sizes)
+    begin = np.cumsum(sizes) - sizes
+    first, second = np.empty(len(codes), dtype=np.int32), np.empty(len(codes), dtype=np.int32)
+    first[1:], second[2:] = classes[:-1], classes[:-2]
+    first[begin] = second[begin] = START
+    second[(begin + 1)[sizes > 1]] = START
     return codes, classes, first, second, text
 
 
@@ -178,10 +181,9 @@ def _context_counts(rows: DataFrame, shared, token: str) -> DataFrame:
         known = worker_cache("lm words", token, lambda: Words(hashes, np.arange(len(hashes))))
         dense = np.zeros(np.prod(shape), dtype=np.int64)
         for batch in batches:
-            texts = byte_texts(batch.column(0))
-            for lo, hi in slices([len(x) for x in texts], TEXT_BYTES):
+            for _, _, texts in text_slices(batch.column(0), TEXT_BYTES):
                 known.tidy()
-                _, c, first, second, _ = _coded(texts[lo:hi], known, classes)
+                _, c, first, second, _ = _coded(texts, known, classes)
                 dense += np.bincount((second * (CLASSES + 1) + first) * CLASSES + c, minlength=len(dense))
         dense = dense.reshape(shape[0], -1)
         for s in range(shape[0]):
@@ -261,14 +263,14 @@ def score_texts(docs: DataFrame, folds: int = 10, head: int = HEAD, steps: int =
         contexts = (CLASSES + 1) ** 2
         table, ready = worker_cache("lm classes", token, lambda: (np.zeros((contexts, CLASSES), dtype=np.float32), np.zeros(contexts, dtype=bool)))
         for batch in batches:
-            texts = byte_texts(batch.column(3))
-            for lo, hi in slices([len(x) for x in texts], TEXT_BYTES):
+            for lo, hi, texts in text_slices(batch.column(3), TEXT_BYTES):
                 known.tidy()
                 n = hi - lo
-                codes, c, first, second, of = _coded(texts[lo:hi], known, classes)
+                codes, c, first, second, of = _coded(texts, known, classes)
                 context = second * (CLASSES + 1) + first
-                new = np.unique(context)
-                new = new[~ready[new]]
+                met = np.zeros(contexts, dtype=bool)
+                met[context] = True
+                new = np.flatnonzero(met & ~ready)
                 for i in range(0, len(new), 4096):
                     at = new[i : i + 4096]
                     table[at] = class_log_probs(w, at % (CLASSES + 1), at // (CLASSES + 1)) / np.log(10)
@@ -278,7 +280,7 @@ def score_texts(docs: DataFrame, folds: int = 10, head: int = HEAD, steps: int =
                 at, who = codes[frequent], of[frequent]
                 plain = np.bincount(who, base[at], minlength=n) if len(at) else np.zeros(n)
                 score += np.bincount(who, inside[at], minlength=n) if len(at) else 0
-                rare, occurrences = np.unique(of[~frequent] * (1 << 32) + (-codes[~frequent] - 1), return_counts=True)
+                rare, occurrences = np.unique(of[~frequent].astype(np.int64) * (1 << 32) + (-codes[~frequent] - 1), return_counts=True)
                 slot = rare & ((1 << 32) - 1)
                 yield pa.RecordBatch.from_arrays(
                     [
