@@ -18,10 +18,10 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 
-from .common import pick, slices, worker_cache
+from .common import pick, slices, text_slices, worker_cache
 
-#: Characters of text handled at a time, bytes of new words in one recursion, its rows over all steps, words kept by a worker.
-TEXT_CHARS, WORD_BYTES, STEP_ROWS, CACHE_WORDS = 1_500_000, 300_000, 4_000_000, 1_200_000
+#: Bytes of text handled at a time, bytes of new words in one recursion, its rows over all steps, words kept by a worker.
+TEXT_CHARS, WORD_BYTES, STEP_ROWS, CACHE_WORDS = 1_000_000, 200_000, 3_000_000, 800_000
 
 # A row knows the token and the place that follow it, so that a step needs equi-joins and one aggregation, no sort.
 CONTRACT = """
@@ -54,9 +54,11 @@ DECODE = "SELECT doc, string_agg(piece, '' ORDER BY pos) AS body FROM ids JOIN v
 class DuckBpe:
     """Merge table and vocabulary in one in-memory DuckDB; encodes words and decodes id sequences."""
 
-    def __init__(self, ranks: dict, memory: str = "250MB"):
+    def __init__(self, ranks: dict, memory: str = "200MB", cache_words: int | None = None):
         import duckdb
 
+        self.cache_words = CACHE_WORDS if cache_words is None else cache_words
+
         pairs = [(a << 32 | b, r) for t, r in ranks.items() for i in range(1, len(t)) if (a := ranks.get(t[:i])) is not None and (b := ranks.get(t[i:])) is not None]
         self.single = np.array([ranks[bytes([i])] for i in range(256)], dtype=np.int32)
         self.db = duckdb.connect(config={"threads": 1, "memory_limit": memory, "temp_directory": ""})
@@ -101,9 +103,9 @@ class DuckBpe:
     def encode(self, texts: list, find) -> list:
         """Ids of each text as bytes."""
         pieces = [find(t) for t in texts]
-        if len(self.known) > CACHE_WORDS:
+        if len(self.known) > self.cache_words:
             self.known.clear()
-        if new := set().union(*pieces) - self.known.keys():
+        if new := set().union(*pieces).difference(self.known):  # looks up the few, does not walk the many
             self.learn(new)
         return [b"".join(map(self.known.__getitem__, p)) for p in pieces]
 
@@ -129,22 +131,24 @@ def read_ranks(path: str) -> list[bytes]:
     return [t for _, t in rows]
 
 
-def _engine(docs: DataFrame, ranks_file: str):
+def _engine(docs: DataFrame, ranks_file: str, cache_words: int | None = None):
     shared, token = docs.sparkSession.sparkContext.broadcast(read_ranks(ranks_file)), uuid.uuid4().hex
-    return lambda: worker_cache("byte bpe", token, lambda: DuckBpe({t: i for i, t in enumerate(shared.value)}))
+    return lambda: worker_cache("byte bpe", token, lambda: DuckBpe({t: i for i, t in enumerate(shared.value)}, cache_words=cache_words))
+
 
+def encode_texts(docs: DataFrame, ranks_file: str, split: str, round_trip: bool = False, cache_words: int | None = None, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+    """doc_id, n_tokens, ids (binary: little-endian unsigned 32-bit integers); with round_trip also decoded (binary).
 
-def encode_texts(docs: DataFrame, ranks_file: str, split: str, round_trip: bool = False, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """doc_id, n_tokens, ids (binary: little-endian unsigned 32-bit integers); with round_trip also decoded (binary)."""
+    cache_words bounds what a worker remembers (about 300 bytes a word); it changes time and memory, not results.
+    """
     docs = pick(docs, doc_id=doc_id, text=text)
-    engine = _engine(docs, ranks_file)
+    engine = _engine(docs, ranks_file, cache_words)
 
     def run(batches):
         find, bpe = regex.compile(split).findall, engine()
         for batch in batches:
-            texts = [x or "" for x in batch.column(1).to_pylist()]
-            for lo, hi in slices([len(x) for x in texts], TEXT_CHARS):
-                ids = bpe.encode(texts[lo:hi], find)
+            for lo, hi, texts in text_slices(batch.column(1), TEXT_CHARS):
+                ids = bpe.encode([x.decode() for x in texts], find)
                 columns = [batch.column(0).slice(lo, hi - lo), pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array(ids, pa.binary())]
                 if round_trip:
                     columns.append(pa.array(bpe.decode(ids), pa.binary()))
