@@ -1,5 +1,7 @@
 """What several operators share: input shaping, worker-wide caches, written intermediate tables."""
 
+import ctypes
+import gc
 import sys
 import uuid
 
@@ -41,10 +43,15 @@ def worker_cache(slot: str, token, make):
 
 
 def release_caches(but: str = "") -> None:
-    """Frees what earlier operators left in this worker process."""
+    """Frees what earlier operators left in this worker process, and hands free memory back to the system."""
     store = sys.__dict__.setdefault("_cubeserve_worker_cache", {})
     for slot in [s for s in store if s.split()[0] != but]:
         del store[slot]
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # of glibc
+    if trim:
+        trim(0)
 
 
 def text_slices(column, most: int):

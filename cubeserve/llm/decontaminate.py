@@ -17,10 +17,12 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
-from .common import byte_texts, carried, passed, pick, worker_cache
+from .common import carried, passed, pick, text_slices, worker_cache
 
 #: Patterns of one automaton come from at most so many bytes of benchmark text; beyond it more automata are made.
 SHARD_BYTES = 32 << 20
+#: Bytes of text handled at a time.
+SLICE_BYTES = 4 << 20
 
 
 def _fold_table() -> bytes:
@@ -80,27 +82,33 @@ def find_benchmark_passages(docs: DataFrame, benchmark: DataFrame, window: int =
     def scan(batches):
         fold = _fold_table()
         for batch in batches:
-            folded = [x.translate(fold) for x in byte_texts(batch.column(1))]
-            n_words, hits, found = [0] * len(folded), [[] for _ in folded], [set() for _ in folded]
-            for k, part in enumerate(parts):
-                made = worker_cache("benchmark", (token, k), lambda p=part: build_automaton(p.value, window))
-                for j, body in enumerate(folded):
-                    words = body.split()
-                    n_words[j] = len(words)
-                    if made and words:
-                        numbers, machine = made
-                        for end, (length, ids) in machine.iter(tuple(numbers.get(w, 0) for w in words)):
-                            hits[j].append((end - length + 1, end + 1))
-                            found[j].update(ids)
-            hits = [merged(x) if x else x for x in hits]
+            n_words, n_hit, named, spans = [], [], [], []
+            for _, _, texts in text_slices(batch.column(1), SLICE_BYTES if len(parts) == 1 else 1 << 62):  # several automata are built once a batch
+                folded = [x.translate(fold) for x in texts]
+                count, hits, found = [0] * len(folded), [[] for _ in folded], [set() for _ in folded]
+                for k, part in enumerate(parts):
+                    made = worker_cache("benchmark", (token, k), lambda p=part: build_automaton(p.value, window))
+                    for j, body in enumerate(folded):
+                        words = body.split()
+                        count[j] = len(words)
+                        if made and words:
+                            numbers, machine = made
+                            for end, (length, ids) in machine.iter(tuple(numbers.get(w, 0) for w in words)):
+                                hits[j].append((end - length + 1, end + 1))
+                                found[j].update(ids)
+                hits = [merged(x) if x else x for x in hits]
+                n_words += count
+                n_hit += [sum(hi - lo for lo, hi in x) for x in hits]
+                named += [sorted(x) for x in found]
+                spans += [original_offsets(folded[j], x) if x else [] for j, x in enumerate(hits)]
             yield passed(
                 batch,
                 [
                     batch.column(0),
                     pa.array(n_words, pa.int64()),
-                    pa.array([sum(hi - lo for lo, hi in x) for x in hits], pa.int64()),
-                    pa.array([sorted(x) for x in found], pa.list_(pa.string())),
-                    pa.array([original_offsets(folded[j], x) if x else [] for j, x in enumerate(hits)], pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32())]))),
+                    pa.array(n_hit, pa.int64()),
+                    pa.array(named, pa.list_(pa.string())),
+                    pa.array(spans, pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32())]))),
                 ],
                 ["doc_id", "n_words", "n_hit", "items", "spans"],
             )

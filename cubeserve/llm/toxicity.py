@@ -14,13 +14,14 @@ ties in similarity go to the smaller id; without any example every score is 0; o
 import pickle
 import uuid
 from collections import Counter
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
 from pyspark import cloudpickle
 from pyspark.sql import DataFrame, functions as F
 
-from .common import byte_texts, carried, held_out, passed, pick, worker_cache
+from .common import byte_texts, carried, held_out, passed, pick, text_slices, worker_cache, written
 from .decontaminate import _fold_table
 
 #: Bound of the labelled sample (each label), neighbours, examples in a block, least chi-square and most terms.
@@ -72,28 +73,15 @@ class BlockMaxIndex:
 
 
 class Model:
-    def __init__(self, examples, k: int = NEIGHBOURS, block: int = BLOCK, least: float = LEAST_CHI2, most: int = MOST_TERMS):
-        """examples: [(id, label, rows it stands for, Counter of words)]"""
+    def __init__(self, examples, terms, k: int = NEIGHBOURS, block: int = BLOCK):
+        """examples: [(id, label, rows it stands for, Counter of features)]; terms: [(feature, examples that have it)]"""
         self.k = k
-        examples = [(i, y, n, features(words)) for i, y, n, words in examples]
         label = np.array([e[1] for e in examples])
         rows = np.array([e[2] for e in examples])
-        n, pos = len(examples), int(label.sum())
-        with_term, with_pos = Counter(), Counter()
-        for _, y, _, words in examples:
-            with_term.update(words.keys())
-            if y:
-                with_pos.update(words.keys())
-        chi = {}
-        for w, df in with_term.items():
-            a, b = with_pos[w], df - with_pos[w]
-            c, d = pos - a, n - pos - b
-            under = (a + b) * (c + d) * (a + c) * (b + d)
-            if df >= 3 and under and (x := n * (a * d - b * c) ** 2 / under) >= least:
-                chi[w] = x
-        terms = sorted(chi, key=lambda w: (-chi[w], w))[:most]
+        n, with_term = len(examples), dict(terms)
+        terms = [w for w, _ in terms]
         self.at = {w: i for i, w in enumerate(terms)}
-        self.heads = {w.removeprefix(b"^")[: STARTS[0]] for w in terms}
+        self.heads = _heads(terms)
         self.idf = np.log((n + 1) / (np.array([with_term[w] for w in terms]) + 1)) + 1 if terms else np.zeros(0)
         self.label, self.rows = label, rows
         dense = np.zeros((n, max(1, len(terms))))
@@ -157,7 +145,7 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", folds: int =
     chosen = [r for y in total for r in known.where(F.col("y") == y).orderBy(F.xxhash64("doc_id"), "doc_id").limit(per_class).collect()]
     spark = docs.sparkSession
     if not chosen:
-        return Model([])
+        return Model([], [])
     few = spark.createDataFrame([(r.doc_id, r.y) for r in chosen], "doc_id long, y int")  # at most 2 * per_class rows
 
     def words_of(batches):
@@ -166,12 +154,56 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", folds: int =
             counts = [Counter(x.translate(fold).split()) for x in byte_texts(batch.column(2))]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([list(c) for c in counts], pa.list_(pa.binary())), pa.array([list(c.values()) for c in counts], pa.list_(pa.int32()))], names=["doc_id", "y", "words", "n"])
 
-    sample = pick(docs, doc_id=doc_id, text=text).join(F.broadcast(few), "doc_id").select("doc_id", "y", "text").mapInArrow(words_of, "doc_id long, y int, words array<binary>, n array<int>")
-    got = {}
-    for r in sample.toLocalIterator():
-        got.setdefault(r.doc_id, (r.doc_id, r.y, Counter(dict(zip(map(bytes, r.words), r.n)))))
-    used = Counter(y for _, y, _ in got.values())
-    return Model([(i, y, total[y] / used[y], c) for i, y, c in sorted(got.values(), key=lambda r: r[0])])
+    sample = pick(docs, doc_id=doc_id, text=text).join(F.broadcast(few), "doc_id").select("doc_id", "y", "text")
+    sample = written(sample.dropDuplicates(["doc_id"]), spark, "sample").repartition(8)
+    used = {r.y: r.n for r in sample.groupBy("y").agg(F.count("*").alias("n")).collect()}
+    terms = _select_terms(sample, sum(used.values()), used.get(1, 0))
+    wanted = dict(terms)
+
+    def count(batches):
+        fold, heads = _fold_table(), _heads(wanted)
+        for batch in batches:
+            counts = [features(Counter(x.translate(fold).split()), wanted, heads) for x in byte_texts(batch.column(2))]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([list(c) for c in counts], pa.list_(pa.binary())), pa.array([list(c.values()) for c in counts], pa.list_(pa.int32()))], names=["doc_id", "y", "words", "n"])
+
+    got = sample.mapInArrow(count, "doc_id long, y int, words array<binary>, n array<int>").collect()  # chosen terms only
+    return Model([(r.doc_id, r.y, total[r.y] / used[r.y], Counter(dict(zip(map(bytes, r.words), r.n)))) for r in sorted(got, key=lambda r: r.doc_id)], terms)
+
+
+def _heads(terms) -> set:
+    return {w.removeprefix(b"^")[: STARTS[0]] for w in terms}
+
+
+def _select_terms(sample: DataFrame, n: int, pos: int, least: float = LEAST_CHI2, most: int = MOST_TERMS) -> list:
+    """[(feature, examples that have it)] of the features that depend most on the label, by chi-square."""
+
+    def count(batches):
+        fold, seen, with_pos = _fold_table(), Counter(), Counter()
+
+        def sent():
+            words = list(seen)
+            for lo in range(0, len(words), 100_000):
+                part = words[lo : lo + 100_000]
+                yield pa.RecordBatch.from_arrays([pa.array(part, pa.binary()), pa.array([seen[w] for w in part], pa.int64()), pa.array([with_pos[w] for w in part], pa.int64())], names=["word", "n", "a"])
+            seen.clear()
+            with_pos.clear()
+
+        for batch in batches:
+            for y, x in zip(batch.column(1).to_pylist(), byte_texts(batch.column(2))):
+                own = features(Counter(x.translate(fold).split())).keys()
+                seen.update(own)
+                if y:
+                    with_pos.update(own)
+                if len(seen) > 300_000:
+                    yield from sent()
+        yield from sent()
+
+    df = sample.mapInArrow(count, "word binary, n long, a long").groupBy("word").agg(F.sum("n").alias("n"), F.sum("a").alias("a")).where("n >= 3")
+    a, with_it, p, all_ = F.col("a").cast("double"), F.col("n").cast("double"), F.lit(float(pos)), F.lit(float(n))
+    b, c, d = with_it - a, p - a, all_ - p - (with_it - a)
+    chi2 = all_ * F.pow(a * d - b * c, 2) / (with_it * (all_ - with_it) * p * (all_ - p))
+    top = df.withColumn("chi2", chi2).where(F.col("chi2") >= least).orderBy(F.desc("chi2"), "word").limit(most).collect()
+    return [(bytes(r.word), r.n) for r in top]
 
 
 def score_toxicity(docs: DataFrame, model: Model, threshold: float = 0.5, doc_id: str = "doc_id", text: str = "text", carry: bool = False) -> DataFrame:
@@ -183,7 +215,7 @@ def score_toxicity(docs: DataFrame, model: Model, threshold: float = 0.5, doc_id
         known, heads, done = fit.at, fit.heads, {}
         for batch in batches:
             out = []
-            for x in byte_texts(batch.column(1)):
+            for x in chain.from_iterable(texts for _, _, texts in text_slices(batch.column(1), 4 << 20)):
                 words = features(Counter(x.translate(fold).split()), known, heads)
                 key = tuple(sorted(words.items()))
                 if key not in done:
