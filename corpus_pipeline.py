@@ -10,6 +10,8 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 from cubeserve.llm import byte_bpe, decontaminate, ngram_join, secrets, toxicity
 from cubeserve.llm.common import written
 
+#: Words that a worker of the last stage remembers: fewer than alone, since executors still hold what earlier stages took.
+CACHE_WORDS = 150_000
 #: Up to so many rejected ids are broadcast; beyond it they are joined by a shuffle.
 BROADCAST_ROWS = 200_000
 
@@ -45,7 +47,7 @@ def redact(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Token ids of every text, and digests of them and of what they decode to."""
-    coded = byte_bpe.encode_texts(docs, _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN, round_trip=True)
+    coded = byte_bpe.encode_texts(docs, _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN, round_trip=True, cache_words=CACHE_WORDS)
     return coded.select("doc_id", "n_tokens", "ids", F.sha2("ids", 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"))
 
 
