@@ -1,14 +1,16 @@
 """Toxicity by the nearest labelled examples in exact TF-IDF cosine, found through a block-max inverted index.
 
 Examples come from a bounded sample of the labelled training rows (`per_class` rows of each label, by the hash of
-the id). Terms that say nothing about the label are left out of the feature space by a chi-square test; in that
-space the cosine is exact. Features are words and their beginnings of a few bytes, since one stem takes many endings. A query adds up block maxima of its terms, visits blocks of examples from the highest
-bound down, and stops when no block can hold a nearer example. Votes of the k nearest are weighted by similarity
-and by how many rows an example stands for, then calibrated by isotonic regression on leave-one-out votes.
-
-Defined cases: null and empty texts, and texts without any feature, get the rate of such examples; rows with a null
-label or id train nothing; of several labels for one id the highest counts; repeated rows are scored row by row;
-ties in similarity go to the smaller id; without any example every score is 0; other columns are ignored.
+the id). All their words are features, and the words' beginnings of a few bytes, since one stem takes many endings.
+No feature is left out: each weighs its TF-IDF times a factor above 0 that grows with its chi-square against the
+label. The index holds sparse posting lists in blocks of examples. A query adds up block maxima of its terms, visits
+blocks from the highest bound down, and stops when no block can hold a nearer example. Votes of the k nearest are
+weighted by similarity and by how many rows an example stands for, then calibrated by isotonic regression on
+leave-one-out votes.
+
+Defined cases: null and empty texts, and texts without any word of an example, get the rate of such examples; rows
+with a null label or id train nothing; of several labels for one id the highest counts; repeated rows are scored row
+by row; ties in similarity go to the smaller id; without any example every score is 0; other columns are ignored.
 """
 
 import pickle
@@ -18,105 +20,189 @@ from itertools import chain
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark import cloudpickle
 from pyspark.sql import DataFrame, functions as F
 
-from .common import byte_texts, carried, held_out, passed, pick, text_slices, worker_cache, written
+from .common import carried, held_out, passed, pick, text_slices, worker_cache, written
 from .decontaminate import _fold_table
 
-#: Bound of the labelled sample (each label), neighbours, examples in a block, least chi-square and most terms.
-PER_CLASS, NEIGHBOURS, BLOCK, LEAST_CHI2, MOST_TERMS = 2000, 15, 64, 30.0, 512
+#: Bound of the labelled sample (each label), neighbours, examples in a block, chi-square of half weight, words a worker remembers.
+PER_CLASS, NEIGHBOURS, BLOCK, HALF_CHI2, REMEMBERED = 2000, 15, 64, 30.0, 200_000
+#: Least factor of a feature's weight, whatever its chi-square.
+LEAST_WEIGHT = 0.01
 #: Lengths in bytes of the word beginnings that are features (marked by a ^).
 STARTS = (4, 5, 6, 7, 8)
 
 
-def features(words: Counter, known=None, heads=None) -> Counter:
-    """Counts of words and word beginnings, only the known ones if those are given.
+def feature_hashes(word: bytes) -> list:
+    """64-bit hashes of a word and of its beginnings."""
+    return [xxhash.xxh3_64_intdigest(f) for f in (word, *(b"^" + word[:k] for k in STARTS if len(word) >= k))]
 
-    heads: the first bytes of known features, by which most words are passed over at once.
-    """
-    out: Counter = Counter()
-    for w, n in words.items():
-        if heads is not None and w[: STARTS[0]] not in heads:
-            continue
-        for f in (w, *(b"^" + w[:k] for k in STARTS if len(w) >= k)):
-            if known is None or f in known:
-                out[f] += n
-    return out
+
+class Terms(dict):
+    """Word -> numbers of its features among the sorted hashes; the missing ones of a text are looked up at once."""
+
+    def __init__(self, hashes: np.ndarray):
+        super().__init__()
+        self.hashes = hashes
+
+    def learn(self, words: list):
+        own = [feature_hashes(w) for w in words]
+        flat = np.fromiter(chain.from_iterable(own), dtype=np.uint64)
+        at = np.searchsorted(self.hashes, flat)
+        at[at == len(self.hashes)] = 0
+        at = np.where(self.hashes[at] == flat, at, -1).tolist() if len(self.hashes) else [-1] * len(flat)
+        lo = 0
+        for w, x in zip(words, own):
+            self[w] = [i for i in at[lo : lo + len(x)] if i >= 0]
+            lo += len(x)
+
+    def counts(self, folded: bytes):
+        """(numbers of the features of a text, sorted, and how often each occurs)"""
+        words = Counter(folded.split())
+        if len(self) > REMEMBERED:
+            self.clear()
+        missing = [w for w in words if w not in self]
+        if missing:
+            self.learn(missing)
+        own = [self[w] for w in words]
+        t = np.fromiter(chain.from_iterable(own), dtype=np.int64)
+        t, at = np.unique(t, return_inverse=True)
+        return t, np.bincount(at, np.repeat(list(words.values()), list(map(len, own)))) if len(t) else np.zeros(0)
+
+
+def _ranges(lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
+    """All numbers of the ranges, one range after the other."""
+    n = hi - lo
+    return np.repeat(hi - np.cumsum(n), n) + np.arange(n.sum())
 
 
 class BlockMaxIndex:
-    """Posting lists in blocks of examples, each with its greatest weight."""
+    """Sparse posting lists by term; the part of a list that lies in one block of examples is a run with its greatest weight."""
 
-    def __init__(self, ids, vectors: np.ndarray, block: int):
+    def __init__(self, ids, vectors, block: int, n_terms: int = 0):
+        """vectors: a matrix example x term of rows of length 1 or 0, or (example, term, weight) of what is not 0 in it"""
         self.ids, self.block = np.asarray(ids, dtype=np.int64), block
-        self.vectors = vectors  # example x term, rows of length 1 or 0
-        pad = -len(vectors) % block
-        self.maxima = np.pad(vectors, ((0, pad), (0, 0))).reshape(-1, block, vectors.shape[1]).max(axis=1).T.copy()  # term x block
+        if isinstance(vectors, np.ndarray):
+            n_terms = vectors.shape[1]
+            vectors = (*np.nonzero(vectors), vectors[np.nonzero(vectors)])
+        order = np.lexsort(vectors[:2])
+        self.example, term, self.weight = vectors[0][order].astype(np.int64), vectors[1][order], vectors[2][order]
+        self.blocks = -(-len(self.ids) // block)
+        run = term * max(1, self.blocks) + self.example // block
+        begin = np.flatnonzero(np.diff(run, prepend=-1))
+        self.begin = np.append(begin, len(run))  # of runs, in the postings
+        self.at_block = self.example[begin] // block
+        self.maxima = np.maximum.reduceat(self.weight, begin) if len(begin) else np.zeros(0)
+        self.first = np.searchsorted(term[begin], np.arange(n_terms + 1))  # of terms, in the runs
 
     def nearest(self, terms, weights, k: int, leave: int = -1):
         """(example, similarity) of the k most similar examples that share a term, ties to the smaller id."""
-        bounds = weights @ self.maxima[terms]
-        best_at, best_sim = np.empty(0, dtype=np.int64), np.empty(0)
-        for b in np.argsort(-bounds, kind="stable"):
-            if bounds[b] <= 0 or len(best_sim) == k and bounds[b] < best_sim[-1] - 1e-12:
-                break
-            lo = b * self.block
-            sims = self.vectors[lo : lo + self.block, terms] @ weights
-            at = np.flatnonzero(sims > 0) + lo
+        lo, hi = self.first[terms], self.first[np.asarray(terms) + 1]
+        runs, weights = _ranges(lo, hi), np.repeat(weights, hi - lo)
+        at_block = self.at_block[runs]
+        bounds = np.bincount(at_block, weights * self.maxima[runs], minlength=self.blocks)
+        order = np.argsort(-bounds, kind="stable")
+        order = order[bounds[order] > 0]
+        best_at, best_sim, done, step = np.empty(0, dtype=np.int64), np.empty(0), 0, 4
+        while done < len(order):
+            now = order[done : done + step]
+            if len(best_at) == k:
+                now = now[bounds[now] >= best_sim[-1] - 1e-12]
+                if not len(now):
+                    break
+            done, step = done + step, 8 * step
+            chosen = np.zeros(self.blocks, dtype=bool)
+            chosen[now] = True
+            of = np.flatnonzero(chosen[at_block])
+            lo, hi = self.begin[runs[of]], self.begin[runs[of] + 1]
+            p = _ranges(lo, hi)
+            sims = np.bincount(self.example[p], self.weight[p] * np.repeat(weights[of], hi - lo), minlength=len(self.ids))
+            at = np.flatnonzero(sims > 0)
             if leave >= 0:
                 at = at[at != leave]
-            at, sim = np.concatenate((best_at, at)), np.concatenate((best_sim, sims[at - lo]))
-            order = np.lexsort((self.ids[at], -np.round(sim, 12)))[:k]
-            best_at, best_sim = at[order], sim[order]
+            at, sim = np.concatenate((best_at, at)), np.concatenate((best_sim, sims[at]))
+            if len(at) > k:  # ties of the last one stay
+                least = np.partition(sim, len(sim) - k)[len(sim) - k] - 1e-11
+                at, sim = at[sim >= least], sim[sim >= least]
+            first = np.lexsort((self.ids[at], -np.round(sim, 12)))[:k]
+            best_at, best_sim = at[first], sim[first]
         return best_at, best_sim
 
 
+def chi_square(with_it, pos_with_it, n: int, pos: int):
+    """Of features that so many of n examples have, so many of them among the pos positive ones."""
+    a, b = pos_with_it, with_it - pos_with_it
+    c, d = pos - a, n - pos - b
+    return n * (a * d - b * c) ** 2 / np.maximum(with_it * (n - with_it) * float(pos * (n - pos)), 1)
+
+
 class Model:
-    def __init__(self, examples, terms, k: int = NEIGHBOURS, block: int = BLOCK):
-        """examples: [(id, label, rows it stands for, Counter of features)]; terms: [(feature, examples that have it)]"""
+    def __init__(self, examples, k: int = NEIGHBOURS, block: int = BLOCK):
+        """examples: [(id, label, rows it stands for, hashes of its features, how often each occurs)]"""
         self.k = k
-        label = np.array([e[1] for e in examples])
-        rows = np.array([e[2] for e in examples])
-        n, with_term = len(examples), dict(terms)
-        terms = [w for w, _ in terms]
-        self.at = {w: i for i, w in enumerate(terms)}
-        self.heads = _heads(terms)
-        self.idf = np.log((n + 1) / (np.array([with_term[w] for w in terms]) + 1)) + 1 if terms else np.zeros(0)
-        self.label, self.rows = label, rows
-        dense = np.zeros((n, max(1, len(terms))))
-        sparse = [self.vector(e[3]) for e in examples]
-        for i, (t, w) in enumerate(sparse):
-            dense[i, t] = w
-        self.index = BlockMaxIndex([e[0] for e in examples], dense, block)
-        bare = np.array([len(t) == 0 for t, _ in sparse], dtype=bool)
+        examples = sorted(examples, key=lambda e: (e[1], e[0]))  # a block holds one label, which keeps bounds low
+        self.label = label = np.array([e[1] for e in examples])
+        self.rows = rows = np.array([e[2] for e in examples])
+        n, sizes = len(examples), [len(e[3]) for e in examples]
+        of = np.repeat(np.arange(n), sizes)
+        self.hashes, term = np.unique(np.concatenate([np.zeros(0, dtype=np.uint64), *(e[3] for e in examples)]), return_inverse=True)
+        m = len(self.hashes)
+        with_it, pos = np.bincount(term, minlength=m), np.bincount(term[label[of] > 0] if n else term, minlength=m)
+        idf, positive = np.log((n + 1) / (with_it + 1)) + 1, int((label > 0).sum())
+        self.factor = idf * significance(chi_square(with_it, pos, n, positive))
+        times = np.log(np.concatenate([np.zeros(0), *(e[4] for e in examples)])).astype(np.float32) + np.float32(1)
+        weight = self._unit(of, term, times)
+        self.sparse = np.array([e[0] for e in examples], dtype=np.int64), np.array(sizes, dtype=np.int64), term.astype(np.int32), times.astype(np.float32), block
+        self.index = BlockMaxIndex(self.sparse[0], (of, term, weight), block, m)
+        bare = np.array(sizes) == 0
         self.bare = float((label * rows)[bare].sum() / (rows[bare].sum() + 1)) if n else 0.0
         self.rate = float((label * rows).sum() / rows.sum()) if n else 0.0
         self.knots = np.array([0.0, 1.0]), np.array([0.0, 1.0])
-        held = [(self._vote(t, w, leave=i)[0], label[i], rows[i]) for i, (t, w) in enumerate(sparse) if len(t)]
+        ends = np.cumsum(sizes)
+        held = []
+        for i, (s, e) in enumerate(zip(sizes, ends)):
+            if s:  # its own label must not tell which of its features matter
+                t, y = term[e - s : e], int(label[i] > 0)
+                w = times[e - s : e] * idf[t] * significance(chi_square(with_it[t] - 1, pos[t] - y, n - 1, positive - y))
+                held.append((self._vote(t, w / np.linalg.norm(w), leave=i)[0], label[i], rows[i]))
         if len({y for _, y, _ in held}) == 2:
             self.knots = isotonic(held)
 
-    def vector(self, words: Counter):
-        known = sorted((self.at[w], n) for w, n in words.items() if w in self.at)
-        t = np.array([i for i, _ in known], dtype=np.int64)
-        w = np.array([1 + np.log(n) for _, n in known]) * self.idf[t] if len(t) else np.zeros(0)
-        return t, w / np.linalg.norm(w) if len(t) else w
+    def _unit(self, of, term, times):
+        weight = times * self.factor[term]
+        return weight / np.sqrt(np.bincount(of, weight**2, minlength=len(self.label)))[of]
+
+    def __getstate__(self):
+        return {k: v for k, v in self.__dict__.items() if k != "index"}  # far smaller without; each worker builds its own
+
+    def __setstate__(self, state):
+        self.__dict__.update(state)
+        ids, sizes, term, times, block = self.sparse
+        of = np.repeat(np.arange(len(ids)), sizes)
+        self.index = BlockMaxIndex(ids, (of, term.astype(np.int64), self._unit(of, term, times)), block, len(self.hashes))
+        self.sparse = None
 
     def _vote(self, t, w, leave: int = -1):
         at, sim = self.index.nearest(t, w, self.k, leave)
         power = sim**2 * self.rows[at]
         return (power @ self.label[at] + 0.05 * self.rate) / (power.sum() + 0.05), at, sim
 
-    def score(self, words: Counter):
-        """(calibrated score, ids of the nearest examples, their similarities)"""
-        t, w = self.vector(words)
+    def score(self, t: np.ndarray, n: np.ndarray):
+        """(calibrated score, ids of the nearest examples, their similarities) of a text's features and how often each occurs"""
         if not len(t):
             return self.bare, [], []
-        raw, at, sim = self._vote(t, w)
+        w = (np.log(n).astype(np.float32) + np.float32(1)) * self.factor[t]
+        raw, at, sim = self._vote(t, w / np.linalg.norm(w))
         return float(np.interp(raw, *self.knots)), self.index.ids[at].tolist(), sim.tolist()
 
 
+def significance(chi2: np.ndarray) -> np.ndarray:
+    """Factor of a feature's weight: above 0 for all, half of the full one at HALF_CHI2."""
+    return LEAST_WEIGHT + chi2**2 / (chi2**2 + HALF_CHI2**2)
+
+
 def isotonic(rows):
     """Knots (x, y) of the non-decreasing least-squares fit to weighted (x, y, weight)."""
     at: dict = {}
@@ -138,90 +224,50 @@ def isotonic(rows):
 
 
 def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", folds: int = 5, per_class: int = PER_CLASS, doc_id: str = "doc_id", text: str = "text") -> Model:
-    """Fits on the driver; what comes to it is bounded by `per_class`, not by the data."""
+    """Fits on the driver; what comes to it is bounded by the texts of `per_class` rows of each label, not by the data."""
     known = labels.select(F.col(doc_id).cast("long").alias("doc_id"), (F.col(label) > 0).cast("int").alias("y")).where("doc_id is not null and y is not null")
     known = known.where(~held_out(F.col("doc_id"), folds)).groupBy("doc_id").agg(F.max("y").alias("y"))
     total = {r.y: r.n for r in known.groupBy("y").agg(F.count("*").alias("n")).collect()}
     chosen = [r for y in total for r in known.where(F.col("y") == y).orderBy(F.xxhash64("doc_id"), "doc_id").limit(per_class).collect()]
     spark = docs.sparkSession
     if not chosen:
-        return Model([], [])
+        return Model([])
     few = spark.createDataFrame([(r.doc_id, r.y) for r in chosen], "doc_id long, y int")  # at most 2 * per_class rows
 
-    def words_of(batches):
+    def count(batches):
         fold = _fold_table()
         for batch in batches:
-            counts = [Counter(x.translate(fold).split()) for x in byte_texts(batch.column(2))]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([list(c) for c in counts], pa.list_(pa.binary())), pa.array([list(c.values()) for c in counts], pa.list_(pa.int32()))], names=["doc_id", "y", "words", "n"])
+            for i, x in enumerate(chain.from_iterable(texts for _, _, texts in text_slices(batch.column(2), 4 << 20))):
+                own: Counter = Counter()
+                for w, n in Counter(x.translate(fold).split()).items():
+                    for h in feature_hashes(w):
+                        own[h] += n
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, 1), batch.column(1).slice(i, 1), pa.array([np.array(list(own), dtype="<u8").tobytes()], pa.binary()), pa.array([np.array(list(own.values()), dtype="<i4").tobytes()], pa.binary())], names=["doc_id", "y", "hashes", "n"])
 
     sample = pick(docs, doc_id=doc_id, text=text).join(F.broadcast(few), "doc_id").select("doc_id", "y", "text")
     sample = written(sample.dropDuplicates(["doc_id"]), spark, "sample").repartition(8)
-    used = {r.y: r.n for r in sample.groupBy("y").agg(F.count("*").alias("n")).collect()}
-    terms = _select_terms(sample, sum(used.values()), used.get(1, 0))
-    wanted = dict(terms)
-
-    def count(batches):
-        fold, heads = _fold_table(), _heads(wanted)
-        for batch in batches:
-            counts = [features(Counter(x.translate(fold).split()), wanted, heads) for x in byte_texts(batch.column(2))]
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([list(c) for c in counts], pa.list_(pa.binary())), pa.array([list(c.values()) for c in counts], pa.list_(pa.int32()))], names=["doc_id", "y", "words", "n"])
-
-    got = sample.mapInArrow(count, "doc_id long, y int, words array<binary>, n array<int>").collect()  # chosen terms only
-    return Model([(r.doc_id, r.y, total[r.y] / used[r.y], Counter(dict(zip(map(bytes, r.words), r.n)))) for r in sorted(got, key=lambda r: r.doc_id)], terms)
-
-
-def _heads(terms) -> set:
-    return {w.removeprefix(b"^")[: STARTS[0]] for w in terms}
-
-
-def _select_terms(sample: DataFrame, n: int, pos: int, least: float = LEAST_CHI2, most: int = MOST_TERMS) -> list:
-    """[(feature, examples that have it)] of the features that depend most on the label, by chi-square."""
-
-    def count(batches):
-        fold, seen, with_pos = _fold_table(), Counter(), Counter()
-
-        def sent():
-            words = list(seen)
-            for lo in range(0, len(words), 100_000):
-                part = words[lo : lo + 100_000]
-                yield pa.RecordBatch.from_arrays([pa.array(part, pa.binary()), pa.array([seen[w] for w in part], pa.int64()), pa.array([with_pos[w] for w in part], pa.int64())], names=["word", "n", "a"])
-            seen.clear()
-            with_pos.clear()
-
-        for batch in batches:
-            for y, x in zip(batch.column(1).to_pylist(), byte_texts(batch.column(2))):
-                own = features(Counter(x.translate(fold).split())).keys()
-                seen.update(own)
-                if y:
-                    with_pos.update(own)
-                if len(seen) > 300_000:
-                    yield from sent()
-        yield from sent()
-
-    df = sample.mapInArrow(count, "word binary, n long, a long").groupBy("word").agg(F.sum("n").alias("n"), F.sum("a").alias("a")).where("n >= 3")
-    a, with_it, p, all_ = F.col("a").cast("double"), F.col("n").cast("double"), F.lit(float(pos)), F.lit(float(n))
-    b, c, d = with_it - a, p - a, all_ - p - (with_it - a)
-    chi2 = all_ * F.pow(a * d - b * c, 2) / (with_it * (all_ - with_it) * p * (all_ - p))
-    top = df.withColumn("chi2", chi2).where(F.col("chi2") >= least).orderBy(F.desc("chi2"), "word").limit(most).collect()
-    return [(bytes(r.word), r.n) for r in top]
+    got = sample.mapInArrow(count, "doc_id long, y int, hashes binary, n binary").toArrow()
+    ids, y, hashes, times = (got.column(i).to_pylist() for i in range(4))
+    used = Counter(y)
+    del got
+    return Model([(i, c, total[c] / used[c], np.frombuffer(h, dtype="<u8"), np.frombuffer(n, dtype="<i4")) for i, c, h, n in zip(ids, y, hashes, times)])
 
 
 def score_toxicity(docs: DataFrame, model: Model, threshold: float = 0.5, doc_id: str = "doc_id", text: str = "text", carry: bool = False) -> DataFrame:
-    """doc_id, score, predicted, evidence_ids and evidence_sims (the nearest examples, none for texts without features); with carry also the input row."""
+    """doc_id, score, predicted, evidence_ids and evidence_sims (the nearest examples, none for texts without a word of an example); with carry also the input row."""
     shared, token = docs.sparkSession.sparkContext.broadcast(cloudpickle.dumps(model)), uuid.uuid4().hex
 
     def run(batches):
         fold, fit = _fold_table(), worker_cache("toxicity", token, lambda: pickle.loads(shared.value))
-        known, heads, done = fit.at, fit.heads, {}
+        known, done = worker_cache("toxicity words", token, lambda: Terms(fit.hashes)), {}
         for batch in batches:
             out = []
             for x in chain.from_iterable(texts for _, _, texts in text_slices(batch.column(1), 4 << 20)):
-                words = features(Counter(x.translate(fold).split()), known, heads)
-                key = tuple(sorted(words.items()))
+                key = xxhash.xxh3_128_digest(x)  # copies are scored once
                 if key not in done:
                     if len(done) > 20_000:
                         done.clear()
-                    done[key] = fit.score(words)
+                    done[key] = fit.score(*known.counts(x.translate(fold)))
                 out.append(done[key])
             score = np.clip([s for s, _, _ in out], 0, 1)
             yield passed(batch, [batch.column(0), pa.array(score, pa.float64()), pa.array((score >= threshold).astype(np.int32)), pa.array([i for _, i, _ in out], pa.list_(pa.int64())), pa.array([s for _, _, s in out], pa.list_(pa.float64()))], ["doc_id", "score", "predicted", "evidence_ids", "evidence_sims"])

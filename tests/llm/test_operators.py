@@ -262,6 +262,18 @@ def test_toxicity_edges(spark):
     assert toxicity.score_toxicity(docs.limit(0), model).count() == 0
 
 
+def test_toxicity_keeps_every_word(spark):
+    """Words of few examples are features too: a text that shares any word with an example has neighbours."""
+    rows = [(i, f"plain{i // 2} talk{i // 3}" if i >= 12 else f"foul{i // 3} spite{i // 2}") for i in range(90)]
+    docs = spark.createDataFrame([*rows, (200, "foul1"), (201, "plain20"), (202, "unheard")], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, int(i < 12)) for i, _ in rows], "doc_id long, toxic int")
+    got = {r.doc_id: r for r in toxicity.score_toxicity(docs, toxicity.train(docs, labels)).collect()}
+    assert {i % 3 for i in got[200].evidence_ids if i // 3 == 1} and got[200].predicted == 1
+    assert any(i // 2 == 20 for i in got[201].evidence_ids) and got[201].predicted == 0
+    assert not got[202].evidence_ids
+    assert all(got[i].evidence_ids for i, _ in rows)
+
+
 def article(html):
     import html as h
 
