@@ -12,7 +12,7 @@ bound, and by a join on the host beyond it.
 
 Defined cases: null html is empty and gives empty text; a null or odd url forms a host of its own ("");
 unclosed and misnested tags close as browsers do for paragraphs, items and cells; a host with few pages has no
-constants; repeated pages count each; an empty table gives an empty result; other columns are ignored.
+constants; nothing inside a marked article is constant; copies of a page count once for the template; an empty table gives an empty result; other columns are ignored.
 """
 
 import html as entities
@@ -246,15 +246,18 @@ class Template:
         constant = {p for p, (n, _, lead, chars, _) in self.stats.items() if n >= CONSTANT_PAGES and chars and (n + lead) / 2 >= CONSTANT_SHARE * n}
         best = (-1, 0, None)
 
-        def mass(node, depth):
+        def mass(node, depth, marked=False):
             nonlocal best
             label = node[0].split(" ", 1)
             aside = label[0] in ASIDE_TAGS or not ASIDE_WORDS.isdisjoint(re.findall(r"[a-z]+", label[1].lower() if len(label) > 1 else ""))
             if aside:
                 return 0
             s = self.stats.get(node[2], (0, 0, 0, 0, 0))
+            marked = marked or label[0] == "article"
+            if marked:  # what repeats inside it is content all the same
+                constant.discard(node[2])
             own = 0 if node[2] in constant else s[3] - 2 * s[4]
-            inner = [mass(c, depth + 1) for c in node[1]]
+            inner = [mass(c, depth + 1, marked) for c in node[1]]
             total = own + sum(inner)
             explicit = label[0] in ("article", "main") or "role=main" in node[0]
             # an unmarked node must hold nearly all that its parents hold to be preferred to them
@@ -353,7 +356,7 @@ def induce_templates(pages: DataFrame, salts: int = 32) -> DataFrame:
         salt = zlib.crc32(uuid.uuid4().bytes) % salts
         yield pa.RecordBatch.from_arrays([pa.array(list(made), pa.string()), pa.array([salt] * len(made), pa.int32()), pa.array([t.saved() for t in made.values()], pa.binary())], names=["host", "salt", "template"])
 
-    parts = pages.select("host", "html").mapInArrow(learn, "host string, salt int, template binary")
+    parts = pages.select("host", "html").distinct().mapInArrow(learn, "host string, salt int, template binary")
     return _reduced(_reduced(parts, "host", "salt").withColumn("salt", F.lit(0)), "host").select("host", "template")
 
 

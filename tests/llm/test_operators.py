@@ -303,6 +303,15 @@ def test_wrapper_induction_without_marks(spark):
     assert W.extract_main_text(df.limit(0)).count() == 0
 
 
+def test_wrapper_induction_of_copies(spark):
+    """Many copies of one page, marked or not, come out whole; so does a heading that all articles of a host share."""
+    marked = lambda i: f"<html><body><nav>menu</nav><article><h1>Daily note</h1><p>Story {i}</p></article><footer>end</footer></body></html>"
+    rows = [(i, "http://copies.example/x", marked(0)) for i in range(25)] + [(100 + i, "http://shared.example/x", marked(i)) for i in range(25)] + [(200 + i, "http://bare.example/x", "<body><div><p>One text</p></div></body>") for i in range(25)]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string").repartition(4)
+    got = {r.page_id: r.text for r in W.extract_main_text(df).collect()}
+    assert got == {i: "One text" if i >= 200 else f"Daily note\n\nStory {i - 100 if i >= 100 else 0}" for i, _, _ in rows}
+
+
 def test_tree_matching():
     leaf = lambda x: (x, ())
     a, b = ("r", (leaf("a"), leaf("b"), ("c", (leaf("d"),)))), ("r", (leaf("b"), ("c", (leaf("e"), leaf("d")))))
