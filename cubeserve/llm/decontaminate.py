@@ -4,8 +4,8 @@ Benchmark items are normalised to words; every run of `window` consecutive words
 shorter) is a pattern. A document is scanned once, and hits are mapped back to code-point offsets of the
 original text.
 
-Defined cases: a null or wordless text has no words and no hits; an item without words has no windows; an item
-with a null id is left out; repeated items and repeated documents are handled row by row (an id is reported
+Defined cases: a null or wordless text has no words and no hits; an item without words has no windows; the
+windows of an item with a null id mark words as hit and add no id; repeated items and repeated documents are handled row by row (an id is reported
 once per document); an empty benchmark leaves every document clean; other columns are ignored.
 """
 
@@ -71,7 +71,7 @@ def find_benchmark_passages(docs: DataFrame, benchmark: DataFrame, window: int =
     a time is bounded; the documents are read once, whatever the number of shards.
     """
     spark = docs.sparkSession
-    items = benchmark.select(F.col(item_id).cast("string").alias("item"), F.col(item_text).cast("binary").alias("body")).where("item is not null and body is not null")
+    items = benchmark.select(F.col(item_id).cast("string").alias("item"), F.col(item_text).cast("binary").alias("body")).where("body is not null")
     total = items.agg(F.coalesce(F.sum(F.octet_length("body")), F.lit(0))).first()[0]
     n = max(1, -(-total // shard_bytes))
     parts, token = [], uuid.uuid4().hex
@@ -99,7 +99,7 @@ def find_benchmark_passages(docs: DataFrame, benchmark: DataFrame, window: int =
                 hits = [merged(x) if x else x for x in hits]
                 n_words += count
                 n_hit += [sum(hi - lo for lo, hi in x) for x in hits]
-                named += [sorted(x) for x in found]
+                named += [sorted(x - {None}) for x in found]
                 spans += [original_offsets(folded[j], x) if x else [] for j, x in enumerate(hits)]
             yield passed(
                 batch,

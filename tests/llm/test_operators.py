@@ -143,6 +143,15 @@ def base_spans(t):
     return [f"{k}:{a}:{b}" for a, _, b, k in sorted(out)]
 
 
+def test_decontamination_without_item_id(spark):
+    """Windows of an item without id hit as others do; only its id is missing."""
+    docs = spark.createDataFrame([(1, "so one two three it goes"), (2, "clean")], "doc_id long, text string")
+    bench = spark.createDataFrame([(None, "One two three"), (None, None), ("a", "it goes")], "item_id string, text string")
+    for shard in (1 << 20, 4):
+        got = {r.doc_id: (r.n_hit, r["items"]) for r in decontaminate.find_benchmark_passages(docs, bench, shard_bytes=shard).collect()}
+        assert got == {1: (5, ["a"]), 2: (0, [])}
+
+
 def test_secret_scans(spark):
     key, weak = "AKIA" + "Q7" * 8, "wJalrXUtnFEMI0K7MDENGbPx"
     texts = [None, "", "\x01password=abcdef\x02", "PassWord: 'abc", "token=secret=abcdef123", "password:token:abcdefgh", f"😀 {key} and secret = {'ab' * 20}", "f" * 23, "f" * 24, "AKIAKIAKIAKIAKIAKIA", f"account_id: kate {weak}", weak, f"see https://example.org/x {weak}", f"client_id=joe https://db.example.org:5432/a " + "z " * 400 + weak, "api-key=abcdefg apikey=\"abcdefg\"", "secret=secret=secret=aaaaaa"] + [d["text"] for d in documents()[:150]]
