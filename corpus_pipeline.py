@@ -23,15 +23,26 @@ def reject_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def keep_one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of the documents that similarity links join, the one with the smallest id; one row of each id; rows without id stay."""
+    """Of the texts that similarity links join, one with the smallest id; rows without id stay.
+
+    Rows are told apart by id and text: an id on two different texts loses only those that are copies.
+    """
     classes, _ = ngram_join.jaccard_join(docs)
-    classes = written(classes.select("doc_id", "component_id").where("doc_id is not null"), spark, "classes")
+    classes = written(classes.select("doc_id", "set_id", "component_id", "root").where("doc_id is not null"), spark, "classes")
+    repeated = classes.groupBy("doc_id").count().where("count > 1").select("doc_id")
     others = classes.where(F.col("doc_id") != F.col("component_id")).select("doc_id").distinct()
-    others = F.broadcast(others) if others.count() <= BROADCAST_ROWS else others
-    kept = docs.join(others, "doc_id", "left_anti").select(*docs.columns)
-    if classes.groupBy("doc_id").count().where("count > 1").isEmpty():
-        return kept
-    return kept.where("doc_id is not null").dropDuplicates(["doc_id"]).union(kept.where("doc_id is null"))
+    if repeated.isEmpty():
+        others = F.broadcast(others) if others.count() <= BROADCAST_ROWS else others
+        return docs.join(others, "doc_id", "left_anti").select(*docs.columns)
+    repeated = written(repeated, spark, "repeated")
+    single = docs.join(others.unionByName(repeated).distinct(), "doc_id", "left_anti").select(*docs.columns)
+    rows = docs.join(repeated, "doc_id", "left_semi").select(F.monotonically_increasing_id().alias("row_id"), *docs.columns)
+    rows = written(rows, spark, "repeated-rows")
+    sets = ngram_join.text_sets(rows, "row_id").select(F.col("doc_id").alias("row_id"), "set_id")
+    kept = classes.where(F.col("doc_id") == F.col("component_id")).join(repeated, "doc_id", "left_semi")
+    kept = kept.groupBy("doc_id", F.coalesce("root", "set_id").alias("root")).agg(F.min("set_id").alias("set_id"))
+    chosen = rows.join(sets, "row_id").join(kept, ["doc_id", "set_id"]).groupBy("doc_id", "set_id").agg(F.min("row_id").alias("row_id")).select("row_id")
+    return single.unionByName(rows.join(chosen, "row_id", "left_semi").select(*docs.columns))
 
 
 def reject_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -476,8 +476,13 @@ def _cross_pairs(apart: DataFrame, maps: DataFrame, num: int, den: int, parts: i
     return sent.repartition(parts, "tile", "i", "j").sortWithinPartitions("tile", "i", "j").mapInArrow(meet, "a long, b long").distinct()
 
 
+def text_sets(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", n: int = 5) -> DataFrame:
+    """doc_id, set_id of every row, numbered as in jaccard_join."""
+    return _summarise(pick(docs, doc_id=doc_id, text=text), n).select("doc_id", "set_id")
+
+
 def jaccard_join(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100, every_link: bool = False, pivot_rounds: int = 2, doc_id: str = "doc_id", text: str = "text"):
-    """(classes, links): doc_id, n_shingles, set_id, component_id for each row; and the verified links (a, b) between set ids.
+    """(classes, links): doc_id, n_shingles, set_id, component_id and root (a set of the component) for each row; and the verified links (a, b) between set ids.
 
     The links join every component; with every_link=True they are all pairs of different sets that reach num/den.
     """
@@ -539,7 +544,7 @@ def jaccard_join(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100, eve
     labels = components(links) if links is not None else empty
     sets = reps.join(labels, reps.set_id == labels.node, "left").select("set_id", "doc_id", F.coalesce("label", "set_id").alias("root"))
     least = sets.groupBy("root").agg(F.min("doc_id").alias("component_id"))
-    named = sets.join(least, "root").select("set_id", "component_id")
-    classes = summary.join(named, "set_id", "left").select("doc_id", "n_shingles", "set_id", F.when(F.col("doc_id").isNull(), F.lit(None)).when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
+    named = sets.join(least, "root").select("set_id", "component_id", "root")
+    classes = summary.join(named, "set_id", "left").select("doc_id", "n_shingles", "set_id", F.when(F.col("doc_id").isNull(), F.lit(None)).when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"), "root")
     links = links if links is not None else spark.createDataFrame([], "a long, b long")
     return classes, links.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()

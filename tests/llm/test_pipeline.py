@@ -54,3 +54,13 @@ def test_edges(spark):
         assert sorted(str(r.doc_id) for r in out.collect()) == (["1", "3", "None", "None"] if name == "ngram_jaccard_join" else ["1", "1", "2", "3", "None", "None"])
     assert corpus_pipeline.STAGES[-1][1](spark, docs, SF).count() == 6
     assert P.PATTERN
+
+
+def test_one_id_on_different_texts(spark):
+    """An id on a text of its own and on a copy loses the copy only, and so do the copies of its own text."""
+    a, b, c, d = ("alpha beta gamma delta epsilon zeta", "one two three four five six seven", "red green blue cyan pink grey", "oak elm ash fir yew")
+    rows = [(1, b), (5, a), (5, b), (6, a), (7, c), (7, d), (7, d), (8, ""), (8, c), (9, "alone")]
+    docs = spark.createDataFrame([(i, t, "en", "s", len(t)) for i, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    got = corpus_pipeline.keep_one_of_each_group(spark, docs, SF)
+    assert got.columns == COLUMNS
+    assert sorted((r.doc_id, r.text) for r in got.collect()) == sorted([(1, b), (5, a), (7, c), (7, d), (8, ""), (9, "alone")])
