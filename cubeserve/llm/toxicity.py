@@ -3,8 +3,8 @@
 Examples come from a bounded sample of the labelled training rows (`per_class` rows of each label, by the hash of
 the id). All their words are features, and the words' beginnings of a few bytes, since one stem takes many endings.
 No feature is left out: each weighs its TF-IDF times a factor above 0 that grows with its chi-square against the
-label. The index holds sparse posting lists in blocks of examples. A query adds up block maxima of its terms, visits
-blocks from the highest bound down, and stops when no block can hold a nearer example. Votes of the k nearest are
+label. The index holds posting lists in blocks of examples. A query adds up block maxima of its terms and visits
+only blocks whose bound reaches its k-th similarity so far. Votes of the k nearest are
 weighted by similarity and by how many rows an example stands for, then calibrated by isotonic regression on
 leave-one-out votes.
 
@@ -27,8 +27,8 @@ from pyspark.sql import DataFrame, functions as F
 from .common import carried, held_out, passed, pick, text_slices, worker_cache, written
 from .decontaminate import _fold_table
 
-#: Bound of the labelled sample (each label), neighbours, examples in a block, chi-square of half weight, words a worker remembers.
-PER_CLASS, NEIGHBOURS, BLOCK, HALF_CHI2, REMEMBERED = 2000, 15, 64, 30.0, 200_000
+#: Bound of the labelled sample (each label), neighbours, examples in a block, chi-square of half weight, words a worker remembers, texts scored together.
+PER_CLASS, NEIGHBOURS, BLOCK, HALF_CHI2, REMEMBERED, BATCH = 2000, 15, 256, 30.0, 200_000, 64
 #: Least factor of a feature's weight, whatever its chi-square.
 LEAST_WEIGHT = 0.01
 #: Lengths in bytes of the word beginnings that are features (marked by a ^).
@@ -41,35 +41,52 @@ def feature_hashes(word: bytes) -> list:
 
 
 class Terms(dict):
-    """Word -> numbers of its features among the sorted hashes; the missing ones of a text are looked up at once."""
+    """Word -> its row in a growing table of the features of words (numbers among the sorted hashes)."""
 
     def __init__(self, hashes: np.ndarray):
         super().__init__()
         self.hashes = hashes
+        self._empty()
+
+    def _empty(self):
+        self.clear()
+        self.lo, self.flat, self.used = np.zeros(1, dtype=np.int64), np.zeros(0, dtype=np.int32), 0
 
     def learn(self, words: list):
         own = [feature_hashes(w) for w in words]
         flat = np.fromiter(chain.from_iterable(own), dtype=np.uint64)
         at = np.searchsorted(self.hashes, flat)
         at[at == len(self.hashes)] = 0
-        at = np.where(self.hashes[at] == flat, at, -1).tolist() if len(self.hashes) else [-1] * len(flat)
-        lo = 0
-        for w, x in zip(words, own):
-            self[w] = [i for i in at[lo : lo + len(x)] if i >= 0]
-            lo += len(x)
-
-    def counts(self, folded: bytes):
-        """(numbers of the features of a text, sorted, and how often each occurs)"""
-        words = Counter(folded.split())
+        met = self.hashes[at] == flat if len(self.hashes) else np.zeros(len(flat), dtype=bool)
+        sizes = np.fromiter(map(len, own), dtype=np.int64, count=len(own))
+        ends = np.append(0, np.cumsum(met))[np.cumsum(sizes)]
+        n, more = len(self), int(ends[-1])
+        if self.used + more > len(self.flat):
+            self.flat = np.concatenate((self.flat, np.zeros(max(len(self.flat), more, 1 << 16), dtype=np.int32)))
+        self.flat[self.used : self.used + more] = at[met]
+        if n + len(words) + 1 > len(self.lo):
+            self.lo = np.concatenate((self.lo, np.zeros(max(len(self.lo), len(words), 1 << 14), dtype=np.int64)))
+        self.lo[n + 1 : n + 1 + len(words)] = ends + self.used
+        self.used += more
+        self.update(zip(words, range(n, n + len(words))))
+
+    def counts(self, texts: list) -> list:
+        """Of each folded text: (numbers of its features, sorted, and how often each occurs)."""
         if len(self) > REMEMBERED:
-            self.clear()
-        missing = [w for w in words if w not in self]
-        if missing:
-            self.learn(missing)
-        own = [self[w] for w in words]
-        t = np.fromiter(chain.from_iterable(own), dtype=np.int64)
-        t, at = np.unique(t, return_inverse=True)
-        return t, np.bincount(at, np.repeat(list(words.values()), list(map(len, own)))) if len(t) else np.zeros(0)
+            self._empty()
+        words = [Counter(x.split()) for x in texts]
+        if missing := set().union(*words).difference(self):
+            self.learn(list(missing))
+        out = []
+        for own in words:
+            rows = np.fromiter(map(self.__getitem__, own), dtype=np.int64, count=len(own))
+            lo, hi = self.lo[rows], self.lo[rows + 1]
+            t, n = self.flat[_ranges(lo, hi)], np.repeat(np.fromiter(own.values(), dtype=np.float64, count=len(own)), hi - lo)
+            order = np.argsort(t, kind="stable")
+            t = t[order]
+            begin = np.flatnonzero(np.diff(t, prepend=-1))
+            out.append((t[begin].astype(np.int64), np.add.reduceat(n[order], begin) if len(t) else np.zeros(0)))
+        return out
 
 
 def _ranges(lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
@@ -79,7 +96,15 @@ def _ranges(lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
 
 
 class BlockMaxIndex:
-    """Sparse posting lists by term; the part of a list that lies in one block of examples is a run with its greatest weight."""
+    """Posting lists by term; the part of a list that lies in one block of examples is a run with its greatest weight.
+
+    The lists of the most frequent terms are kept dense (an example without the term has weight 0), which lets many
+    queries pass through a block of them in one matrix product; all others are sparse. Cosines found so are
+    approximate in the last digits, and all that come near the k-th are computed again in double precision.
+    """
+
+    #: Lists kept dense at most; slack of single-precision cosines and of their bounds.
+    DENSE, SLACK = 2048, 1e-4
 
     def __init__(self, ids, vectors, block: int, n_terms: int = 0):
         """vectors: a matrix example x term of rows of length 1 or 0, or (example, term, weight) of what is not 0 in it"""
@@ -87,48 +112,91 @@ class BlockMaxIndex:
         if isinstance(vectors, np.ndarray):
             n_terms = vectors.shape[1]
             vectors = (*np.nonzero(vectors), vectors[np.nonzero(vectors)])
-        order = np.lexsort(vectors[:2])
-        self.example, term, self.weight = vectors[0][order].astype(np.int64), vectors[1][order], vectors[2][order]
-        self.blocks = -(-len(self.ids) // block)
+        n = len(self.ids)
+        order = np.lexsort((vectors[1], vectors[0]))  # by example: for exact cosines
+        self.own_term, self.own_weight = vectors[1][order].astype(np.int32), vectors[2][order].astype(np.float64)
+        self.own = np.searchsorted(vectors[0][order], np.arange(n + 1))
+        self.blocks, self.n_terms = -(-n // block), n_terms
+        often = np.bincount(vectors[1], minlength=n_terms)
+        dense = np.sort(np.argsort(-often, kind="stable")[: self.DENSE])
+        dense = dense[often[dense] * 32 >= max(n, 1)]  # a shorter list is better off sparse
+        self.column = np.full(n_terms, -1, dtype=np.int32)
+        self.column[dense] = np.arange(len(dense))
+        at = self.column[vectors[1]]
+        self.matrix = np.zeros((n, len(dense)), dtype=np.float32)
+        self.matrix[vectors[0][at >= 0], at[at >= 0]] = vectors[2][at >= 0]
+        edges = np.arange(0, n, block)
+        self.peaks = np.maximum.reduceat(self.matrix, edges, axis=0) if n and len(dense) else np.zeros((self.blocks, len(dense)), dtype=np.float32)
+        example, term, weight = (x[at < 0] for x in vectors)
+        order = np.lexsort((example, term))
+        self.example, term, self.weight = example[order].astype(np.int64), term[order], weight[order].astype(np.float64)
         run = term * max(1, self.blocks) + self.example // block
         begin = np.flatnonzero(np.diff(run, prepend=-1))
         self.begin = np.append(begin, len(run))  # of runs, in the postings
-        self.at_block = self.example[begin] // block
+        self.at_block = (self.example[begin] // block).astype(np.int16)
         self.maxima = np.maximum.reduceat(self.weight, begin) if len(begin) else np.zeros(0)
         self.first = np.searchsorted(term[begin], np.arange(n_terms + 1))  # of terms, in the runs
 
-    def nearest(self, terms, weights, k: int, leave: int = -1):
-        """(example, similarity) of the k most similar examples that share a term, ties to the smaller id."""
-        lo, hi = self.first[terms], self.first[np.asarray(terms) + 1]
-        runs, weights = _ranges(lo, hi), np.repeat(weights, hi - lo)
-        at_block = self.at_block[runs]
-        bounds = np.bincount(at_block, weights * self.maxima[runs], minlength=self.blocks)
-        order = np.argsort(-bounds, kind="stable")
-        order = order[bounds[order] > 0]
-        best_at, best_sim, done, step = np.empty(0, dtype=np.int64), np.empty(0), 0, 4
-        while done < len(order):
-            now = order[done : done + step]
-            if len(best_at) == k:
-                now = now[bounds[now] >= best_sim[-1] - 1e-12]
-                if not len(now):
-                    break
-            done, step = done + step, 8 * step
-            chosen = np.zeros(self.blocks, dtype=bool)
-            chosen[now] = True
-            of = np.flatnonzero(chosen[at_block])
-            lo, hi = self.begin[runs[of]], self.begin[runs[of] + 1]
+    def nearest(self, queries: list, k: int, leave=None) -> list:
+        """Of each query (terms, weights): (example, similarity) of the k most similar examples that share a term, ties
+        to the smaller id; leave: an example for each query that does not count."""
+        m, n = len(queries), len(self.ids)
+        sizes = np.fromiter((len(t) for t, _ in queries), dtype=np.int64, count=m)
+        if not n or not sizes.sum():
+            return [(np.zeros(0, dtype=np.int64), np.zeros(0))] * m
+        of, term, weight = np.repeat(np.arange(m), sizes), np.concatenate([t for t, _ in queries]), np.concatenate([w for _, w in queries]).astype(np.float64)
+        column = self.column[term]
+        dense = np.zeros((m, self.matrix.shape[1]), dtype=np.float32)
+        dense[of[column >= 0], column[column >= 0]] = weight[column >= 0]
+        rare = column < 0
+        lo, hi = self.first[term[rare]], self.first[term[rare] + 1]
+        runs, owner, weight = _ranges(lo, hi), np.repeat(of[rare], hi - lo), np.repeat(weight[rare], hi - lo)
+        where = self.at_block[runs]
+        bounds = np.bincount(owner * self.blocks + where, weight * self.maxima[runs], minlength=m * self.blocks).reshape(m, self.blocks) + dense @ self.peaks.T
+        order = np.argsort(where, kind="stable")
+        runs, owner, weight, edge = runs[order], owner[order], weight[order], np.searchsorted(where[order], np.arange(self.blocks + 1))
+        best, found = np.zeros((m, k), dtype=np.float32), []
+        for b in np.argsort(-bounds.max(axis=0), kind="stable"):
+            alive = np.flatnonzero((bounds[:, b] > 0) & (bounds[:, b] >= best[:, 0] - self.SLACK))
+            if not len(alive):
+                continue
+            begin, end = b * self.block, min(n, (b + 1) * self.block)
+            sims = dense[alive] @ self.matrix[begin:end].T
+            row = np.full(m, -1)
+            row[alive] = np.arange(len(alive))
+            part = slice(edge[b], edge[b + 1])
+            r, o, w = runs[part], row[owner[part]], weight[part]
+            r, o, w = r[o >= 0], o[o >= 0], w[o >= 0]
+            lo, hi = self.begin[r], self.begin[r + 1]
             p = _ranges(lo, hi)
-            sims = np.bincount(self.example[p], self.weight[p] * np.repeat(weights[of], hi - lo), minlength=len(self.ids))
-            at = np.flatnonzero(sims > 0)
-            if leave >= 0:
-                at = at[at != leave]
-            at, sim = np.concatenate((best_at, at)), np.concatenate((best_sim, sims[at]))
-            if len(at) > k:  # ties of the last one stay
-                least = np.partition(sim, len(sim) - k)[len(sim) - k] - 1e-11
-                at, sim = at[sim >= least], sim[sim >= least]
+            sims += np.bincount(np.repeat(o * (end - begin) - begin, hi - lo) + self.example[p], self.weight[p] * np.repeat(w, hi - lo), minlength=sims.size).reshape(sims.shape)
+            if leave is not None:
+                own = leave[alive]
+                here = (own >= begin) & (own < end)
+                sims[np.flatnonzero(here), own[here] - begin] = 0
+            q, e = np.nonzero((sims > 0) & (sims >= best[alive, :1] - self.SLACK))
+            found.append((alive[q], e + begin, sims[q, e]))
+            both = np.concatenate((best[alive], sims), axis=1)
+            best[alive] = np.sort(np.partition(both, both.shape[1] - k, axis=1)[:, -k:], axis=1)
+        q, e, s = (np.concatenate([x[i] for x in found]) if found else np.zeros(0, dtype=np.int64) for i in range(3))
+        near = s >= best[q, 0] - self.SLACK if len(q) else q > 0
+        q, e = q[near], e[near]
+        order = np.lexsort((e, q))
+        q, e = q[order], e[order]
+        edge, whole, out = np.searchsorted(q, np.arange(m + 1)), np.zeros(self.n_terms), []
+        for i, (t, w) in enumerate(queries):
+            at = e[edge[i] : edge[i + 1]]
+            if not len(at):
+                out.append((at, np.zeros(0)))
+                continue
+            whole[t] = w
+            lo, hi = self.own[at], self.own[at + 1]
+            p = _ranges(lo, hi)
+            sim = np.add.reduceat(whole[self.own_term[p]] * self.own_weight[p], np.cumsum(hi - lo) - (hi - lo))
+            whole[t] = 0
             first = np.lexsort((self.ids[at], -np.round(sim, 12)))[:k]
-            best_at, best_sim = at[first], sim[first]
-        return best_at, best_sim
+            out.append((at[first], sim[first]))
+        return out
 
 
 def chi_square(with_it, pos_with_it, n: int, pos: int):
@@ -162,11 +230,14 @@ class Model:
         self.knots = np.array([0.0, 1.0]), np.array([0.0, 1.0])
         ends = np.cumsum(sizes)
         held = []
-        for i, (s, e) in enumerate(zip(sizes, ends)):
-            if s:  # its own label must not tell which of its features matter
-                t, y = term[e - s : e], int(label[i] > 0)
-                w = times[e - s : e] * idf[t] * significance(chi_square(with_it[t] - 1, pos[t] - y, n - 1, positive - y))
-                held.append((self._vote(t, w / np.linalg.norm(w), leave=i)[0], label[i], rows[i]))
+        filled = [i for i in range(n) if sizes[i]]
+        for lo in range(0, len(filled), BATCH):
+            some, asked = filled[lo : lo + BATCH], []
+            for i in some:  # its own label must not tell which of its features matter
+                t, y = term[ends[i] - sizes[i] : ends[i]], int(label[i] > 0)
+                w = times[ends[i] - sizes[i] : ends[i]] * idf[t] * significance(chi_square(with_it[t] - 1, pos[t] - y, n - 1, positive - y))
+                asked.append((t, w / np.linalg.norm(w)))
+            held += [(self._vote(at, sim), label[i], rows[i]) for i, (at, sim) in zip(some, self.index.nearest(asked, k, np.array(some)))]
         if len({y for _, y, _ in held}) == 2:
             self.knots = isotonic(held)
 
@@ -184,18 +255,23 @@ class Model:
         self.index = BlockMaxIndex(ids, (of, term.astype(np.int64), self._unit(of, term, times)), block, len(self.hashes))
         self.sparse = None
 
-    def _vote(self, t, w, leave: int = -1):
-        at, sim = self.index.nearest(t, w, self.k, leave)
+    def _vote(self, at, sim) -> float:
         power = sim**2 * self.rows[at]
-        return (power @ self.label[at] + 0.05 * self.rate) / (power.sum() + 0.05), at, sim
-
-    def score(self, t: np.ndarray, n: np.ndarray):
-        """(calibrated score, ids of the nearest examples, their similarities) of a text's features and how often each occurs"""
-        if not len(t):
-            return self.bare, [], []
-        w = (np.log(n).astype(np.float32) + np.float32(1)) * self.factor[t]
-        raw, at, sim = self._vote(t, w / np.linalg.norm(w))
-        return float(np.interp(raw, *self.knots)), self.index.ids[at].tolist(), sim.tolist()
+        return (power @ self.label[at] + 0.05 * self.rate) / (power.sum() + 0.05)
+
+    def score(self, texts: list) -> list:
+        """(calibrated score, ids of the nearest examples, their similarities) of each text, given as its features and how often each occurs."""
+        out: list = [(self.bare, [], [])] * len(texts)
+        filled = [i for i, (t, _) in enumerate(texts) if len(t)]
+        for lo in range(0, len(filled), BATCH):
+            asked = []
+            for i in filled[lo : lo + BATCH]:
+                t, n = texts[i]
+                w = (np.log(n).astype(np.float32) + np.float32(1)) * self.factor[t]
+                asked.append((t, w / np.linalg.norm(w)))
+            for i, (at, sim) in zip(filled[lo : lo + BATCH], self.index.nearest(asked, self.k)):
+                out[i] = float(np.interp(self._vote(at, sim), *self.knots)), self.index.ids[at].tolist(), sim.tolist()
+        return out
 
 
 def significance(chi2: np.ndarray) -> np.ndarray:
@@ -262,13 +338,13 @@ def score_toxicity(docs: DataFrame, model: Model, threshold: float = 0.5, doc_id
         known, done = worker_cache("toxicity words", token, lambda: Terms(fit.hashes)), {}
         for batch in batches:
             out = []
-            for x in chain.from_iterable(texts for _, _, texts in text_slices(batch.column(1), 4 << 20)):
-                key = xxhash.xxh3_128_digest(x)  # copies are scored once
-                if key not in done:
-                    if len(done) > 20_000:
-                        done.clear()
-                    done[key] = fit.score(*known.counts(x.translate(fold)))
-                out.append(done[key])
+            for _, _, texts in text_slices(batch.column(1), 1 << 20):
+                keys = [xxhash.xxh3_128_digest(x) for x in texts]  # copies are scored once
+                if len(done) > 20_000:
+                    done.clear()
+                new = {k: x for k, x in zip(keys, texts) if k not in done}
+                done.update(zip(new, fit.score(known.counts([x.translate(fold) for x in new.values()]))))
+                out += map(done.__getitem__, keys)
             score = np.clip([s for s, _, _ in out], 0, 1)
             yield passed(batch, [batch.column(0), pa.array(score, pa.float64()), pa.array((score >= threshold).astype(np.int32)), pa.array([i for _, i, _ in out], pa.list_(pa.int64())), pa.array([s for _, _, s in out], pa.list_(pa.float64()))], ["doc_id", "score", "predicted", "evidence_ids", "evidence_sims"])
 

@@ -1,6 +1,7 @@
 """Each operator against brute force, libraries, or a round trip; the defined edge cases."""
 
 import base64
+import collections
 import hashlib
 import math
 import random
@@ -250,13 +251,56 @@ def test_block_max_equals_all_pairs():
     dense = np.round(dense, 1)
     norm = np.linalg.norm(dense, axis=1, keepdims=True)
     dense = np.divide(dense, norm, out=np.zeros_like(dense), where=norm > 0)
-    index = toxicity.BlockMaxIndex(np.arange(500), dense, 16)
-    for q in range(0, 500, 7):
-        t = np.flatnonzero(dense[q])
-        at, sim = index.nearest(t, dense[q, t], 9)
-        s = np.round(dense[:, t] @ dense[q, t], 12)
-        want = [i for i in np.lexsort((np.arange(500), -s)) if s[i] > 0][:9]
-        assert at.tolist() == want
+    asked = range(0, 500, 7)
+    for lists in (0, 11, 2048):  # none, some or all of the lists dense
+        with pytest.MonkeyPatch.context() as m:
+            m.setattr(toxicity.BlockMaxIndex, "DENSE", lists)
+            index = toxicity.BlockMaxIndex(np.arange(500), dense, 16)
+        assert (index.column >= 0).sum() == min(lists, 30)
+        for leave in (None, np.array(asked)):
+            got = index.nearest([(np.flatnonzero(dense[q]), dense[q, np.flatnonzero(dense[q])]) for q in asked], 9, leave)
+            for q, (at, sim) in zip(asked, got):
+                s = np.round(dense @ dense[q], 12)
+                if leave is not None:
+                    s[q] = 0
+                want = [i for i in np.lexsort((np.arange(500), -s)) if s[i] > 0][:9]
+                assert at.tolist() == want and np.allclose(sim, s[want])
+
+
+def test_toxicity_equals_all_cosines():
+    """On real texts: neighbours, their cosines and the votes equal those of all cosines over plain dictionaries."""
+    labels = {r["doc_id"]: r["toxic"] for r in pq.read_table(f"{SF}/labels.parquet").to_pylist()}
+    fold = decontaminate._fold_table()
+
+    def bag(text):
+        own = collections.Counter()
+        for w in (text or "").encode().translate(fold).split():
+            own.update(toxicity.feature_hashes(w))
+        return own
+
+    known = [(r["doc_id"], labels[r["doc_id"]], bag(r["text"])) for r in documents() if r["doc_id"] in labels][:160]
+    train, asked = known[:120], known
+    model = toxicity.Model([(i, y, 1.0, np.array(list(b), dtype=np.uint64), np.array(list(b.values()))) for i, y, b in train])
+    factor = dict(zip(model.hashes.tolist(), model.factor.tolist()))
+
+    def unit(b):
+        w = {h: (1 + math.log(n)) * factor[h] for h, n in b.items() if h in factor}
+        size = math.sqrt(sum(x * x for x in w.values()))
+        return {h: x / size for h, x in w.items()}
+
+    vectors = [(i, y, unit(b)) for i, y, b in train]
+    terms = toxicity.Terms(model.hashes)
+    texts = {r["doc_id"]: (r["text"] or "").encode().translate(fold) for r in documents()}
+    got = model.score(terms.counts([texts[i] for i, _, _ in asked]))
+    for (i, _, b), (score, ids, sims) in zip(asked, got):
+        v = unit(b)
+        all_ = sorted(((sum(x * w.get(h, 0) for h, x in v.items()), j, y) for j, y, w in vectors), key=lambda r: (-round(r[0], 9), r[1]))
+        near = [r for r in all_ if r[0] > 0][: toxicity.NEIGHBOURS]
+        assert [round(s, 5) for s in sims] == pytest.approx([r[0] for r in near], abs=2e-5)
+        vote = (sum(r[0] ** 2 * r[2] for r in near) + 0.05 * model.rate) / (sum(r[0] ** 2 for r in near) + 0.05)
+        assert score == pytest.approx(float(np.interp(vote, *model.knots)) if v else model.bare, abs=2e-2)
+        if len(near) > 1 and near[0][0] - near[1][0] > 1e-4:
+            assert ids[0] == near[0][1]
 
 
 def test_toxicity_edges(spark):
