@@ -9,7 +9,7 @@ weighted by similarity and by how many rows an example stands for, then calibrat
 leave-one-out votes.
 
 Defined cases: null and empty texts, and texts without any word of an example, get the rate of such examples; rows
-with a null label or id train nothing; of several labels for one id the highest counts; repeated rows are scored row
+with a null label or id train nothing; of several labels for one id the highest counts, of several texts the first in byte order; repeated rows are scored row
 by row; ties in similarity go to the smaller id; without any example every score is 0; other columns are ignored.
 """
 
@@ -28,11 +28,11 @@ from .common import carried, held_out, passed, pick, text_slices, worker_cache,
 from .decontaminate import _fold_table
 
 #: Bound of the labelled sample (each label), neighbours, examples in a block, chi-square of half weight, words a worker remembers, texts scored together.
-PER_CLASS, NEIGHBOURS, BLOCK, HALF_CHI2, REMEMBERED, BATCH = 2000, 15, 256, 30.0, 200_000, 64
+PER_CLASS, NEIGHBOURS, BLOCK, HALF_CHI2, REMEMBERED, BATCH = 2000, 15, 512, 30.0, 200_000, 64
 #: Least factor of a feature's weight, whatever its chi-square.
 LEAST_WEIGHT = 0.01
 #: Lengths in bytes of the word beginnings that are features (marked by a ^).
-STARTS = (4, 5, 6, 7, 8)
+STARTS = (4, 6, 8)
 
 
 def feature_hashes(word: bytes) -> list:
@@ -207,53 +207,60 @@ def chi_square(with_it, pos_with_it, n: int, pos: int):
 
 
 class Model:
-    def __init__(self, examples, k: int = NEIGHBOURS, block: int = BLOCK):
+    shared = None  # (broadcast, its name among the workers), set by training
+
+    def __init__(self, examples, k: int = NEIGHBOURS, block: int = BLOCK, calibrate: bool = True):
         """examples: [(id, label, rows it stands for, hashes of its features, how often each occurs)]"""
-        self.k = k
         examples = sorted(examples, key=lambda e: (e[1], e[0]))  # a block holds one label, which keeps bounds low
-        self.label = label = np.array([e[1] for e in examples])
-        self.rows = rows = np.array([e[2] for e in examples])
-        n, sizes = len(examples), [len(e[3]) for e in examples]
-        of = np.repeat(np.arange(n), sizes)
+        n, sizes = len(examples), np.array([len(e[3]) for e in examples], dtype=np.int64)
+        self.k, self.block, self.sizes = k, block, sizes
+        self.ids = np.array([e[0] for e in examples], dtype=np.int64)
+        self.label, self.rows = np.array([e[1] for e in examples], dtype=np.int64), np.array([e[2] for e in examples])
         self.hashes, term = np.unique(np.concatenate([np.zeros(0, dtype=np.uint64), *(e[3] for e in examples)]), return_inverse=True)
-        m = len(self.hashes)
-        with_it, pos = np.bincount(term, minlength=m), np.bincount(term[label[of] > 0] if n else term, minlength=m)
-        idf, positive = np.log((n + 1) / (with_it + 1)) + 1, int((label > 0).sum())
-        self.factor = idf * significance(chi_square(with_it, pos, n, positive))
-        times = np.log(np.concatenate([np.zeros(0), *(e[4] for e in examples)])).astype(np.float32) + np.float32(1)
-        weight = self._unit(of, term, times)
-        self.sparse = np.array([e[0] for e in examples], dtype=np.int64), np.array(sizes, dtype=np.int64), term.astype(np.int32), times.astype(np.float32), block
-        self.index = BlockMaxIndex(self.sparse[0], (of, term, weight), block, m)
-        bare = np.array(sizes) == 0
-        self.bare = float((label * rows)[bare].sum() / (rows[bare].sum() + 1)) if n else 0.0
-        self.rate = float((label * rows).sum() / rows.sum()) if n else 0.0
-        self.knots = np.array([0.0, 1.0]), np.array([0.0, 1.0])
-        ends = np.cumsum(sizes)
-        held = []
-        filled = [i for i in range(n) if sizes[i]]
+        self.term = term.astype(np.int32)
+        self.times = np.concatenate([np.zeros(0, dtype=np.float32), *(np.log(e[4]).astype(np.float32) + np.float32(1) for e in examples)])
+        m, toxic = len(self.hashes), np.repeat(self.label > 0, sizes)
+        self.with_it, self.with_toxic, self.toxic = np.bincount(self.term, minlength=m), np.bincount(self.term[toxic], minlength=m), int((self.label > 0).sum())
+        self.idf = np.log((n + 1) / (self.with_it + 1)) + 1
+        self.factor = self.idf * significance(chi_square(self.with_it, self.with_toxic, n, self.toxic))
+        bare = sizes == 0
+        self.bare = float((self.label * self.rows)[bare].sum() / (self.rows[bare].sum() + 1)) if n else 0.0
+        self.rate = float((self.label * self.rows).sum() / self.rows.sum()) if n else 0.0
+        self.knots, self.index = (np.array([0.0, 1.0]), np.array([0.0, 1.0])), None
+        if calibrate:
+            self.calibrate(self.left_out(np.arange(n)))
+
+    def ready(self) -> "Model":
+        """Builds the index where it is needed: it is not part of what is sent."""
+        if self.index is None:
+            of = np.repeat(np.arange(len(self.ids)), self.sizes)
+            weight = self.times * self.factor[self.term]
+            weight /= np.sqrt(np.bincount(of, weight**2, minlength=len(self.ids)))[of]
+            self.index = BlockMaxIndex(self.ids, (of, self.term.astype(np.int64), weight), self.block, len(self.hashes))
+        return self
+
+    def left_out(self, numbers) -> list:
+        """(example, vote of the others) for the given examples that have features; an example's own label must not tell which of its features matter."""
+        ends, n, out = np.cumsum(self.sizes), len(self.ids), []
+        filled = [i for i in numbers if self.sizes[i]]
         for lo in range(0, len(filled), BATCH):
             some, asked = filled[lo : lo + BATCH], []
-            for i in some:  # its own label must not tell which of its features matter
-                t, y = term[ends[i] - sizes[i] : ends[i]], int(label[i] > 0)
-                w = times[ends[i] - sizes[i] : ends[i]] * idf[t] * significance(chi_square(with_it[t] - 1, pos[t] - y, n - 1, positive - y))
+            for i in some:
+                own = slice(ends[i] - self.sizes[i], ends[i])
+                t, y = self.term[own], int(self.label[i] > 0)
+                w = self.times[own] * self.idf[t] * significance(chi_square(self.with_it[t] - 1, self.with_toxic[t] - y, n - 1, self.toxic - y))
                 asked.append((t, w / np.linalg.norm(w)))
-            held += [(self._vote(at, sim), label[i], rows[i]) for i, (at, sim) in zip(some, self.index.nearest(asked, k, np.array(some)))]
+            out += [(int(i), self._vote(at, sim)) for i, (at, sim) in zip(some, self.ready().index.nearest(asked, self.k, np.array(some)))]
+        return out
+
+    def calibrate(self, votes: list) -> "Model":
+        held = [(v, self.label[i], self.rows[i]) for i, v in votes]
         if len({y for _, y, _ in held}) == 2:
             self.knots = isotonic(held)
-
-    def _unit(self, of, term, times):
-        weight = times * self.factor[term]
-        return weight / np.sqrt(np.bincount(of, weight**2, minlength=len(self.label)))[of]
+        return self
 
     def __getstate__(self):
-        return {k: v for k, v in self.__dict__.items() if k != "index"}  # far smaller without; each worker builds its own
-
-    def __setstate__(self, state):
-        self.__dict__.update(state)
-        ids, sizes, term, times, block = self.sparse
-        of = np.repeat(np.arange(len(ids)), sizes)
-        self.index = BlockMaxIndex(ids, (of, term.astype(np.int64), self._unit(of, term, times)), block, len(self.hashes))
-        self.sparse = None
+        return self.__dict__ | {"index": None, "shared": None}
 
     def _vote(self, at, sim) -> float:
         power = sim**2 * self.rows[at]
@@ -269,8 +276,8 @@ class Model:
                 t, n = texts[i]
                 w = (np.log(n).astype(np.float32) + np.float32(1)) * self.factor[t]
                 asked.append((t, w / np.linalg.norm(w)))
-            for i, (at, sim) in zip(filled[lo : lo + BATCH], self.index.nearest(asked, self.k)):
-                out[i] = float(np.interp(self._vote(at, sim), *self.knots)), self.index.ids[at].tolist(), sim.tolist()
+            for i, (at, sim) in zip(filled[lo : lo + BATCH], self.ready().index.nearest(asked, self.k)):
+                out[i] = float(np.interp(self._vote(at, sim), *self.knots)), self.ids[at].tolist(), sim.tolist()
         return out
 
 
@@ -320,21 +327,41 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", folds: int =
                         own[h] += n
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, 1), batch.column(1).slice(i, 1), pa.array([np.array(list(own), dtype="<u8").tobytes()], pa.binary()), pa.array([np.array(list(own.values()), dtype="<i4").tobytes()], pa.binary())], names=["doc_id", "y", "hashes", "n"])
 
-    sample = pick(docs, doc_id=doc_id, text=text).join(F.broadcast(few), "doc_id").select("doc_id", "y", "text")
-    sample = written(sample.dropDuplicates(["doc_id"]), spark, "sample").repartition(8)
+    sample = pick(docs, doc_id=doc_id, text=text).join(F.broadcast(few), "doc_id").groupBy("doc_id", "y").agg(F.min("text").alias("text"))
+    sample = written(sample, spark, "sample").repartition(8)
     got = sample.mapInArrow(count, "doc_id long, y int, hashes binary, n binary").toArrow()
     ids, y, hashes, times = (got.column(i).to_pylist() for i in range(4))
     used = Counter(y)
     del got
-    return Model([(i, c, total[c] / used[c], np.frombuffer(h, dtype="<u8"), np.frombuffer(n, dtype="<i4")) for i, c, h, n in zip(ids, y, hashes, times)])
+    return _calibrated(spark, Model([(i, c, total[c] / used[c], np.frombuffer(h, dtype="<u8"), np.frombuffer(n, dtype="<i4")) for i, c, h, n in zip(ids, y, hashes, times)], calibrate=False))
+
+
+def _fetched(shared, token: str):
+    """The model with its index, one in a worker process."""
+    return worker_cache("toxicity", token, lambda: pickle.loads(shared.value).ready())
+
+
+def _calibrated(spark, model: Model) -> Model:
+    """Calibration on leave-one-out votes, found by the executors (a row for each example comes back)."""
+    shared, token = spark.sparkContext.broadcast(cloudpickle.dumps(model)), uuid.uuid4().hex
+
+    def vote(batches):
+        for batch in batches:
+            votes = _fetched(shared, token).left_out(batch.column(0).to_pylist())
+            yield pa.RecordBatch.from_arrays([pa.array([i for i, _ in votes], pa.int64()), pa.array([v for _, v in votes], pa.float64())], names=["id", "vote"])
+
+    model.shared = shared, token  # workers that have it need not get it again
+    return model.calibrate(sorted((r.id, r.vote) for r in spark.range(0, len(model.ids), 1, 8).mapInArrow(vote, "id long, vote double").collect()))
 
 
 def score_toxicity(docs: DataFrame, model: Model, threshold: float = 0.5, doc_id: str = "doc_id", text: str = "text", carry: bool = False) -> DataFrame:
     """doc_id, score, predicted, evidence_ids and evidence_sims (the nearest examples, none for texts without a word of an example); with carry also the input row."""
-    shared, token = docs.sparkSession.sparkContext.broadcast(cloudpickle.dumps(model)), uuid.uuid4().hex
+    shared, token = model.shared or (docs.sparkSession.sparkContext.broadcast(cloudpickle.dumps(model)), uuid.uuid4().hex)
+    knots = model.knots
 
     def run(batches):
-        fold, fit = _fold_table(), worker_cache("toxicity", token, lambda: pickle.loads(shared.value))
+        fold, fit = _fold_table(), _fetched(shared, token)
+        fit.knots = knots
         known, done = worker_cache("toxicity words", token, lambda: Terms(fit.hashes)), {}
         for batch in batches:
             out = []
