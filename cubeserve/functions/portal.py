@@ -18,8 +18,8 @@ def register_fragments(spark: SparkSession, catalog, name: str = "fragments_of")
     class Fragments:
         def eval(self, view: str, lo: str, hi: str):
             for bucket, version, rows in pinned.get(view, []):
-                n = len(bucket)
-                if (lo is None or bucket >= lo[:n]) and (hi is None or bucket <= hi[:n]):
+                n = len(bucket)  # the range is half open: a shard that begins at hi is out
+                if bucket == "all" or (lo is None or bucket >= lo[:n]) and (hi is None or bucket < hi[:n] or bucket == hi[:n] and hi[n:].replace("-01", "").strip(" 0:.") != ""):
                     yield bucket, version, rows
 
     spark.udtf.register(name, Fragments)

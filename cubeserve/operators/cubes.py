@@ -136,6 +136,10 @@ SERVED = tuple(v for v in VIEWS if v not in ("cube_monolithic", "cube_customer_k
 CANDIDATES = tuple(v for v in VIEWS if v not in ("cube_month", "cube_supplier_day"))
 
 
+#: Views whose shards are months; the others have a shard a year.
+MONTHLY = ("cube_supplier", "cube_supplier_flag", "cube_supplier_day")
+
+
 def view(name: str) -> CubeDef:
     dims, grain = VIEWS[name]
-    return CubeDef(name, dims, SALES, grain)
+    return CubeDef(name, dims, SALES, grain, shard="month" if name in MONTHLY else "year")

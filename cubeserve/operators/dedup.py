@@ -34,28 +34,48 @@ def dedup_clicks(clicks: DataFrame, keys=KEYS, window: dt.timedelta | None = WEE
     return _fold_kept(clicks, keys, _us(window))
 
 
+def kept_clicks(clicks: DataFrame, keys=KEYS, window: dt.timedelta = WEEK) -> DataFrame:
+    """The clicks that `dedup_clicks` with anchor 'any' keeps, whatever share of the rows one key holds.
+
+    Of a key's clicks in one bucket of the window's length only the first can be kept, so buckets are collapsed before
+    the shuffle; what meets in one place is a key's buckets, not its clicks.
+    """
+    us = micros(F.col("ts"))
+    bucket = F.floor(us / F.lit(_us(window) + 1)).alias("_bucket")
+    first = F.min(F.struct("ts", "event_id", F.struct(*clicks.columns).alias("row"))).alias("first")
+    small = clicks.groupBy(*keys, bucket).agg(first, F.max("ts").alias("_last"))
+    before = F.lag("_last").over(Window.partitionBy(*keys).orderBy("_bucket"))
+    gap = micros(F.col("first.ts")) - micros(F.col("_before"))
+    return small.withColumn("_before", before).where(F.col("_before").isNull() | (gap > _us(window))).select("first.row.*")
+
+
 def _fold_kept(clicks: DataFrame, keys, window: int) -> DataFrame:
     """Sequential by nature: a sorted partition is folded in one pass, whatever the size of a key's group."""
     columns = clicks.columns
     schema = clicks.withColumn("is_dup", F.lit(False)).schema
 
     def fold(batches):
-        import pandas as pd
+        import numpy as np
 
         key, last = None, None
         for batch in batches:
+            if not len(batch):
+                continue
             at = batch["_us"].to_numpy()
-            owner = list(zip(*(batch[k] for k in keys)))
-            dup = []
-            for k, t in zip(owner, at):
-                if k != key:
-                    key, last = k, None
-                is_dup = last is not None and t - last <= window
-                if not is_dup:
-                    last = t
-                dup.append(is_dup)
+            dup = np.ones(len(at), dtype=bool)
+            owners = batch[list(keys)]
+            edges = np.append(np.flatnonzero((owners != owners.shift()).any(axis=1)), len(at))  # the first row differs from what is missing before it
+            for lo, hi in zip(edges[:-1], edges[1:]):
+                if (now := tuple(owners.iloc[lo])) != key:
+                    key, last = now, None
+                while lo < hi:  # from one kept click to the next, over all duplicates between
+                    if last is not None:
+                        lo += np.searchsorted(at[lo:hi], last + window, side="right")
+                        if lo == hi:
+                            break
+                    dup[lo], last = False, at[lo]
             out = batch[columns].copy()
-            out["is_dup"] = pd.array(dup, dtype=bool)
+            out["is_dup"] = dup
             yield out
 
     ordered = clicks.withColumn("_us", micros(F.col("ts"))).repartition(*keys).sortWithinPartitions(*keys, "ts", "event_id")
@@ -70,17 +90,24 @@ def history_of(clicks: DataFrame, keys=KEYS, as_of=None, window: dt.timedelta =
     return out.where(micros(F.lit(as_of).cast("timestamp_ntz")) - micros(F.col("last_ts")) <= _us(window))
 
 
-def dedup_step(batch: DataFrame, history: DataFrame | None, keys=KEYS, window: dt.timedelta = WEEK):
+def dedup_step(batch: DataFrame, history: DataFrame | None, keys=KEYS, window: dt.timedelta = WEEK, late: dt.timedelta = dt.timedelta(0)):
     """(kept clicks of the batch, new history). The history holds the last click of each key inside the window.
 
-    Only the batch and the history are read; history rows enter the window function as sentinels.
+    Only the batch and the history are read; history rows enter the window function as sentinels. A click is a
+    duplicate if one of its batch lies at most `window` before it, or the last of earlier batches at most `window`
+    before or after it (it arrived late then); the history never moves backwards. late: how far behind the newest click
+    one may come and still meet the history.
     """
     new = batch.select("event_id", "ts", *keys, F.lit(False).alias("old"), F.struct(*batch.columns).alias("row"))
     both = new
     if history is not None:
         both = new.unionByName(history.select(F.col("last_event_id").alias("event_id"), F.col("last_ts").alias("ts"), *keys, F.lit(True).alias("old")), allowMissingColumns=True)
-    marked = dedup_clicks(both, keys, window, "any")
-    kept = marked.where(~F.col("old") & ~F.col("is_dup")).select("row.*")
+    of_key, so_far = Window.partitionBy(*keys), _order(keys).rowsBetween(Window.unboundedPreceding, -1)
+    us = micros(F.col("ts"))
+    before = micros(F.last(F.when(~F.col("old"), F.col("ts")), ignorenulls=True).over(so_far))
+    last = micros(F.max(F.when(F.col("old"), F.col("ts"))).over(of_key))
+    near = F.coalesce(us - before <= _us(window), F.lit(False)) | F.coalesce(F.abs(us - last) <= _us(window), F.lit(False))
+    kept = both.withColumn("is_dup", near).where(~F.col("old") & ~F.col("is_dup")).select("row.*")
     latest = both.agg(F.max("ts").alias("now"))
     state = both.groupBy(*keys).agg(F.max("ts").alias("last_ts"), F.max_by("event_id", F.struct("ts", "event_id")).alias("last_event_id"))
-    return kept, state.crossJoin(F.broadcast(latest)).where(micros(F.col("now")) - micros(F.col("last_ts")) <= _us(window)).drop("now")
+    return kept, state.crossJoin(F.broadcast(latest)).where(micros(F.col("now")) - micros(F.col("last_ts")) <= _us(window + late)).drop("now")

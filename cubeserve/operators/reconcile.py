@@ -97,13 +97,13 @@ def reconcile_bruteforce(impressions, beacons, window_us: int) -> list[tuple]:
     return sorted(out)
 
 
-def reconcile_step(impressions: DataFrame, beacons: DataFrame, history: DataFrame | None, keys=KEYS, window: dt.timedelta = WEEK):
-    """(actions of the batch, new history of open impressions younger than the window)."""
+def reconcile_step(impressions: DataFrame, beacons: DataFrame, history: DataFrame | None, keys=KEYS, window: dt.timedelta = WEEK, late: dt.timedelta = dt.timedelta(0)):
+    """(actions of the batch, new history of open impressions younger than the window and the lateness that beacons may have)."""
     known = impressions if history is None else impressions.select(*history.columns).unionByName(history)
     actions = reconcile_actions(known, beacons, keys, window)
     now = known.select("ts").union(beacons.select("ts")).agg(F.max("ts").alias("now"))
     open_ = known.join(actions.select(F.col("impression_id").alias("event_id")), "event_id", "left_anti")
-    return actions, open_.crossJoin(F.broadcast(now)).where(micros(F.col("now")) - micros(F.col("ts")) <= _us(window)).select(*known.columns)
+    return actions, open_.crossJoin(F.broadcast(now)).where(micros(F.col("now")) - micros(F.col("ts")) <= _us(window + late)).select(*known.columns)
 
 
 def attribute_action_time(actions: DataFrame, grain: str = "day") -> DataFrame:

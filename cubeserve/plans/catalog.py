@@ -1,11 +1,14 @@
 """Views on storage: immutable shard versions and manifests; a renamed manifest is the only commit.
 
 <root>/<view>/v=<n>/bucket=<b>/*.parquet, <root>/<view>/manifest-<n>.json. A manifest lists for every bucket the
-version that backs it, with rows and bytes. Readers pin a manifest, so a stale one still reads its own version;
-the two newest versions of a bucket are kept.
+version that backs it, with its rows, and carries what its writer must find again after a crash (`state`: finished
+iterations, folders of histories). So one rename commits shards and state together. Readers pin a manifest, so a
+stale one still reads its own version; the two newest versions of a bucket are kept.
 """
 
 import json
+import uuid
+from collections.abc import Callable
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
@@ -15,6 +18,8 @@ from ..operators.cubes import CubeDef, build_cube
 from ..sources import files
 
 KEEP = 2
+#: Up to so many rows are read by one task, which saves the exchange; more are read in parallel.
+LOCAL_ROWS = 1_000_000
 
 
 @dataclass(frozen=True)
@@ -51,33 +56,53 @@ class Catalog:
         if not ids:
             return {}
         ident = ids[-1] if ident is None else ident
+        return self._parsed(name, ident)[0]
+
+    def _parsed(self, name: str, ident: int):
         if (name, ident) not in self._mapped:
-            rows = json.loads(files.get(self.spark, f"{self._dir(name)}/manifest-{ident}.json"))
-            self._mapped[name, ident] = {b: Shard(b, v, n) for b, v, n in rows}
+            told = json.loads(files.get(self.spark, f"{self._dir(name)}/manifest-{ident}.json"))
+            self._mapped[name, ident] = {b: Shard(b, v, n) for b, v, n in told["shards"]}, told["state"]
         return self._mapped[name, ident]
 
-    def publish(self, cube: CubeDef, rows: DataFrame, replace: list[str] | None = None, keep: int = KEEP) -> int:
+    def state(self, name: str) -> dict:
+        """What the newest manifest on storage carries for its writer; empty before the first."""
+        ids = self._list(name)
+        return self._parsed(name, ids[-1])[1] if ids else {}
+
+    def _commit(self, name: str, ident: int, shards: list[Shard], state: dict, keep: int = KEEP) -> int:
+        told = {"shards": [[s.bucket, s.version, s.rows] for s in shards], "state": state}
+        if not files.put(self.spark, f"{self._dir(name)}/manifest-{ident}.json", json.dumps(told)):
+            raise RuntimeError(f"{name}: manifest {ident} is already there; only one controller writes")
+        self.refresh()
+        self.cool(name)
+        self._forget(name, keep)
+        self.refresh()
+        return ident
+
+    def record(self, name: str, state: dict, without: Callable[[Shard], bool] = lambda s: False) -> int:
+        """A new manifest on the same shard versions, but for those to leave out."""
+        self.refresh()
+        return self._commit(name, (self.manifest_ids(name) or [0])[-1] + 1, [s for s in self.manifest(name).values() if not without(s)], state)
+
+    def publish(self, cube: CubeDef, rows: DataFrame, replace: list[str] | None = None, keep: int = KEEP, state: dict | None = None) -> int:
         """Writes the touched buckets as a new version, then switches to it; returns the manifest's number.
 
         replace: buckets that the rows stand for, even if none is left in one (None: all of the view).
+        state: what the manifest carries for its writer (None: as before).
         """
         self.defs[cube.name] = cube
         self.refresh()
-        self.cool(cube.name)
+        state = self.state(cube.name) if state is None else state
         old = self.manifest(cube.name)
         ident = (self.manifest_ids(cube.name) or [0])[-1] + 1
         path = f"{self._dir(cube.name)}/v={ident}"
+        # a bucket goes to one task, unless it is large: adaptive execution splits it then
         keyed = rows.withColumn("bucket", self.bucket(cube))
-        keyed.repartition("bucket").sortWithinPartitions(*(["period"] if cube.grain else []), *cube.dims).write.mode("overwrite").option("parquet.block.size", 8 << 20).partitionBy("bucket").parquet(path)
+        keyed.hint("rebalance", F.col("bucket")).sortWithinPartitions(*(["period"] if cube.grain else []), *cube.dims).write.mode("overwrite").option("parquet.block.size", 8 << 20).partitionBy("bucket").parquet(path)
         written = {r.bucket: r.n for r in self.spark.read.schema(keyed.schema).parquet(path).groupBy("bucket").agg(F.count("*").alias("n")).collect()}
         now = {} if replace is None else {b: s for b, s in old.items() if b not in replace}
         now |= {b: Shard(b, ident, n) for b, n in written.items()}
-        if not files.put(self.spark, f"{self._dir(cube.name)}/manifest-{ident}.json", json.dumps([[s.bucket, s.version, s.rows] for s in now.values()])):
-            raise RuntimeError(f"{cube.name}: manifest {ident} is already there; only one controller writes")
-        self.refresh()
-        self._forget(cube.name, keep)
-        self.refresh()
-        return ident
+        return self._commit(cube.name, ident, list(now.values()), state, keep)
 
     @staticmethod
     def bucket(cube: CubeDef):
@@ -94,21 +119,35 @@ class Catalog:
         for n in files.names(self.spark, self._dir(name)):
             if n.startswith("v=") and int(n[2:]) not in used:
                 files.drop(self.spark, f"{self._dir(name)}/{n}")
+        held = {path for i in ids[-keep:] for path in self._parsed(name, i)[1].get("folders", {}).values()}
+        for n in files.names(self.spark, f"{self._dir(name)}/held"):
+            if n not in held:
+                files.drop(self.spark, f"{self._dir(name)}/held/{n}")
+
+    def hold(self, name: str, df: DataFrame, what: str) -> str:
+        """Writes rows that a coming manifest is to carry, into a folder of their own; until then no manifest knows them."""
+        folder = f"{what}-{uuid.uuid4().hex}"
+        df.write.parquet(f"{self._dir(name)}/held/{folder}")
+        return folder
+
+    def held(self, name: str, what: str) -> DataFrame | None:
+        """Rows that the newest manifest carries."""
+        folder = self.state(name).get("folders", {}).get(what)
+        return self.folder(name, folder) if folder else None
+
+    def folder(self, name: str, folder: str) -> DataFrame:
+        return self.spark.read.parquet(f"{self._dir(name)}/held/{folder}")
 
     def purge(self, name: str, before: str) -> int:
         """Retention: a new manifest without the buckets before a bound; their files go with their versions."""
-        kept = [s for s in self.manifest(name).values() if s.bucket >= before]
-        ident = self.manifest_ids(name)[-1] + 1
-        files.put(self.spark, f"{self._dir(name)}/manifest-{ident}.json", json.dumps([[s.bucket, s.version, s.rows] for s in kept]))
-        self.refresh()
-        self.cool(name)
-        return ident
+        return self.record(name, self.state(name), lambda s: s.bucket < before)
 
     def warm(self, name: str) -> DataFrame:
-        """Holds a small view in memory as one sorted partition: its batches' minima and maxima act as an index."""
+        """Holds a view in memory, sorted, a small one as one partition: its batches' minima and maxima act as an index."""
         if name not in self.hot:
             keys = [*self.defs[name].dims, *(["period"] if self.defs[name].grain else [])]
-            one = self.read(name).coalesce(1)
+            one = self.read(name)
+            one = one.coalesce(1) if self.rows(name) <= LOCAL_ROWS else one.repartitionByRange(*keys)
             self.hot[name] = (one.sortWithinPartitions(*keys) if keys else one).persist()
             self.hot[name].count()
         return self.hot[name]
@@ -144,6 +183,10 @@ class Catalog:
 
         return [s for b, s in sorted(self.manifest(name, ident).items()) if meets(b)]
 
+    def rows(self, name: str, ident: int | None = None, lo: str | None = None, hi: str | None = None) -> int:
+        """Rows of the shards in range, from the manifest alone."""
+        return sum(s.rows for s in self.shards_in(name, ident, lo, hi))
+
     def bytes(self, name: str) -> int:
         return sum(files.size(self.spark, f"{self._dir(name)}/v={s.version}/bucket={s.bucket}") for s in self.manifest(name).values())
 
@@ -158,8 +201,6 @@ _held: dict = {}
 
 def session_catalog(spark: SparkSession, sf_dir: str) -> Catalog:
     """One catalogue for a session and folder, in the shared folder; views are built when first asked for."""
-    import uuid
-
     key = (id(spark.sparkContext), spark.sparkContext.applicationId, sf_dir)
     if key not in _held:
         _held[key] = Catalog(spark, f"{files.shared_folder(spark)}/views-{uuid.uuid4().hex}")

@@ -20,47 +20,62 @@ def touched_buckets(delta: DataFrame, cube: CubeDef) -> DataFrame:
     return delta.select(Catalog.bucket(cube).alias("bucket")).distinct()
 
 
-def apply_delta(catalog: Catalog, cube: CubeDef, delta: DataFrame) -> list[str]:
-    """Merges a delta cube into the shards it touches and publishes them as a new version; untouched shards are skipped."""
+def apply_delta(catalog: Catalog, cube: CubeDef, delta: DataFrame, state: dict | None = None) -> list[str]:
+    """Merges a delta cube into the shards it touches and publishes them as a new version; untouched shards are skipped.
+
+    state: what the new manifest carries; with it there is a new manifest even if no shard is touched.
+    """
     touched = sorted(r.bucket for r in touched_buckets(delta, cube).collect())
     if not touched:
+        if state is not None:
+            catalog.record(cube.name, state)
         return []
     rows = delta
     held = [s for b, s in catalog.manifest(cube.name).items() if b in touched]
     if held:
         old = catalog.spark.read.schema(catalog.schema(cube.name)).parquet(*[f"{catalog.root}/{cube.name}/v={s.version}/bucket={s.bucket}" for s in held])
         rows = rollup_from(delta.unionByName(old.select(*delta.columns)), cube)
-    catalog.publish(cube, rows, touched)
+    catalog.publish(cube, rows, touched, state=state)
     return touched
 
 
 class AdPipeline:
-    """Iterations over arriving events: de-duplication and reconciliation with their histories, then the delta cube."""
+    """Iterations over arriving events: de-duplication and reconciliation with their histories, then the delta cube.
+
+    Nothing is kept in the object: histories and the ids of finished iterations are read from the newest manifest, and
+    the manifest of an iteration commits its shards, its histories and its id at once. Whatever breaks off before that
+    leaves folders that no manifest knows; a rerun, a replay or another controller starts from the last commit.
+    """
 
-    def __init__(self, catalog: Catalog, cube: CubeDef = AD_DAY):
-        self.catalog, self.cube = catalog, cube
-        self.clicks = self.impressions = None
+    def __init__(self, catalog: Catalog, cube: CubeDef = AD_DAY, late: dt.timedelta = dt.timedelta(0)):
+        self.catalog, self.cube, self.late = catalog, cube, late
 
-    def _marker(self, ident) -> str:
-        return f"{self.catalog.root}/{self.cube.name}/iteration-{ident}.done"
+    def finished(self, ident) -> bool:
+        done = self.catalog.state(self.cube.name).get("done", {"upto": 0, "more": []})
+        return ident in done["more"] or isinstance(ident, int) and ident < done["upto"]
 
     def run_iteration(self, ident, typed: DataFrame) -> list[str]:
         """Idempotent by its id: a finished iteration is not run again; an unfinished one is rolled forward by rerunning it."""
-        spark = self.catalog.spark
-        if f"iteration-{ident}.done" in files.names(spark, f"{self.catalog.root}/{self.cube.name}"):
+        catalog, name = self.catalog, self.cube.name
+        catalog.refresh()
+        if self.finished(ident):
             return []
-        kept, clicks = dedup_step(of_kind(typed, CLICK), self.clicks)
-        actions, impressions = reconcile_step(of_kind(typed, IMPRESSION), of_kind(typed, BEACON), self.impressions)
-        touched = apply_delta(self.catalog, self.cube, build_cube(ad_wide(kept, typed, actions), self.cube))
-        # histories are written: the next iteration must not recompute this one
-        self.clicks, self.impressions = (self._kept(df, f"{n}-{ident}") for n, df in (("clicks", clicks), ("impressions", impressions)))
-        files.put(spark, self._marker(ident), ",".join(touched))
-        return touched
-
-    def _kept(self, df: DataFrame, name: str) -> DataFrame:
-        path = f"{self.catalog.root}/history/{name}"
-        df.write.mode("overwrite").parquet(path)
-        return self.catalog.spark.read.schema(df.schema).parquet(path)
+        kept, clicks = dedup_step(of_kind(typed, CLICK), catalog.held(name, "clicks"), late=self.late)
+        actions, impressions = reconcile_step(of_kind(typed, IMPRESSION), of_kind(typed, BEACON), catalog.held(name, "impressions"), late=self.late)
+        # written first, in folders of their own: the next iteration must not recompute this one
+        folders = {what: catalog.hold(name, df, what) for what, df in (("clicks", clicks), ("impressions", impressions), ("delta", build_cube(ad_wide(kept, typed, actions), self.cube)))}
+        delta = catalog.folder(name, folders.pop("delta"))
+        return apply_delta(catalog, self.cube, delta, {"done": finish(catalog.state(name).get("done"), ident), "folders": folders})
+
+
+def finish(done: dict | None, ident) -> dict:
+    """Adds an id to the finished ones; consecutive numbers from 0 are kept as their end, so that numbered batches take no room."""
+    upto, more = (done["upto"], list(done["more"])) if done else (0, [])
+    more.append(ident)
+    while upto in more:
+        more.remove(upto)
+        upto += 1
+    return {"upto": upto, "more": more}
 
 
 def due_jobs(schedule: DataFrame, now: str) -> DataFrame:

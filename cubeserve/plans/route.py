@@ -5,7 +5,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, functions as F
 
 from ..operators.cubes import CubeDef
-from .catalog import Catalog
+from .catalog import LOCAL_ROWS, Catalog
 from .spec import QuerySpec, aggregate, finish, required_columns
 
 #: Coarseness of grains.
@@ -92,10 +92,11 @@ def explain_route(spec: QuerySpec, views: list[ViewMeta], how: str = "dims+card"
 def execute(spec: QuerySpec, catalog: Catalog, view: ViewMeta, manifest: int | None = None) -> DataFrame:
     """One plan over the pinned shards of the range: local partial aggregation, then the final one.
 
-    A single shard needs no second phase: one partition, no exchange.
+    Shards of few rows in all need no second phase: one task, no exchange. The manifest tells their rows; more are
+    read in parallel, fragment by fragment.
     """
     rows = catalog.read(view.name, manifest, spec.lo, spec.hi)
-    if len(catalog.shards_in(view.name, manifest, spec.lo, spec.hi)) <= 1:
+    if catalog.rows(view.name, manifest, spec.lo, spec.hi) <= LOCAL_ROWS:
         rows = rows.coalesce(1)
     return aggregate(rows, spec, "period")
 

@@ -26,7 +26,7 @@ def facts(spark, sf_dir):
 def ads(spark, sf_dir):
     t = typed(spark, sf_dir)
     impressions, clicks, beacons = facts(spark, sf_dir)
-    return denorm.ad_wide(dedup.dedup_clicks(clicks).where("not is_dup"), t, reconcile.reconcile_actions(impressions, beacons))
+    return denorm.ad_wide(dedup.kept_clicks(clicks), t, reconcile.reconcile_actions(impressions, beacons))
 
 
 @query(sql("SELECT event_id, ts, user_id, event_type, value, k, campaign_id, advertiser_id, day FROM typed", "typed"))
@@ -44,6 +44,8 @@ def _any(days, key):
 
 
 def _kept(spark, sf_dir, **how):
+    if how.get("window") and how.get("anchor", "any") == "any":
+        return dedup.kept_clicks(facts(spark, sf_dir)[1], how.get("keys", dedup.KEYS), how["window"]).select(*CLICK)
     return dedup.dedup_clicks(facts(spark, sf_dir)[1], **how).where("not is_dup").select(*CLICK)
 
 

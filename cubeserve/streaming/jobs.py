@@ -42,60 +42,93 @@ def dedup_first_in_window(events: DataFrame, window: str = "3 days") -> DataFram
 
 
 class DedupAny(StatefulProcessor):
-    """Exact de-duplication against any earlier click of the key: state is one timestamp, dropped when it is too old to matter."""
+    """De-duplication against the clicks of the key that came before, by the rule of `dedup_step`.
 
-    def __init__(self, window_us: int):
-        self.window_us = window_us
+    State is the latest time of a key. Where the stream has a watermark, a timer drops it once no click that the
+    watermark still lets through can lie within the window of it.
+    """
+
+    def __init__(self, window_us: int, evict: bool = True):
+        self.window_us, self.evict = window_us, evict
 
     def init(self, handle: StatefulProcessorHandle) -> None:
-        self.last = handle.getValueState("last", "us long")
+        self.handle, self.last = handle, handle.getValueState("last", "us long")
 
     def handleInputRows(self, key, rows, timers):
         import pandas as pd
 
-        held = self.last.get() if self.last.exists() else None
-        last = held[0] if held else None
+        held = self.last.get()[0] if self.last.exists() else None
+        before, out = None, []
         clicks = sorted((int(us), int(e), int(c)) for pdf in rows for us, e, c in zip(pdf["us"], pdf["event_id"], pdf["campaign_id"]))
-        out = []
         for us, event, campaign in clicks:
-            if last is None or us - last > self.window_us:
+            if (before is None or us - before > self.window_us) and (held is None or abs(us - held) > self.window_us):
                 out.append((event, key[0], key[1], campaign, us))
-            last = us
-        self.last.update((last,))
+            before = us
+        latest = max(x for x in (before, held) if x is not None)
+        self.last.update((latest,))
+        if self.evict:
+            for timer in list(self.handle.listTimers()):
+                self.handle.deleteTimer(timer[0] if isinstance(timer, tuple) else timer)
+            self.handle.registerTimer((latest + self.window_us) // 1000 + 1)
         yield pd.DataFrame(out, columns=[f.name for f in DEDUP])
 
+    def handleExpiredTimer(self, key, timers, expired):
+        import pandas as pd
+
+        self.last.clear()
+        yield pd.DataFrame([], columns=[f.name for f in DEDUP])
+
     def close(self) -> None:
         pass
 
 
 class Reconcile(StatefulProcessor):
-    """Newest-first matching: state is the list of a key's open impressions younger than the window."""
+    """Newest-first matching by the rule of `reconcile_step`: state is the list of a key's open impressions, in order of time.
+
+    A beacon takes the newest open impression before it, also if later ones have come already. Impressions older than
+    the window stay as long as the watermark may let beacons through that reach them; a timer drops the rest.
+    """
 
-    def __init__(self, window_us: int):
-        self.window_us = window_us
+    def __init__(self, window_us: int, evict: bool = True):
+        self.window_us, self.evict = window_us, evict
 
     def init(self, handle: StatefulProcessorHandle) -> None:
-        self.open = handle.getListState("open", "event_id long, us long, campaign int")
+        self.handle, self.open = handle, handle.getListState("open", "us long, event_id long, campaign int")
 
     def handleInputRows(self, key, rows, timers):
         import pandas as pd
 
-        open_ = [tuple(r) for r in self.open.get()] if self.open.exists() else []
+        import bisect
+
+        open_ = sorted(tuple(r) for r in self.open.get()) if self.open.exists() else []
         arrived = sorted((int(us), int(e), k == "view", int(c)) for pdf in rows for us, e, k, c in zip(pdf["us"], pdf["event_id"], pdf["event_type"], pdf["campaign_id"]))
         out = []
         for us, event, is_view, campaign in arrived:
+            at = bisect.bisect_left(open_, (us, event))
             if is_view:
-                open_.append((event, us, campaign))
-            elif open_:
-                i, its, c = open_.pop()  # the newest; if it is too old, so are all others
+                open_.insert(at, (us, event, campaign))
+            elif at:
+                its, i, c = open_.pop(at - 1)  # the newest before; if it is too old, so are all others before
                 if us - its <= self.window_us:
                     out.append((event, i, key[0], key[1], c, us, its))
-        now = arrived[-1][0] if arrived else 0
-        open_ = [r for r in open_ if now - r[1] <= self.window_us]
+        self._keep(open_, timers)
+        yield pd.DataFrame(out, columns=[f.name for f in MATCH])
+
+    def _keep(self, open_, timers):
+        if self.evict:
+            mark = timers.getCurrentWatermarkInMs() * 1000
+            open_ = [r for r in open_ if r[0] + self.window_us >= mark]
         self.open.clear()
         if open_:
             self.open.put(open_)
-        yield pd.DataFrame(out, columns=[f.name for f in MATCH])
+            if self.evict:
+                self.handle.registerTimer((open_[-1][0] + self.window_us) // 1000 + 1)
+
+    def handleExpiredTimer(self, key, timers, expired):
+        import pandas as pd
+
+        self._keep([tuple(r) for r in self.open.get()] if self.open.exists() else [], timers)
+        yield pd.DataFrame([], columns=[f.name for f in MATCH])
 
     def close(self) -> None:
         pass
@@ -113,9 +146,13 @@ def rocksdb(spark: SparkSession):
         spark.conf.unset(key) if before is None else spark.conf.set(key, before)
 
 
-def stateful(events: DataFrame, kinds: list[str], processor: StatefulProcessor, schema: T.StructType) -> DataFrame:
-    rows = events.where(F.col("event_type").isin(*kinds)).select("event_id", "user_id", "advertiser_id", "campaign_id", "event_type", micros(F.col("ts")).alias("us"))
-    return rows.groupBy("user_id", "advertiser_id").transformWithStateInPandas(statefulProcessor=processor, outputStructType=schema, outputMode="Append", timeMode="None")
+def stateful(events: DataFrame, kinds: list[str], processor: StatefulProcessor, schema: T.StructType, late: str | None = "7 days") -> DataFrame:
+    """late: how far behind the newest event a row may come (older ones belong to `late_rows`); None: any, state is then kept for good."""
+    rows = events.where(F.col("event_type").isin(*kinds))
+    if late:
+        rows = rows.withWatermark("at", late)
+    rows = rows.select("event_id", "user_id", "advertiser_id", "campaign_id", "event_type", micros(F.col("ts")).alias("us"), *(["at"] if late else []))
+    return rows.groupBy("user_id", "advertiser_id").transformWithStateInPandas(statefulProcessor=processor, outputStructType=schema, outputMode="Append", timeMode="EventTime" if late else "None")
 
 
 def views_then_clicks(events: DataFrame, within: str = "1 day") -> DataFrame:
@@ -127,8 +164,8 @@ def views_then_clicks(events: DataFrame, within: str = "1 day") -> DataFrame:
 
 
 def maintain_views(events: DataFrame, pipeline: AdPipeline, checkpoint: str):
-    """Publishes one iteration for each micro-batch; replays are harmless, since iterations are idempotent by id."""
-    write = events.drop("at").writeStream.foreachBatch(lambda batch, ident: pipeline.run_iteration(f"b{ident}", batch) and None)
+    """Publishes one iteration for each micro-batch; a replayed one finds its number in the manifest and does nothing."""
+    write = events.drop("at").writeStream.foreachBatch(lambda batch, ident: pipeline.run_iteration(int(ident), batch) and None)
     return write.option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 

@@ -93,7 +93,18 @@ def test_single_shard_needs_no_exchange(spark):
     one = route.execute(QuerySpec((), routing.LINES, (("l_suppkey", "=", 7),), "1996-01-01", "1996-06-01"), catalog, meta)
     text = one._jdf.queryExecution().executedPlan().toString()
     assert "PushedFilters" in text and "l_suppkey" in text and "hashpartitioning" not in text
-    assert len(catalog.shards_in("cube_supplier", None, "1996-01-01", "1996-06-01")) == 1
+    assert len(catalog.shards_in("cube_supplier", None, "1996-01-01", "1996-06-01")) == 5  # shards of months, few rows
+
+
+def test_large_ranges_are_read_in_parallel(spark, monkeypatch):
+    catalog = routing.serving(spark, SF1, "cube_supplier")
+    meta = routing.metas(spark, SF1, ("cube_supplier",))[0]
+    spec = QuerySpec((), routing.LINES, (("l_suppkey", "=", 7),), "1996-01-01", "1996-06-01")
+    small = route.execute(spec, catalog, meta)
+    monkeypatch.setattr(route, "LOCAL_ROWS", 3)
+    large = route.execute(spec, catalog, meta)
+    assert "Coalesce 1" in small._jdf.queryExecution().executedPlan().toString() and "Coalesce 1" not in large._jdf.queryExecution().executedPlan().toString()
+    assert large.collect() == small.collect()
 
 
 def test_every_covering_view_answers_alike(spark):
@@ -178,25 +189,135 @@ def test_hot_views_follow_the_newest_version(spark, tmp_path):
     assert catalog.hot == {} and sorted(map(tuple, route.execute(spec, catalog, meta).collect())) == [(1, 6), (2, 6)]
 
 
-def test_iterations_are_idempotent_and_roll_forward(spark, tmp_path, monkeypatch):
-    events = front.typed(spark, SF1)
-    catalog = Catalog(spark, f"file:{tmp_path}/v")
-    pipeline = maintain.AdPipeline(catalog)
-    first = events.where(F.col("ts") < F.lit("2024-01-15").cast("timestamp_ntz"))
-    assert pipeline.run_iteration(0, first) and pipeline.run_iteration(0, first) == []
-    rest = events.where(F.col("ts") >= F.lit("2024-01-15").cast("timestamp_ntz"))
+CRASHES = ("hold impressions", "hold delta", "shards", "before the switch", "after the switch", "in the clearing")
+
+
+@pytest.mark.parametrize("crash", CRASHES)
+def test_iterations_survive_a_crash_after_each_write(spark, tmp_path, monkeypatch, crash):
+    """Every iteration runs under a controller of its own; the second breaks off, and is run again by another one."""
+    events = front.typed(spark, SF1).persist()
+    root = f"file:{tmp_path}/v"
+    cut = lambda lo, hi: events.where((F.col("ts") >= F.lit(lo).cast("timestamp_ntz")) & (F.col("ts") < F.lit(hi).cast("timestamp_ntz")))
+    parts = [cut("2024-01-01", "2024-01-12"), cut("2024-01-12", "2024-01-20"), cut("2024-01-20", "2100-01-01")]
+    fresh = lambda: maintain.AdPipeline(Catalog(spark, root))
+    assert fresh().run_iteration(0, parts[0]) and fresh().run_iteration(0, parts[0]) == []
+    seen = sorted(map(tuple, Catalog(spark, root).read("cube_ad_day").collect()))
+
+    def broken(name, real):
+        def run(*a, **b):
+            at = crash == f"hold {a[-1]}" if name == "hold" else True
+            if crash == "before the switch" and name == "put" or crash == "in the clearing" and name == "drop":
+                raise OSError("down")
+            out = real(*a, **b)
+            if at and crash.split()[0] == name or crash == "shards" and name == "_commit" or crash == "after the switch" and name == "put":
+                raise OSError("down")
+            return out
+
+        return run
+
     from cubeserve.plans import catalog as c
 
-    put, seen = c.files.put, sorted(map(tuple, catalog.read("cube_ad_day").collect()))
-    with monkeypatch.context() as m:  # the crash comes after the shards are written, before the switch
-        m.setattr(c.files, "put", lambda *a: (_ for _ in ()).throw(OSError("down")) if "manifest" in a[1] else put(*a))
+    with monkeypatch.context() as m:
+        m.setattr(Catalog, "hold", broken("hold", Catalog.hold))
+        if crash == "shards":
+            m.setattr(Catalog, "_commit", lambda *a, **b: (_ for _ in ()).throw(OSError("down")))
+        for name in ("put", "drop"):
+            m.setattr(c.files, name, broken(name, getattr(c.files, name)))
         with pytest.raises(OSError):
-            pipeline.run_iteration(1, rest)
-    catalog.refresh()
-    assert sorted(map(tuple, catalog.read("cube_ad_day").collect())) == seen
-    assert pipeline.run_iteration(1, rest)
+            fresh().run_iteration(1, parts[1])
+    committed = crash in ("after the switch", "in the clearing")
+    assert (sorted(map(tuple, Catalog(spark, root).read("cube_ad_day").collect())) == seen) != committed
+    assert bool(fresh().run_iteration(1, parts[1])) != committed
+    assert fresh().run_iteration(2, parts[2]) and fresh().finished(2) and not fresh().finished(3)
     whole = cubes.build_cube(front.ads(spark, SF1), maintain.AD_DAY)
-    assert sorted(map(tuple, catalog.read("cube_ad_day").select(*whole.columns).collect())) == sorted(map(tuple, whole.collect()))
+    assert sorted(map(tuple, Catalog(spark, root).read("cube_ad_day").select(*whole.columns).collect())) == sorted(map(tuple, whole.collect()))
+    assert len(c.files.names(spark, f"{root}/cube_ad_day/held")) <= 2 * 3  # what broken runs left is gone
+
+
+def test_finished_iterations_take_no_room():
+    done = None
+    for i in (0, 1, "x", 2, 4, 3, 6):
+        done = maintain.finish(done, i)
+    assert done == {"upto": 5, "more": ["x", 6]}
+
+
+def test_readers_go_on_while_views_are_loaded(spark, tmp_path):
+    """A thread reads all the time; each answer is that of some committed manifest."""
+    import threading
+
+    catalog = Catalog(spark, f"file:{tmp_path}/views")
+    cube = cubes.CubeDef("c", ("a",), (cubes.Measure("n", "n"),), "day", "ts", "day")
+    rows = lambda n: cubes.build_cube(spark.createDataFrame([(dt.datetime(2024, 1, d), d % 3, n) for d in range(1, 6)], "ts timestamp_ntz, a int, n long"), cube)
+    catalog.publish(cube, rows(1))
+    seen, failed, stop = [], [], threading.Event()
+
+    def reader():
+        while not stop.is_set():
+            try:
+                seen.append({r.n for r in Catalog(spark, catalog.root).read("c").collect()})
+            except Exception as e:  # noqa: BLE001
+                failed.append(e)
+
+    t = threading.Thread(target=reader)
+    t.start()
+    for _ in range(3):
+        maintain.apply_delta(catalog, cube, rows(1))
+    stop.set()
+    t.join()
+    assert not failed and seen and all(len(x) == 1 for x in seen)
+
+
+@pytest.mark.parametrize("partitions", [1, 64])
+def test_results_do_not_depend_on_partitions(spark, partitions):
+    whole = sorted(map(tuple, front.ads(spark, SF1).groupBy("day", "advertiser_id").agg(F.sum("clicks_dedup"), F.sum("actions")).collect()))
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    spark.conf.set("spark.sql.shuffle.partitions", partitions)
+    try:
+        assert sorted(map(tuple, front.ads(spark, SF1).groupBy("day", "advertiser_id").agg(F.sum("clicks_dedup"), F.sum("actions")).collect())) == whole
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", before)
+
+
+def test_one_hot_key_is_collapsed_before_the_shuffle(spark):
+    """A bot's clicks: the same rows are kept as by the plain rule, out of few shuffled ones."""
+    rng = random.Random(5)
+    rows = [(i, rng.randrange(2000), 1 if i % 3 else i % 7, 1) for i in range(1500)]
+    clicks = facts(spark, rows).repartition(3)
+    ids = lambda df: sorted(r.event_id for r in df.collect())
+    for w in (dt.timedelta(hours=5), dt.timedelta(days=1), WEEK):
+        assert ids(dedup.kept_clicks(clicks, window=w)) == ids(dedup.dedup_clicks(clicks, window=w).where("not is_dup"))
+    plan = dedup.kept_clicks(clicks)._jdf.queryExecution().executedPlan().toString()
+    assert plan.index("partial_min") > plan.index("Exchange hashpartitioning")  # below it
+
+
+@pytest.mark.parametrize("seed", range(2))
+def test_late_rows_meet_the_same_rule_in_batches_and_streams(spark, seed, tmp_path):
+    """Arrival in any order: the stateful twins keep and match what the incremental steps do."""
+    import uuid
+
+    from cubeserve.streaming import jobs
+
+    rng = random.Random(seed)
+    rows = [(i, rng.randrange(300), rng.randrange(4), 1) for i in range(150)]
+    parts = [rows[:60], rows[60:]]
+    kept, history, want, open_ = [], None, [], None
+    for n, p in enumerate(parts):
+        df = facts(spark, p)
+        out, new = dedup.dedup_step(df, history, window=dt.timedelta(hours=20), late=dt.timedelta(days=40))
+        kept += [r.event_id for r in out.collect()]
+        history = spark.createDataFrame(new.collect(), new.schema)
+        views, beacons = df.where("event_id % 3 > 0"), df.where("event_id % 3 = 0")
+        out, new = reconcile.reconcile_step(views, beacons, open_, window=dt.timedelta(days=20), late=dt.timedelta(days=40))
+        want += [tuple(r) for r in out.select("beacon_id", "impression_id").collect()]
+        open_ = spark.createDataFrame(new.collect(), new.schema)
+        both = df.withColumn("event_type", F.lit("click")).unionByName(views.withColumn("event_type", F.lit("view"))).unionByName(beacons.withColumn("event_type", F.lit("purchase")))
+        both.coalesce(1).write.mode("append").parquet(f"{tmp_path}/log")
+    events = spark.readStream.schema(both.schema).option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/log").withColumn("at", F.col("ts").cast("timestamp"))
+    hours = 3_600_000_000
+    with jobs.rocksdb(spark):
+        run = lambda kinds, p, schema: jobs.run_to_memory(jobs.stateful(events, kinds, p, schema, late="40 days"), f"m{uuid.uuid4().hex}", f"{tmp_path}/{uuid.uuid4().hex}")
+        assert sorted(r.event_id for r in run(["click"], jobs.DedupAny(20 * hours), jobs.DEDUP).collect()) == sorted(kept)
+        assert sorted(tuple(r) for r in run(["view", "purchase"], jobs.Reconcile(480 * hours), jobs.MATCH).select("beacon_id", "impression_id").collect()) == sorted(want)
 
 
 def test_placement(spark):
@@ -244,6 +365,7 @@ def test_portal_functions(spark):
     shards = catalog.shards_in("cube_snation")
     assert spark.sql("SELECT sum(n_lines) AS n FROM cube_snation").first().n == table(spark, SF1, "lineitem").count()
     assert {r.bucket for r in spark.sql("SELECT * FROM fragments_of('cube_snation', '1996-01-01', '1997-06-01')").collect()} == {"1996", "1997"} & {s.bucket for s in shards}
+    assert {r.bucket for r in spark.sql("SELECT * FROM fragments_of('cube_snation', '1996-01-01', '1997-01-01')").collect()} == {"1996"}
     cost = spark.range(3).select(portal.linear_latency(0.5)(F.col("id").cast("double")).alias("ms"))
     assert [r.ms for r in cost.collect()] == [1.0, 1.5, 2.0]
 
