@@ -4,8 +4,14 @@ A task's distinct pre-tokens become rows (word, position, token). The recursive
 the merge table and contracts, in every word, the leftmost pair of least rank, until no word has a mergeable pair.
 Decoding joins the ids to the vocabulary and concatenates in an ordered aggregation.
 
+Long words are cut into segments, whose ids are found in the same way (there a step contracts every occurrence of the
+pair) and then joined two by two: the tokens on both sides of a cut are encoded again together, over a wider and
+wider reach, until the outermost ones come out as they were. Each two neighbours in the result then are neighbours in
+some encoded piece, and that makes it the encoding of the whole: a merge across a border of two tokens would also
+be made if the two stood alone.
+
 Defined cases: null and empty texts have no ids and decode to no bytes; a pre-token of any length is taken
-whole (the recursion restarts from its last rows when they would take too much memory); repeated rows are encoded
+whole, in time about proportional to it (the recursion restarts from its last rows when they would take too much memory); repeated rows are encoded
 row by row; an empty table gives an empty result; other columns are ignored.
 """
 
@@ -22,6 +28,8 @@ from .common import pick, slices, text_slices, worker_cache
 
 #: Bytes of text handled at a time, bytes of new words in one recursion, its rows over all steps, words kept by a worker.
 TEXT_CHARS, WORD_BYTES, STEP_ROWS, CACHE_WORDS = 1_000_000, 200_000, 3_000_000, 800_000
+#: Words of more bytes are cut into segments of so many; tokens on each side of a cut that are first encoded again.
+LONG, SEGMENT, REACH = 256, 64, 4
 
 # A row knows the token and the place that follow it, so that a step needs equi-joins and one aggregation, no sort.
 CONTRACT = """
@@ -48,6 +56,34 @@ WITH RECURSIVE state(step, word, pos, tok, npos, ntok) AS (
 SELECT word, max(step) AS step, list(tok ORDER BY pos) AS ids
 FROM state JOIN (SELECT word, max(step) AS last FROM state GROUP BY word) USING (word) WHERE step = last GROUP BY word
 """
+# Every occurrence of the word's least pair at once; of overlapping ones each second, from the left. A rank whose token
+# can be merged further at a lower rank (`alone`) is contracted once a step, as the order then matters.
+CONTRACT_RUNS = """
+WITH RECURSIVE state(step, word, pos, tok) AS (
+    SELECT 0, word, pos, tok FROM start
+    UNION ALL
+    (
+        WITH pairs AS (
+            SELECT step, word, pos, tok, lead(pos) OVER w AS npos, lead(tok) OVER w AS ntok FROM state WINDOW w AS (PARTITION BY word ORDER BY pos)
+        ), hit AS (
+            SELECT word, pos, npos, rank, alone FROM pairs JOIN merges ON pair = (tok::BIGINT << 32) | ntok WHERE step < $1
+        ), best AS (
+            SELECT word, min(rank) AS rank FROM hit GROUP BY word
+        ), same AS (
+            SELECT h.*, lag(npos) OVER v AS before, row_number() OVER v AS nth FROM hit h JOIN best USING (word, rank) WINDOW v AS (PARTITION BY word ORDER BY pos)
+        ), runs AS (
+            SELECT *, max(CASE WHEN before IS DISTINCT FROM pos THEN nth END) OVER (PARTITION BY word ORDER BY pos) AS begins FROM same
+        ), chosen AS (
+            SELECT word, pos, npos, rank FROM runs WHERE CASE WHEN alone THEN nth = 1 ELSE (nth - begins) % 2 = 0 END
+        )
+        SELECT s.step + 1, s.word, s.pos, coalesce(c.rank, s.tok)
+        FROM state s JOIN best b ON b.word = s.word LEFT JOIN chosen c ON c.word = s.word AND c.pos = s.pos
+        LEFT JOIN chosen g ON g.word = s.word AND g.npos = s.pos WHERE g.word IS NULL
+    )
+)
+SELECT word, max(step) AS step, list(tok ORDER BY pos) AS ids
+FROM state JOIN (SELECT word, max(step) AS last FROM state GROUP BY word) USING (word) WHERE step = last GROUP BY word
+"""
 DECODE = "SELECT doc, string_agg(piece, '' ORDER BY pos) AS body FROM ids JOIN vocabulary USING (id) GROUP BY doc"
 
 
@@ -60,15 +96,17 @@ class DuckBpe:
         self.cache_words = CACHE_WORDS if cache_words is None else cache_words
 
         pairs = [(a << 32 | b, r) for t, r in ranks.items() for i in range(1, len(t)) if (a := ranks.get(t[:i])) is not None and (b := ranks.get(t[i:])) is not None]
+        self.pieces = {r: t for t, r in ranks.items()}
+        early = {x for pair, r in pairs for x in (pair >> 32, pair & 0xFFFFFFFF) if r < x}
         self.single = np.array([ranks[bytes([i])] for i in range(256)], dtype=np.int32)
         self.db = duckdb.connect(config={"threads": 1, "memory_limit": memory, "temp_directory": ""})
-        for name, table in (("merges", {"pair": pa.array([p for p, _ in pairs], pa.int64()), "rank": pa.array([r for _, r in pairs], pa.int32())}), ("vocabulary", {"id": pa.array(list(ranks.values()), pa.int32()), "piece": [t.decode("latin-1") for t in ranks]})):
+        for name, table in (("merges", {"pair": pa.array([p for p, _ in pairs], pa.int64()), "rank": pa.array([r for _, r in pairs], pa.int32()), "alone": pa.array([r in early for _, r in pairs])}), ("vocabulary", {"id": pa.array(list(ranks.values()), pa.int32()), "piece": [t.decode("latin-1") for t in ranks]})):
             self.db.register("given", pa.table(table))
             self.db.execute(f"CREATE TABLE {name} AS SELECT * FROM given")
             self.db.unregister("given")
         self.known: dict[str, bytes] = {}
 
-    def _contract(self, tokens: list) -> list:
+    def _contract(self, tokens: list, query: str = CONTRACT) -> list:
         """Final ids for each array of starting ids."""
         out: list = [None] * len(tokens)
         todo = list(range(len(tokens)))
@@ -76,8 +114,8 @@ class DuckBpe:
             sizes = np.array([len(tokens[i]) for i in todo])
             at = np.arange(sizes.sum(), dtype=np.int64) - np.repeat(np.cumsum(sizes) - sizes, sizes)
             self.db.register("start", pa.table({"word": np.repeat(np.array(todo, dtype=np.int32), sizes), "pos": at, "tok": np.concatenate([tokens[i] for i in todo])}))
-            most = max(8, STEP_ROWS // max(1, int(sizes.sum())))
-            found = self.db.sql(CONTRACT, params=[most]).to_arrow_table()
+            most = max(1, STEP_ROWS // max(1, int(sizes.sum())))
+            found = self.db.sql(query, params=[most]).to_arrow_table()
             self.db.unregister("start")
             flat = found.column("ids").combine_chunks()
             edges, values = flat.offsets.to_numpy(), flat.values.to_numpy()
@@ -92,10 +130,36 @@ class DuckBpe:
             todo = left
         return out
 
+    def _encoded(self, raw: list) -> list:
+        """Ids of each byte string, many in one recursion, every occurrence of a pair at once."""
+        out: list = []
+        for lo, hi in slices([len(b) for b in raw], WORD_BYTES):
+            out += self._contract([self.single[np.frombuffer(b, dtype=np.uint8)] for b in raw[lo:hi]], CONTRACT_RUNS)
+        return [ids.tolist() for ids in out]
+
+    def _long(self, raw: bytes) -> np.ndarray:
+        """Ids of a long word, out of those of its segments."""
+        parts = self._encoded([raw[i : i + SEGMENT] for i in range(0, len(raw), SEGMENT)])
+        while len(parts) > 1:
+            made = {i: None for i in range(0, len(parts) - 1, 2)}
+            reach = REACH
+            while todo := [i for i, x in made.items() if x is None]:
+                windows = [b"".join(map(self.pieces.__getitem__, parts[i][-reach:] + parts[i + 1][:reach])) for i in todo]
+                for i, ids in zip(todo, self._encoded(windows)):
+                    left, right = parts[i], parts[i + 1]
+                    if (reach >= len(left) or ids[0] == left[-reach]) and (reach >= len(right) or ids[-1] == right[reach - 1]):
+                        made[i] = left[:-reach] + ids + right[reach:]
+                reach *= 4
+            parts = [*made.values(), *parts[2 * len(made) :]]
+        return np.array(parts[0], dtype=np.int32)
+
     def learn(self, words) -> None:
         """Puts the ids of new words (as little-endian unsigned 32-bit integers) into `known`."""
-        words = sorted(words, key=len)
-        raw = [w.encode() for w in words]
+        pairs = [(w, w.encode()) for w in sorted(words, key=len)]
+        for w, b in pairs:
+            if len(b) > LONG:
+                self.known[w] = self._long(b).astype("<u4").tobytes()
+        words, raw = [w for w, b in pairs if len(b) <= LONG], [b for _, b in pairs if len(b) <= LONG]
         for lo, hi in slices([len(b) for b in raw], WORD_BYTES):
             for w, ids in zip(words[lo:hi], self._contract([self.single[np.frombuffer(b, dtype=np.uint8)] for b in raw[lo:hi]])):
                 self.known[w] = ids.astype("<u4").tobytes()

@@ -6,6 +6,7 @@ import hashlib
 import math
 import random
 import re
+import time
 import zlib
 from collections import Counter
 
@@ -76,6 +77,24 @@ def test_bpe_recursion_restarts(monkeypatch):
     assert [np.frombuffer(x, "<u4").tolist() for x in engine.encode(words, regex.compile(P.PATTERN).findall)] == [enc.encode_ordinary(w) for w in words]
 
 
+def test_bpe_long_words(monkeypatch):
+    """Words of up to a million bytes equal the library, in time about proportional to their length."""
+    engine = byte_bpe.DuckBpe({t: i for i, t in enumerate(byte_bpe.read_ranks(P.path("byte_bpe_50k.tiktoken")))})
+    rng, enc = random.Random(3), encoding()
+    letters = lambda n: "".join(rng.choice("etaoinshrdlucmfw") for _ in range(n))
+    base64ish = lambda n: "".join(rng.choice("ABCDEFGHabcdefghijklmnopqrstuvwxyz") for _ in range(n))
+    words = [letters(257), letters(1001), base64ish(5000), "a" * 4097, "=" * 3001, "ab" * 2050, "the" * 999, "xyzzy" * 700, "é" * 900, "日本語" * 401, "-_" * 1300]
+    find = regex.compile(P.PATTERN).findall
+    assert [np.frombuffer(x, "<u4").tolist() for x in engine.encode(words, find)] == [enc.encode_ordinary(w) for w in words]
+    took = []
+    for n in (30_000, 300_000):
+        w = letters(n)
+        began = time.perf_counter()
+        assert np.frombuffer(engine.encode([w], find)[0], "<u4").tolist() == enc.encode_ordinary(w)
+        took.append(time.perf_counter() - began)
+    assert took[1] < 30 * max(took[0], 0.5)
+
+
 def test_chat_format(spark):
     rng = random.Random(4)
     texts = [None, "", "\\", "\\\\<|", "<|turn|>", "<|end|><|turn|>user<|text|>", "</s>[INST] ok [/INST]", "[/[INST]INST]", "a<", "|>", "<|part|>\n\n", "<<SYS>> <</SYS>>", "<\\|turn|>", "😀<s>"]
