@@ -1,17 +1,21 @@
 """Main-text extraction by wrapper induction over the pages of a host.
 
 Pages become DOM trees; neighbouring siblings of one label collapse into one repeated node, which leaves a small
-skeleton. Simple tree matching aligns the skeletons of a host's pages into one template tree. A template node whose
-text is the same on nearly all pages that have it is constant, i.e. part of the template; the others are slots.
-The main region is the marked article, or else the node that holds most slot text outside links; its blocks are
-the content, without parts whose labels name menus, notices, adverts, comments and the like, and without constants.
-
-Every page of a host counts: tasks make partial templates, which are merged by (host, salt), then by host, so a hot
-host is not gathered in one place. Templates reach the pages by a broadcast while their total size is below a
+skeleton. Simple tree matching aligns the distinct skeletons of a host's pages into one template tree. The texts that
+stand at a place of it are counted one by one, over the host's pages: a text on nearly all of them is constant, i.e.
+part of the template, also among varying siblings; all others fill slots. The main region is the place down to which
+one container holds most slot text outside links (an element that says so, article or main, wins if there is one;
+names of classes decide only where no container stands out). Its blocks are the content, without constants and
+without parts whose labels name menus, notices, adverts, comments and the like.
+
+Every page of a host counts: tasks count by skeleton and align the skeletons in a fixed order, partial templates are
+merged by (host, salt), then by host, in the order of their tasks, so a hot host is not gathered in one place and a
+task that runs again gives the same. Templates reach the pages by a broadcast while their total size is below a
 bound, and by a join on the host beyond it.
 
 Defined cases: null html is empty and gives empty text; a null or odd url forms a host of its own ("");
-unclosed and misnested tags close as browsers do for paragraphs, items and cells; a host with few pages has no
+unclosed and misnested tags close as browsers do for paragraphs, items and cells; elements nested deeper than
+DEPTH stand beside each other at that depth, in page order, with all their text; a host with few distinct pages has no
 constants; nothing inside a marked article is constant; copies of a page count once for the template; an empty table gives an empty result; other columns are ignored.
 """
 
@@ -19,9 +23,10 @@ import html as entities
 import pickle
 import re
 import uuid
-import zlib
 
 import pyarrow as pa
+import xxhash
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, functions as F
 
 from .common import worker_cache, written
@@ -35,8 +40,14 @@ BARRIERS = set("ul ol dl table article section div body main td th blockquote".s
 #: Labels of parts that are never main text: by element, and by a word of the class, id or role.
 ASIDE_TAGS = set("nav header footer aside form menu dialog".split())
 ASIDE_WORDS = set("ad ads advert adverts advertisement advertising sponsored sponsor promo promoted banner nav navbar navigation menu breadcrumb breadcrumbs header masthead footer sidebar aside widget related recommended share sharing social cookie cookies consent notice notices alert popup modal overlay subscribe newsletter signup login comment comments reply replies respond discussion disqus complementary contentinfo search pagination pager toolbar".split())
-#: A node is constant if one text stands on this share of the host's pages that have it, and they are at least so many.
-CONSTANT_SHARE, CONSTANT_PAGES = 0.95, 20
+#: A text is constant at a place if it stands there on this share of the host's pages that have the place, and they are at
+#: least so many. Partial counts below the second share are left out once a place has more texts than KEPT.
+CONSTANT_SHARE, CONSTANT_PAGES, PARTIAL_SHARE, KEPT = 0.75, 3, 0.3, 64
+#: A container holds the content if it has this share of the slot text; which elements are containers.
+REGION_SHARE = 0.7
+CONTAINERS = set("html body div section article main td table tbody tr center fieldset details".split())
+#: Depth of the trees; skeletons of a host that a task holds before it aligns them.
+DEPTH, SHAPES = 100, 2000
 #: Templates up to so many bytes in all are broadcast.
 BROADCAST_BYTES = 16 << 20
 
@@ -45,7 +56,10 @@ NAMED = re.compile(r"""\b(class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]+))
 
 
 class Node:
-    __slots__ = ("tag", "label", "children", "parts", "aside", "links", "chars")
+    __slots__ = ("tag", "label", "children", "parts", "aside", "links", "chars", "runs")
+
+    def like(self) -> "Node":
+        return Node(self.tag, self.label, self.aside)
 
     def __init__(self, tag: str, label: str, aside: bool):
         self.tag, self.label, self.aside = tag, label, aside
@@ -57,9 +71,21 @@ def parse(html: str) -> Node:
     root = Node("#root", "#root", False)
     stack, at, in_link, dropped = [root], 0, False, 0
 
+    def attach(node):
+        """Below the innermost open element, or at DEPTH beside it."""
+        above = stack[min(len(stack), DEPTH) - 1]
+        above.children.append(node)
+        above.parts.append(node)
+
     def add(text):
         if text and not dropped:
             node = stack[-1]
+            if len(stack) > DEPTH and stack[DEPTH - 1].parts[-1] is not node:  # what follows a deep element comes after it
+                if not text.strip():
+                    return
+                node = stack[-1] = node.like()
+                stack[DEPTH - 1].children.append(node)
+                stack[DEPTH - 1].parts.append(node)
             node.parts.append(text)
             n = len(text.strip())
             node.chars += n
@@ -98,8 +124,7 @@ def parse(html: str) -> Node:
             names = {a.lower(): b or c or d for a, b, c, d in NAMED.findall(m[4])} if m[4] else {}
             words = re.findall(r"[a-z]+|\d+", " ".join(names.values()).lower()) if names else ()
             node = Node(tag, tag + "".join(f" {k}={names[k]}" for k in ("id", "class", "role") if k in names), tag in ASIDE_TAGS or not ASIDE_WORDS.isdisjoint(words))
-            stack[-1].children.append(node)
-            stack[-1].parts.append(node)
+            attach(node)
             if tag not in VOID and not m[4].endswith("/"):
                 stack.append(node)
     if at < len(html):
@@ -112,18 +137,28 @@ def clean(text: str) -> str:
 
 
 def skeleton(node: Node):
-    """(label, children) with runs of equal labels collapsed; each DOM node learns its place in it."""
-    out, last = [], None
+    """(label, children) with runs of neighbours of one label and alike structure collapsed; the node keeps its runs."""
+    out, node.runs = [], []
     for child in node.children:
         made = skeleton(child)
-        if last is not None and out[last][0] == made[0]:
-            out[last] = merge_shapes(out[last], made)
+        if out and alike(out[-1], made):
+            out[-1] = merge_shapes(out[-1], made)
+            node.runs[-1].append(child)
         else:
             out.append(made)
-            last = len(out) - 1
+            node.runs.append([child])
     return node.label, tuple(out)
 
 
+def size(shape) -> int:
+    return 1 + sum(map(size, shape[1]))
+
+
+def alike(a, b) -> bool:
+    """Two shapes that share more than half of the larger one."""
+    return a == b or a[0] == b[0] and 2 * match(a, b, {}) > max(size(a), size(b))
+
+
 def merge_shapes(a, b):
     """One shape that has all children of two nodes of one label, aligned by simple tree matching."""
     if a == b:
@@ -173,7 +208,8 @@ def align(a, b) -> list:
 
 
 class Template:
-    """Aligned tree of a host: nodes [label, children]; stats by place: pages, majority text and its lead, text, link text."""
+    """Aligned tree of a host: nodes [label, children, place]; stats by place: pages, texts, characters, those in links,
+    whether it repeats on a page, and on how many pages each text (by its hash) stands."""
 
     def __init__(self, saved: bytes | None = None):
         self.root, self.stats, self.next = pickle.loads(saved) if saved else (["#root", [], 0], {}, 1)
@@ -208,27 +244,14 @@ class Template:
             self.places[shape] = self._grow(self.root, shape)
         return self.places[shape]
 
-    def count(self, place: int, pages: int, text: int, lead: int, chars: int, links: int):
-        s = self.stats.setdefault(place, [0, text, 0, 0, 0])
-        s[0] += pages
-        s[3] += chars
-        s[4] += links
-        if s[1] == text:
-            s[2] += lead
-        elif s[2] >= lead:
-            s[2] -= lead
-        else:
-            s[1], s[2] = text, lead - s[2]
-
-    def learn(self, root: Node):
-        texts: dict = {}
-        for node, place in located(root, self.place(skeleton(root))):
-            t = texts.setdefault(place, [[], 0, 0])
-            t[0] += [p for p in node.parts if isinstance(p, str)]
-            t[1] += node.chars
-            t[2] += node.links
-        for place, (parts, chars, links) in texts.items():
-            self.count(place, 1, zlib.crc32(clean(" ".join(parts)).encode("utf-8", "replace")), 1, chars, links)
+    def count(self, place: int, more: list):
+        add_stats(self.stats.setdefault(place, new_stats()), more)
+
+    def learn(self, shapes: dict):
+        """shapes: shape -> stats of its nodes, in preorder. They are aligned in a fixed order."""
+        for shape, stats in sorted(shapes.items()):
+            for place, more in zip(preorder(self.place(shape)), stats):
+                self.count(place[0], more)
 
     def absorb(self, other: "Template"):
         def walk(theirs, ours):
@@ -238,52 +261,104 @@ class Template:
 
         for theirs, ours in walk(other.root, self.place(other._shape(other.root))):
             if theirs in other.stats:
-                pages, text, lead, chars, links = other.stats[theirs]
-                self.count(ours, pages, text, lead, chars, links)
+                self.count(ours, other.stats[theirs])
 
     def settle(self):
-        """(constant places, place of the main region)"""
-        constant = {p for p, (n, _, lead, chars, _) in self.stats.items() if n >= CONSTANT_PAGES and chars and (n + lead) / 2 >= CONSTANT_SHARE * n}
-        best = (-1, 0, None)
+        """(place -> hashes of its constant texts, place of the main region)"""
+        constant = {p: {h for h, n in s[5].items() if n >= CONSTANT_SHARE * s[0]} for p, s in self.stats.items() if s[0] >= CONSTANT_PAGES}
+        constant = {p: h for p, h in constant.items() if h}
+        best, plain, named = (-1.0, None), {}, {}
 
         def mass(node, depth, marked=False):
             nonlocal best
             label = node[0].split(" ", 1)
             aside = label[0] in ASIDE_TAGS or not ASIDE_WORDS.isdisjoint(re.findall(r"[a-z]+", label[1].lower() if len(label) > 1 else ""))
-            if aside:
-                return 0
-            s = self.stats.get(node[2], (0, 0, 0, 0, 0))
-            marked = marked or label[0] == "article"
+            marked = marked or label[0] == "article" and not aside
             if marked:  # what repeats inside it is content all the same
-                constant.discard(node[2])
-            own = 0 if node[2] in constant else s[3] - 2 * s[4]
+                constant.pop(node[2], None)
+            pages, texts, chars, links, _, kept = self.stats.get(node[2], new_stats())
+            fixed = sum(kept[h] for h in constant.get(node[2], ()))
+            own = max(0, chars - 2 * links) * (1 - fixed / max(1, texts))
             inner = [mass(c, depth + 1, marked) for c in node[1]]
-            total = own + sum(inner)
-            explicit = label[0] in ("article", "main") or "role=main" in node[0]
-            # an unmarked node must hold nearly all that its parents hold to be preferred to them
-            value = (2 if explicit else 1, total * (1.02**depth))
-            if node[2] and total > 0 and value > best[:2]:
-                best = (*value, node[2])
+            plain[node[2]] = own + sum(plain[c[2]] for c in node[1])
+            named[node[2]] = 0 if aside else own + sum(inner)
+            total = named[node[2]]
+            if total and (label[0] in ("article", "main") or "role=main" in node[0]) and total * 1.02**depth > best[0]:
+                best = total * 1.02**depth, node[2]
             return total
 
         mass(self.root, 0)
-        return constant, best[2]
+        region = best[1]
+        for held in (plain, named):
+            if region is None:
+                node, least = self.root, REGION_SHARE * held[0]
+                while least and (inner := [c for c in node[1] if held[c[2]] >= least and c[0].split(" ", 1)[0] in CONTAINERS and not self.stats.get(c[2], new_stats())[4]]):
+                    node = max(inner, key=lambda c: (held[c[2]], -c[2]))
+                if node[0].split(" ", 1)[0] not in ("#root", "html", "body"):
+                    region = node[2]
+        return constant, region
+
+
+def new_stats() -> list:
+    return [0, 0, 0, 0, False, {}]
+
+
+def add_stats(to: list, more: list) -> None:
+    for i in range(4):
+        to[i] += more[i]
+    to[4] = to[4] or more[4]
+    for h, n in more[5].items():
+        to[5][h] = to[5].get(h, 0) + n
+    if len(to[5]) > KEPT:
+        least = PARTIAL_SHARE * to[0]
+        if least > 2:  # a text of few pages in all cannot be constant
+            to[5] = {h: n for h, n in to[5].items() if n >= least}
+
+
+def preorder(placed):
+    yield placed
+    for c in placed[1]:
+        yield from preorder(c)
+
+
+def own_text(node: Node) -> int:
+    """Hash of a node's text without that of its children; 0 if it has none."""
+    text = clean(" ".join(p for p in node.parts if isinstance(p, str)))
+    return xxhash.xxh3_64_intdigest(text.encode("utf-8", "replace")) if text else 0
+
+
+def page_stats(root: Node, shape) -> list:
+    """Stats of one page for each node of its skeleton, in preorder."""
+    number: dict = {}
+
+    def numbered(shape):
+        at = len(number)
+        number[at] = None
+        return at, tuple(numbered(c) for c in shape[1]), shape[0]
+
+    placed = numbered(shape)
+    stats = [new_stats() for _ in number]
+    for node, place in located(root, placed):
+        s = stats[place]
+        s[4] = s[4] or s[0] > 0
+        s[0] = 1
+        s[2] += node.chars
+        s[3] += node.links
+        if h := own_text(node):
+            s[1] += 1
+            s[5][h] = 1
+    return stats
 
 
 def located(node: Node, placed):
     """(DOM node, place) for all nodes that a placed shape covers; the nodes of a run share its place."""
     yield node, placed[0]
-    runs: list = []
-    for child in node.children:
-        if not runs or runs[-1][0] != child.label:
-            runs.append((child.label, []))
-        runs[-1][1].append(child)
-    if [r[0] for r in runs] == [c[2] for c in placed[1]]:
-        pairs = zip(range(len(runs)), range(len(runs)))
+    if [r[0].label for r in node.runs] == [c[2] for c in placed[1]]:
+        pairs = [(i, i) for i in range(len(node.runs))]
     else:  # the run's shape has children that this node lacks
         pairs = align(skeleton(node)[1], tuple(map(_shape_of, placed[1])))
     for x, y in pairs:
-        for child in runs[x][1]:
+        for child in node.runs[x]:
             yield from located(child, placed[1][y])
 
 
@@ -316,11 +391,11 @@ def blocks(node: Node, banned) -> list:
     return out
 
 
-def main_text(html: str, template: Template, constant: set, region) -> str:
+def main_text(html: str, template: Template, constant: dict, region) -> str:
     """Blocks of the main region joined by blank lines; of the whole page without asides if the page lacks the region."""
     root = parse(html)
     at = list(located(root, template.place(skeleton(root))))
-    banned = {n for n, p in at if p in constant}
+    banned = {n for n, p in at if p in constant and own_text(n) in constant[p]}
     tops = [n for n, p in at if p == region and not n.aside] if region else []
     return "\n\n".join(b for n in tops or [root] for b in blocks(n, banned))
 
@@ -329,35 +404,63 @@ def host_of(url):
     return F.coalesce(F.lower(F.regexp_extract(url, r"^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/@?#]*@)?([^/:?#]+)", 1)), F.lit(""))
 
 
+PARTIAL = "host string, salt int, task int, template binary"
+
+
+def _partials(made: dict, salt, task):
+    """A row for each host: (host, salt, task, template)."""
+    return pa.RecordBatch.from_arrays([pa.array(list(made), pa.string()), pa.array([salt] * len(made), pa.int32()), pa.array([task] * len(made), pa.int32()), pa.array([t.saved() for t in made.values()], pa.binary())], names=["host", "salt", "task", "template"])
+
+
 def _reduced(parts: DataFrame, *keys: str) -> DataFrame:
-    """Merges the partial templates of each key."""
+    """Merges the partial templates of each key, in the order of their tasks."""
 
     def absorb(batches):
-        made = {}
+        key, made = None, None
         for batch in batches:
-            for host, salt, saved in zip(*(batch.column(i).to_pylist() for i in range(3))):
-                if (host, salt) in made:
-                    made[host, salt].absorb(Template(saved))
-                else:
-                    made[host, salt] = Template(saved)
-        yield pa.RecordBatch.from_arrays([pa.array([h for h, _ in made], pa.string()), pa.array([s for _, s in made], pa.int32()), pa.array([t.saved() for t in made.values()], pa.binary())], names=["host", "salt", "template"])
+            for host, salt, task, saved in zip(*(batch.column(i).to_pylist() for i in range(4))):
+                if (host, salt) == key:
+                    made.absorb(Template(saved))
+                    continue
+                if key:
+                    yield _partials({key[0]: made}, key[1], key[1])
+                key, made = (host, salt), Template(saved)
+        if key:
+            yield _partials({key[0]: made}, key[1], key[1])
 
-    return parts.repartition(*keys).mapInArrow(absorb, "host string, salt int, template binary")
+    return parts.repartition(*keys).sortWithinPartitions("host", "salt", "task").mapInArrow(absorb, PARTIAL)
 
 
 def induce_templates(pages: DataFrame, salts: int = 32) -> DataFrame:
     """host, template (saved) of pages (page_id, url, html, host)."""
 
     def learn(batches):
+        shapes: dict = {}
         made: dict = {}
+
+        def aligned(host):
+            made.setdefault(host, Template()).learn(shapes.pop(host))
+
         for batch in batches:
             for host, html in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
-                made.setdefault(host, Template()).learn(parse(html))
-        salt = zlib.crc32(uuid.uuid4().bytes) % salts
-        yield pa.RecordBatch.from_arrays([pa.array(list(made), pa.string()), pa.array([salt] * len(made), pa.int32()), pa.array([t.saved() for t in made.values()], pa.binary())], names=["host", "salt", "template"])
-
-    parts = pages.select("host", "html").distinct().mapInArrow(learn, "host string, salt int, template binary")
-    return _reduced(_reduced(parts, "host", "salt").withColumn("salt", F.lit(0)), "host").select("host", "template")
+                root = parse(html)
+                shape = skeleton(root)
+                own, stats = shapes.setdefault(host, {}), page_stats(root, shape)
+                if shape in own:
+                    for to, more in zip(own[shape], stats):
+                        add_stats(to, more)
+                else:
+                    own[shape] = stats
+                if len(own) > SHAPES:
+                    aligned(host)
+        for host in list(shapes):
+            aligned(host)
+        task = TaskContext.get().partitionId()
+        yield _partials(made, task % salts, task)
+
+    parts = pages.select("host", "html").distinct().mapInArrow(learn, PARTIAL)
+    merged = _reduced(parts, "host", "salt")
+    return _reduced(merged.select("host", F.lit(0).alias("salt"), F.col("salt").alias("task"), "template"), "host").select("host", "template")
 
 
 def extract_main_text(pages: DataFrame, page_id: str = "page_id", url: str = "url", html: str = "html", broadcast_bytes: int = BROADCAST_BYTES) -> DataFrame:

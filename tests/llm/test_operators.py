@@ -369,12 +369,41 @@ def test_wrapper_induction_without_marks(spark):
     df = spark.createDataFrame(rows, "page_id long, url string, html string, text string").repartition(4)
     for limit in (W.BROADCAST_BYTES, 0):
         got = {r.page_id: r.text for r in W.extract_main_text(df, broadcast_bytes=limit).collect()}
-        assert got[5] == "Lead 5 of the éssay & more\n\nSecond part 35 goes on\n\none 5\n\ntwo"[: len(got[5])] or "Lead 5" in got[5]
-        assert "slogan" not in got[5] and "link" not in got[5] and "First!" not in got[5] and "rights" not in got[5] and "Lead 5 of the éssay & more" in got[5]
+        assert got[5] == "Lead 5 of the éssay & more\n\nSecond part 35 goes on\n\none 5"  # what is the same on all pages is template
         assert got[40] == got[41] == "" and got[42] == "plain text"
     assert W.extract_main_text(df.limit(0)).count() == 0
 
 
+def test_wrapper_induction_needs_no_names(spark):
+    """Pages whose classes and speaking elements are gone give the same texts; the alignment alone tells the article."""
+    pages = pq.read_table(f"{SF}/pages.parquet").to_pylist()
+    bare = lambda h: re.sub(r"<(/?)(?:article|nav|footer|aside|header)\b[^>]*>", r"<\1div>", re.sub(r' class="[^"]*"', "", h or ""))
+    df = spark.createDataFrame([(r["page_id"], r["url"], bare(r["html"])) for r in pages], "page_id long, url string, html string").repartition(3)
+    got = {r.page_id: r.text for r in W.extract_main_text(df).collect()}
+    assert got == {r["page_id"]: article(r["html"]) for r in pages}
+    page = bare(pages[0]["html"])
+    assert W.main_text(page, W.Template(), {}, None) != got[pages[0]["page_id"]]  # without a template the menu and the footer stay
+
+
+def test_wrapper_induction_of_deep_and_long_pages(spark):
+    deep = "<article>" + "<div>x" * 1200 + "<p>end" + "</div>y" * 1200 + "</article>"
+    long = "<article>" + "".join(f"<p>line {i}" for i in range(20_000)) + "</article>"
+    df = spark.createDataFrame([(1, "http://d.example/", deep), (2, "http://l.example/", long), (3, "http://d.example/", "<article>short</article>")], "page_id long, url string, html string")
+    got = {r.page_id: r.text for r in W.extract_main_text(df).collect()}
+    assert got[1] == "\n\n".join(["x"] * 1200 + ["end"] + ["y"] * 1200) and got[3] == "short"
+    assert got[2] == "\n\n".join(f"line {i}" for i in range(20_000))
+
+
+def test_templates_do_not_depend_on_the_order_of_rows(spark):
+    pages = [(i, "h", f"<body><div><ul><li>a{i % 7}</ul></div><div><h1>t{i}</h1>{'<p>x' * (i % 5)}</div>{'<table><tr><td>z</table>' * (i % 3)}</body>") for i in range(60)]
+    made = set()
+    for seed in range(3):
+        rows = pages[:]
+        random.Random(seed).shuffle(rows)
+        made.add(bytes(W.induce_templates(spark.createDataFrame(rows, "page_id long, host string, html string")).first().template))
+    assert len({W.pickle.dumps((t.root, sorted((p, x[:5], sorted(x[5].items())) for p, x in t.stats.items()))) for t in map(W.Template, made)}) == 1
+
+
 def test_wrapper_induction_of_copies(spark):
     """Many copies of one page, marked or not, come out whole; so does a heading that all articles of a host share."""
     marked = lambda i: f"<html><body><nav>menu</nav><article><h1>Daily note</h1><p>Story {i}</p></article><footer>end</footer></body></html>"
