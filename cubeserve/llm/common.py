@@ -99,6 +99,30 @@ def written(df: DataFrame, spark, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def running(items, first, step, none, chunk: int = 256):
+    """Array of what a fold over an array gives out: step(state, item) is (next state, array to append).
+
+    What is given out gathers in chunks, so that a long array is not copied for every item; `none` is the empty array.
+    """
+
+    bound = lambda x, use: F.get(F.transform(F.array(x), use), F.lit(0))  # noqa: E731  evaluates x once, however often it is used
+
+    def inner(acc, item):
+        state, more = step(acc["s"], item)
+        return F.struct(state.alias("s"), F.concat(acc["out"], more).alias("out"))
+
+    def outer(acc, part):
+        made = F.aggregate(part, F.struct(acc["s"].alias("s"), none.alias("out")), inner)
+        return bound(made, lambda m: F.struct(m["s"].alias("s"), F.concat(acc["out"], F.array(m["out"])).alias("out")))
+
+    def whole(items):
+        begins = F.sequence(F.lit(1), F.greatest(F.size(items), F.lit(1)), F.lit(chunk))
+        start = F.struct(first.alias("s"), F.slice(F.array(none), 1, 0).alias("out"))
+        return F.flatten(F.aggregate(F.transform(begins, lambda b: F.slice(items, b, F.lit(chunk))), start, outer, lambda acc: acc["out"]))
+
+    return bound(items, whole)
+
+
 def held_out(doc_id, folds: int):
     """crc32 of the id's text modulo folds is 0; a null id counts as held out, so nothing is learnt from it."""
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % folds, F.lit(0)) == 0

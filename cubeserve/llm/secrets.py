@@ -11,7 +11,7 @@ offsets are code points, end exclusive; an empty table gives an empty result; ot
 
 from pyspark.sql import Column, DataFrame, functions as F
 
-from .common import pick, written
+from .common import pick, running, written
 
 #: Base patterns, in the order in which kinds of one start are listed. (pattern, group whose length counts, least length)
 BASE = {
@@ -39,14 +39,14 @@ def spans_of(text: Column, kind: str) -> Column:
     parts = F.split(F.regexp_replace(F.translate(text, MARK, OTHER), pattern, f"{MARK}$0{MARK}"), MARK)
     none = F.expr(f"cast(array() as {SPAN})")
 
-    def step(acc, part):
-        end = acc["at"] + F.length(part)
-        span = F.struct(acc["at"].alias("start"), F.lit(KINDS.index(kind)).alias("rank"), end.alias("end"))
-        keep = acc["inside"] & (F.length(F.regexp_extract(part, pattern, group)) >= least)
-        return F.struct(end.alias("at"), (~acc["inside"]).alias("inside"), F.when(keep, F.concat(acc["spans"], F.array(span))).otherwise(acc["spans"]).alias("spans"))
+    def step(state, part):
+        end = state["at"] + F.length(part)
+        span = F.struct(state["at"].alias("start"), F.lit(KINDS.index(kind)).alias("rank"), end.alias("end"))
+        keep = state["inside"] & (F.length(F.regexp_extract(part, pattern, group)) >= least)
+        return F.struct(end.alias("at"), (~state["inside"]).alias("inside")), F.when(keep, F.array(span)).otherwise(none)
 
-    start = F.struct(F.lit(0).alias("at"), F.lit(False).alias("inside"), none.alias("spans"))
-    return F.when(text.rlike(pattern), F.aggregate(parts, start, step, lambda acc: acc["spans"])).otherwise(none)
+    start = F.struct(F.lit(0).alias("at"), F.lit(False).alias("inside"))
+    return F.when(text.rlike(pattern), running(parts, start, step, none)).otherwise(none)
 
 
 def _blocks(parts: DataFrame, scope: int, reach: int) -> DataFrame:

@@ -256,6 +256,16 @@ def test_lm_adds_up_to_one():
         assert inside[lex.classes == k].sum() + lex.unknown[k] == pytest.approx(1)
 
 
+def test_many_spans_and_turns(spark):
+    """Texts of thousands of secrets and conversations of thousands of turns come out whole."""
+    text = " ".join(f"{i:030x}" for i in range(5000))
+    found = secrets.find_secrets(spark.createDataFrame([(1, text)], "doc_id long, text string")).first()
+    assert [(s.start, s.end) for s in found.base] == [m.span() for m in re.finditer("[0-9a-f]+", text)]
+    turns = spark.range(5001).selectExpr("1L AS conv_id", "id AS turn", "if(id % 2 = 0, 'user', 'assistant') AS role", "concat('say ', id) AS text")
+    back = chat_format.read_back(chat_format.format_conversations(turns)).first()
+    assert len(back.turns) == 5001 and back.loss_text == "".join(f"say {i}" for i in range(1, 5001, 2))
+
+
 def test_toxicity(spark):
     got = {r.doc_id: r for r in queries.op7_toxicity(spark, SF).collect()}
     labels = {r["doc_id"]: r["toxic"] for r in pq.read_table(f"{SF}/labels.parquet").to_pylist()}
