@@ -11,7 +11,7 @@ columns are ignored. A conversation is one output row, so its turns meet in one
 
 from pyspark.sql import Column, DataFrame, functions as F
 
-from .common import pick
+from .common import pick, running
 
 #: This template's marks, and strings that other chat templates use as controls.
 TURN, TEXT, PART, END = "<|turn|>", "<|text|>", "<|part|>", "<|end|>"
@@ -52,11 +52,13 @@ def format_conversations(rows: DataFrame, loss_role: str = "assistant", conv_id:
         F.array(piece(F.lit(END), no)),
     ))))
     out = runs.select("conv_id", pieces.alias("pieces"))
-    zero = F.struct(F.lit(0).alias("at"), F.expr("cast(array() as array<struct<start:int,end:int>>)").alias("spans"))
-    mask = F.aggregate("pieces", zero, lambda acc, p: F.struct(
-        (acc["at"] + F.length(p["s"])).alias("at"),
-        F.when(p["loss"], F.concat(acc["spans"], F.array(F.struct(acc["at"].alias("start"), (acc["at"] + F.length(p["s"])).alias("end"))))).otherwise(acc["spans"]).alias("spans"),
-    ), lambda acc: acc["spans"])
+    none = F.expr("cast(array() as array<struct<start:int,end:int>>)")
+
+    def covered(at, p):
+        end = at + F.length(p["s"])
+        return end, F.when(p["loss"], F.array(F.struct(at.alias("start"), end.alias("end")))).otherwise(none)
+
+    mask = running(F.col("pieces"), F.lit(0), covered, none)
     return out.select("conv_id", F.array_join(F.transform("pieces", lambda p: p["s"]), "").alias("formatted"), mask.alias("loss_mask"))
 
 
