@@ -83,7 +83,7 @@ def find_benchmark_passages(docs: DataFrame, benchmark: DataFrame, window: int =
         fold = _fold_table()
         for batch in batches:
             n_words, n_hit, named, spans = [], [], [], []
-            for _, _, texts in text_slices(batch.column(1), SLICE_BYTES if len(parts) == 1 else 1 << 62):  # several automata are built once a batch
+            for _, _, texts in text_slices(batch.column(1), SLICE_BYTES if len(parts) == 1 else 16 * SLICE_BYTES):  # several automata are built again for each slice
                 folded = [x.translate(fold) for x in texts]
                 count, hits, found = [0] * len(folded), [[] for _ in folded], [set() for _ in folded]
                 for k, part in enumerate(parts):
