@@ -84,7 +84,7 @@ def probe(buckets, ids: np.ndarray, queries: np.ndarray, floor: np.ndarray, k: i
 def exact_top_k(vectors: DataFrame, is_query: Column, k: int = 5, scale: int = 256, vec_id: str = "vec_id", embedding: str = "embedding", query_bytes: int = QUERY_BYTES) -> DataFrame:
     """query_id, rank, vec_id, score of the k candidates of greatest integer inner product for each query row."""
     spark = vectors.sparkSession
-    rows = pick(vectors.where(F.coalesce(is_query, F.lit(False)) | F.lit(True)), vec_id=vec_id, embedding=embedding)
+    rows = pick(vectors, vec_id=vec_id, embedding=embedding)
     rows = rows.where(F.col("vec_id").isNotNull() & _usable(F.col("embedding"))).select("vec_id", F.size("embedding").alias("dim"), quantised(F.col("embedding"), scale).alias("q"))
     rows = rows.withColumn("norm", F.sqrt(F.aggregate("q", F.lit(0.0), lambda a, v: a + v * v)))
     chosen = pick(vectors.where(is_query), vec_id=vec_id, embedding=embedding).where(F.col("vec_id").isNotNull() & _usable(F.col("embedding"))).select("vec_id", F.size("embedding").alias("dim"), quantised(F.col("embedding"), scale).alias("q"))
@@ -124,7 +124,7 @@ def exact_top_k(vectors: DataFrame, is_query: Column, k: int = 5, scale: int = 2
                         raised[0][j] = best = sorted(raised[0][j] + found, key=lambda x: (-x[0], x[1]))[:k]
                         if len(best) == k:
                             raised[1][j] = max(raised[1][j], best[-1][0])
-            found = [(dim * 2**40 + j + b * 2**32, int(shared.value[dim][0][j]), v, s) for dim, (lists, _) in held.items() for j, x in enumerate(lists) for s, v in x]
+            found = [(b << 40 | dim << 24 | j, int(shared.value[dim][0][j]), v, s) for dim, (lists, _) in held.items() for j, x in enumerate(lists) for s, v in x]
             yield pa.RecordBatch.from_arrays([pa.array([f[i] for f in found], pa.int64()) for i in range(4)], names=["number", "query_id", "vec_id", "score"])
 
         part = dealt.select("vec_id", "dim", "q", "norm").mapInArrow(search, "number long, query_id long, vec_id long, score long")
