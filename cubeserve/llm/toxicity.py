@@ -24,11 +24,11 @@ import xxhash
 from pyspark import cloudpickle
 from pyspark.sql import DataFrame, functions as F
 
-from .common import carried, held_out, passed, pick, text_slices, worker_cache, written
+from .common import carried, held_out, passed, pick, release_caches, text_slices, worker_cache, written
 from .decontaminate import _fold_table
 
 #: Bound of the labelled sample (each label), neighbours, examples in a block, chi-square of half weight, words a worker remembers, texts scored together.
-PER_CLASS, NEIGHBOURS, BLOCK, HALF_CHI2, REMEMBERED, BATCH = 2000, 15, 512, 30.0, 200_000, 64
+PER_CLASS, NEIGHBOURS, BLOCK, HALF_CHI2, REMEMBERED, BATCH = 2000, 15, 512, 30.0, 100_000, 64
 #: Least factor of a feature's weight, whatever its chi-square.
 LEAST_WEIGHT = 0.01
 #: Lengths in bytes of the word beginnings that are features (marked by a ^).
@@ -107,15 +107,14 @@ class BlockMaxIndex:
     DENSE, SLACK = 2048, 1e-4
 
     def __init__(self, ids, vectors, block: int, n_terms: int = 0):
-        """vectors: a matrix example x term of rows of length 1 or 0, or (example, term, weight) of what is not 0 in it"""
+        """vectors: a matrix example x term of rows of length 1 or 0, or (example, term, weight) of what is not 0 in it, example by example"""
         self.ids, self.block = np.asarray(ids, dtype=np.int64), block
         if isinstance(vectors, np.ndarray):
             n_terms = vectors.shape[1]
             vectors = (*np.nonzero(vectors), vectors[np.nonzero(vectors)])
         n = len(self.ids)
-        order = np.lexsort((vectors[1], vectors[0]))  # by example: for exact cosines
-        self.own_term, self.own_weight = vectors[1][order].astype(np.int32), vectors[2][order].astype(np.float64)
-        self.own = np.searchsorted(vectors[0][order], np.arange(n + 1))
+        self.own_term, self.own_weight = vectors[1].astype(np.int32, copy=False), vectors[2].astype(np.float64, copy=False)  # by example: for exact cosines
+        self.own = np.searchsorted(vectors[0], np.arange(n + 1))
         self.blocks, self.n_terms = -(-n // block), n_terms
         often = np.bincount(vectors[1], minlength=n_terms)
         dense = np.sort(np.argsort(-often, kind="stable")[: self.DENSE])
@@ -127,14 +126,13 @@ class BlockMaxIndex:
         self.matrix[vectors[0][at >= 0], at[at >= 0]] = vectors[2][at >= 0]
         edges = np.arange(0, n, block)
         self.peaks = np.maximum.reduceat(self.matrix, edges, axis=0) if n and len(dense) else np.zeros((self.blocks, len(dense)), dtype=np.float32)
-        example, term, weight = (x[at < 0] for x in vectors)
-        order = np.lexsort((example, term))
-        self.example, term, self.weight = example[order].astype(np.int64), term[order], weight[order].astype(np.float64)
-        run = term * max(1, self.blocks) + self.example // block
-        begin = np.flatnonzero(np.diff(run, prepend=-1))
-        self.begin = np.append(begin, len(run))  # of runs, in the postings
+        at = np.flatnonzero(at < 0)
+        at = at[np.argsort(vectors[1][at], kind="stable")]
+        self.example, self.weight, term = vectors[0][at].astype(np.int32), vectors[2][at].astype(np.float32), vectors[1][at]
+        begin = np.flatnonzero((np.diff(term, prepend=-1) != 0) | (np.diff(self.example // block, prepend=-1) != 0))
+        self.begin = np.append(begin, len(term)).astype(np.int32)  # of runs, in the postings
         self.at_block = (self.example[begin] // block).astype(np.int16)
-        self.maxima = np.maximum.reduceat(self.weight, begin) if len(begin) else np.zeros(0)
+        self.maxima = np.maximum.reduceat(self.weight, begin) if len(begin) else np.zeros(0, dtype=np.float32)
         self.first = np.searchsorted(term[begin], np.arange(n_terms + 1))  # of terms, in the runs
 
     def nearest(self, queries: list, k: int, leave=None) -> list:
@@ -233,10 +231,10 @@ class Model:
     def ready(self) -> "Model":
         """Builds the index where it is needed: it is not part of what is sent."""
         if self.index is None:
-            of = np.repeat(np.arange(len(self.ids)), self.sizes)
+            of = np.repeat(np.arange(len(self.ids), dtype=np.int32), self.sizes)
             weight = self.times * self.factor[self.term]
             weight /= np.sqrt(np.bincount(of, weight**2, minlength=len(self.ids)))[of]
-            self.index = BlockMaxIndex(self.ids, (of, self.term.astype(np.int64), weight), self.block, len(self.hashes))
+            self.index = BlockMaxIndex(self.ids, (of, self.term, weight), self.block, len(self.hashes))
         return self
 
     def left_out(self, numbers) -> list:
@@ -338,7 +336,14 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", folds: int =
 
 def _fetched(shared, token: str):
     """The model with its index, one in a worker process."""
-    return worker_cache("toxicity", token, lambda: pickle.loads(shared.value).ready())
+
+    def make():
+        made = pickle.loads(shared.value).ready()
+        shared.__dict__.pop("_value", None)  # its bytes are not needed any more
+        release_caches("toxicity")
+        return made
+
+    return worker_cache("toxicity", token, make)
 
 
 def _calibrated(spark, model: Model) -> Model:
@@ -367,7 +372,7 @@ def score_toxicity(docs: DataFrame, model: Model, threshold: float = 0.5, doc_id
             out = []
             for _, _, texts in text_slices(batch.column(1), 1 << 20):
                 keys = [xxhash.xxh3_128_digest(x) for x in texts]  # copies are scored once
-                if len(done) > 20_000:
+                if len(done) > 5_000:
                     done.clear()
                 new = {k: x for k, x in zip(keys, texts) if k not in done}
                 done.update(zip(new, fit.score(known.counts([x.translate(fold) for x in new.values()]))))
