@@ -11,9 +11,14 @@ from pyspark.sql import DataFrame, functions as F, types as T
 
 
 def pick(df: DataFrame, carry: bool = False, **columns: str) -> DataFrame:
-    """The named columns under fixed names; all else, clashing names included, stays behind, or with carry in one struct `row`."""
+    """The named columns under fixed names; all else, clashing names included, stays behind, or with carry in one struct `row`.
+
+    A carried string `text` is not sent twice: `texts_of` finds it in the row.
+    """
     kinds = {"doc_id": "long", "vec_id": "long", "page_id": "long", "conv_id": "long", "turn": "long"}
     whole = [F.struct(*[df[c] for c in df.columns]).alias("row")] if carry else []
+    if carry and df.schema[columns["text"]].dataType == T.StringType():
+        columns.pop("text")
     return df.select(*[df[name].cast(kinds.get(fixed, "string") if fixed != "embedding" else df.schema[name].dataType).alias(fixed) for fixed, name in columns.items()], *whole)
 
 
@@ -24,11 +29,16 @@ def carried(ddl: str, df: DataFrame, carry: bool) -> T.StructType:
 
 
 def passed(batch, columns: list, names: list):
-    """A batch of new columns, followed by the carried rows if the input has them (as its third column)."""
-    more = [batch.column(2)] if batch.num_columns > 2 else []
+    """A batch of new columns, followed by the carried rows if the input has them."""
+    more = [batch.column("row")] if "row" in batch.schema.names else []
     return pa.RecordBatch.from_arrays([*columns, *more], names=[*names, "row"][: len(columns) + len(more)])
 
 
+def texts_of(batch, text: str):
+    """The texts of a batch that `pick` made, wherever they are."""
+    return batch.column("text") if "text" in batch.schema.names else batch.column("row").field(text)
+
+
 def worker_cache(slot: str, token, make):
     """A value kept in a Python worker process from task to task; a slot holds that of its latest token only.
 

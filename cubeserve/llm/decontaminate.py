@@ -17,7 +17,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
-from .common import carried, passed, pick, text_slices, worker_cache
+from .common import carried, passed, pick, release_caches, text_slices, texts_of, worker_cache
 
 #: Patterns of one automaton come from at most so many bytes of benchmark text; beyond it more automata are made.
 SHARD_BYTES = 32 << 20
@@ -81,9 +81,10 @@ def find_benchmark_passages(docs: DataFrame, benchmark: DataFrame, window: int =
 
     def scan(batches):
         fold = _fold_table()
+        release_caches("benchmark")  # what earlier operators left goes before the first batch comes
         for batch in batches:
             n_words, n_hit, named, spans = [], [], [], []
-            for _, _, texts in text_slices(batch.column(1), SLICE_BYTES if len(parts) == 1 else 16 * SLICE_BYTES):  # several automata are built again for each slice
+            for _, _, texts in text_slices(texts_of(batch, text), SLICE_BYTES if len(parts) == 1 else 16 * SLICE_BYTES):  # several automata are built again for each slice
                 folded = [x.translate(fold) for x in texts]
                 count, hits, found = [0] * len(folded), [[] for _ in folded], [set() for _ in folded]
                 for k, part in enumerate(parts):

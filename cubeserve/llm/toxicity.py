@@ -24,7 +24,7 @@ import xxhash
 from pyspark import cloudpickle
 from pyspark.sql import DataFrame, functions as F
 
-from .common import carried, held_out, passed, pick, release_caches, text_slices, worker_cache, written
+from .common import carried, held_out, passed, pick, release_caches, text_slices, texts_of, worker_cache, written
 from .decontaminate import _fold_table
 
 #: Bound of the labelled sample (each label), neighbours, examples in a block, chi-square of half weight, words a worker remembers, texts scored together.
@@ -317,6 +317,7 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", folds: int =
 
     def count(batches):
         fold = _fold_table()
+        release_caches("toxicity")  # what earlier operators left goes before the first batch comes
         for batch in batches:
             for i, x in enumerate(chain.from_iterable(texts for _, _, texts in text_slices(batch.column(2), 4 << 20))):
                 own: Counter = Counter()
@@ -370,7 +371,7 @@ def score_toxicity(docs: DataFrame, model: Model, threshold: float = 0.5, doc_id
         known, done = worker_cache("toxicity words", token, lambda: Terms(fit.hashes)), {}
         for batch in batches:
             out = []
-            for _, _, texts in text_slices(batch.column(1), 1 << 20):
+            for _, _, texts in text_slices(texts_of(batch, text), 1 << 20):
                 keys = [xxhash.xxh3_128_digest(x) for x in texts]  # copies are scored once
                 if len(done) > 5_000:
                     done.clear()
