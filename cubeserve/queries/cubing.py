@@ -113,3 +113,8 @@ def cube_docs(spark, sf_dir):
 def cube_ad_month_from_day(spark, sf_dir):
     day = cubes.build_cube(ads(spark, sf_dir), cubes.CubeDef("cube_ad_day", ("advertiser_id", "campaign_id"), cubes.ADS, "day", "ts", "day"))
     return cubes.rollup_from(day, cubes.CubeDef("cube_ad_month", ("advertiser_id",), cubes.ADS, "month", "ts"))
+
+
+@query(sql("SELECT day AS period, advertiser_id, CAST(sum(impressions) AS BIGINT) AS impressions, CAST(sum(clicks) AS BIGINT) AS clicks, CAST(sum(clicks_dedup) AS BIGINT) AS clicks_dedup, CAST(sum(actions) AS BIGINT) AS actions, CAST(sum(value_cents) AS BIGINT) AS value_cents FROM ads GROUP BY ALL", "ads"))
+def cube_ad_advertiser_day(spark, sf_dir):
+    return cubes.build_cube(ads(spark, sf_dir), cubes.CubeDef("cube_ad_advertiser_day", ("advertiser_id",), cubes.ADS, "day", "ts", "day"))

@@ -97,7 +97,7 @@ def stale_read(spark, sf_dir):
     return catalog.read("cube_ad_day", catalog.manifest_ids("cube_ad_day")[-2]).select("period", "advertiser_id", "campaign_id", *M)
 
 
-@query()
+@query(sql("SELECT m::INT AS manifest, strftime(day, '%Y-%m-%d') AS bucket, (max(batch) + 1)::INT AS version, count(DISTINCT (advertiser_id, campaign_id)) AS \"rows\" FROM delta, (SELECT unnest([2, 3]) AS m) WHERE batch < m GROUP BY m, day", "typed", "actions", more=DELTA))
 def snapshot_read(spark, sf_dir):
     catalog, _ = iterated(spark, sf_dir)
     ids = catalog.manifest_ids("cube_ad_day")
@@ -107,9 +107,10 @@ def snapshot_read(spark, sf_dir):
 
 @query(sql(f"SELECT * FROM ({DAY_SQL}) WHERE period >= DATE '2024-01-15'", "ads"))
 def retention_purge(spark, sf_dir):
-    """A retention of sixteen days: a manifest without the older buckets."""
-    catalog, _ = iterated(spark, sf_dir)
-    view = catalog.read("cube_ad_day", lo="2024-01-15")
+    """A retention of sixteen days: a manifest without the older buckets, which a plain read then follows."""
+    catalog = Catalog(spark, f"{files.shared_folder(spark)}/kept-{uuid.uuid4().hex}")
+    catalog.publish(maintain.AD_DAY, cubes.build_cube(ads(spark, sf_dir), maintain.AD_DAY))
+    view = catalog.read("cube_ad_day", catalog.purge("cube_ad_day", "2024-01-15"))
     return view.select("period", "advertiser_id", "campaign_id", *M)
 
 

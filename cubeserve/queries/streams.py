@@ -40,6 +40,25 @@ def stream_daily_counts(spark, sf_dir):
     return rows.select(F.to_date("start").alias("day"), "event_type", "n")
 
 
+@query(sql("SELECT day + i::INT AS window_end, event_type, CAST(sum(n) AS BIGINT) AS n FROM (SELECT day, event_type, count(*) AS n FROM typed GROUP BY ALL), range(0, 7) r(i) GROUP BY ALL", "typed"))
+def stream_sliding(spark, sf_dir):
+    rows = _run(spark, sf_dir, jobs.sliding, "complete")
+    return rows.select(F.date_sub(F.to_date("end"), 1).alias("window_end"), "event_type", "n")
+
+
+@query(sql("SELECT user_id, min(ts) AS begins, count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS visit FROM (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM typed)) GROUP BY user_id, visit", "typed"))
+def stream_sessions(spark, sf_dir):
+    rows = _run(spark, sf_dir, jobs.sessions, "complete")
+    return rows.select("user_id", F.col("begins").cast("timestamp_ntz").alias("begins"), "n")
+
+
+@query(sql("SELECT event_id, c_mktsegment FROM typed JOIN customer ON user_id = c_custkey WHERE event_type = 'purchase'", "typed"))
+def stream_static_join(spark, sf_dir):
+    """Arriving beacons with the segment of their user, out of a table that does not stream."""
+    customers = table(spark, sf_dir, "customer").select("c_custkey", "c_mktsegment")
+    return _run(spark, sf_dir, lambda e: jobs.with_static(e.where("event_type = 'purchase'"), customers, "user_id", "c_custkey").select("event_id", "c_mktsegment"))
+
+
 @query(sql(_any(3, "advertiser_id"), "typed"))
 def stream_dedup(spark, sf_dir):
     with jobs.rocksdb(spark):

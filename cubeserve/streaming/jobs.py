@@ -163,6 +163,11 @@ def views_then_clicks(events: DataFrame, within: str = "1 day") -> DataFrame:
     return views.join(clicks, (F.col("user_id") == F.col("u")) & (F.col("advertiser_id") == F.col("a")) & near).select("view_id", "click_id")
 
 
+def with_static(events: DataFrame, static: DataFrame, key: str, static_key: str) -> DataFrame:
+    """Stream-static inner join: each micro-batch meets the table as it then is; no state."""
+    return events.join(static, F.col(key) == F.col(static_key)).drop(static_key)
+
+
 def maintain_views(events: DataFrame, pipeline: AdPipeline, checkpoint: str):
     """Publishes one iteration for each micro-batch; a replayed one finds its number in the manifest and does nothing."""
     write = events.drop("at").writeStream.foreachBatch(lambda batch, ident: pipeline.run_iteration(int(ident), batch) and None)

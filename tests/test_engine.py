@@ -374,3 +374,53 @@ def test_portal_functions(spark):
 
     got = {r.l_returnflag: r.m for r in portal.user_measure(table(spark, SF1, "lineitem"), ["l_returnflag"], "l_quantity", middle, "m").collect()}
     assert set(got) == {"A", "N", "R"} and all(0 < v < 51 for v in got.values())
+
+
+@pytest.mark.parametrize("kind", ["parquet", "orc", "json", "csv"])
+def test_export_round_trip(spark, tmp_path, kind):
+    from cubeserve.sources import sinks
+
+    df = table(spark, SF1, "nation").select("n_nationkey", "n_name", "n_regionkey")
+    sinks.export(df, f"{tmp_path}/out", kind, ("n_regionkey",))
+    back = spark.read.format(kind).schema(df.schema).option("header", True).load(f"{tmp_path}/out").select(*df.columns)
+    assert sorted(map(tuple, back.collect())) == sorted(map(tuple, df.collect()))
+    with pytest.raises(TypeError if kind == "csv" else ValueError):
+        sinks.export(df.withColumn("a", F.array(F.lit(1))), f"{tmp_path}/bad", kind if kind == "csv" else "xml")
+
+
+def test_bucketed_join_has_no_exchange(spark):
+    from cubeserve.sources import sinks
+
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", -1)
+    try:
+        a = sinks.bucketed(table(spark, SF1, "orders").select("o_orderkey", "o_custkey"), "cubeserve_orders_b", ("o_orderkey",), 4)
+        b = sinks.bucketed(table(spark, SF1, "lineitem").select("l_orderkey", "l_suppkey"), "cubeserve_lines_b", ("l_orderkey",), 4)
+        joined = a.join(b, a.o_orderkey == b.l_orderkey)
+        assert "Exchange" not in joined._jdf.queryExecution().executedPlan().toString()
+        assert joined.count() == table(spark, SF1, "lineitem").count()
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+        for t in ("cubeserve_orders_b", "cubeserve_lines_b"):
+            spark.sql(f"DROP TABLE IF EXISTS {t}")
+
+
+def test_late_rows_go_to_a_side_table(spark):
+    from cubeserve.streaming import jobs
+
+    events = front.typed(spark, SF1)
+    mark = 1_705_276_800_000_000  # 2024-01-15
+    late = jobs.late_rows(events, mark)
+    assert 0 < late.count() < events.count() and late.where("ts >= timestamp_ntz'2024-01-15'").count() == 0
+
+
+def test_sketches_keep_their_bounds(spark):
+    from cubeserve import registry
+
+    run = lambda n: registry.QUERIES[n](spark, SF)
+    exact = {r.view: r.rows for r in run("candidate_sizes").collect()}
+    assert all(abs(r.rows - exact[r.view]) <= 0.08 * exact[r.view] + 1 for r in run("candidate_size_estimates").collect())
+    values = front.typed(spark, SF)
+    for r in run("value_quantile_sketch").collect():
+        share = values.where(F.col("advertiser_id") == r.advertiser_id).agg(F.avg((F.col("value") <= r.estimate).cast("int")).alias("s")).first().s
+        assert abs(share - 0.5) < 0.05
