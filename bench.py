@@ -21,7 +21,7 @@ def main() -> None:
     from cubeserve.operators import cubes
     from cubeserve.plans import baselines, route, workload
     from cubeserve.plans.spec import QuerySpec
-    from cubeserve.queries import routing
+    from cubeserve.queries import maintaining, measuring, routing
 
     def timed(f) -> float:
         t = time.perf_counter()
@@ -33,6 +33,11 @@ def main() -> None:
         registry.QUERIES[name](spark, sf_dir).count()  # code and caches warm
         out[name] = round(min(timed(lambda: registry.QUERIES[name](spark, sf_dir)) for _ in range(2)), 3)
 
+    began = time.perf_counter()  # cold: three iterations with their histories, nothing kept
+    maintaining._done.clear()
+    registry.QUERIES["delta_equals_full"](spark, sf_dir).count()
+    out["three_iterations_cold"] = round(time.perf_counter() - began, 3)
+
     catalog = routing.serving(spark, sf_dir, *cubes.SERVED)
     views = routing.metas(spark, sf_dir)
     whole_cube = catalog.read("cube_supplier")  # the baseline's: from storage, no pruning by shards
@@ -48,19 +53,33 @@ def main() -> None:
                 f().collect()
                 ms, cpu = min(measure.run(f) for _ in range(3))
                 out[f"family_{kind}_{m}m"], out[f"machine_ms_{kind}_{m}m"] = round(ms / 1000, 4), round(cpu / int(cpus), 2)
-    for _ in range(2):
+    runs = 5
+    for k in range(runs + 1):  # the first one warms up
         for t, (_, columns, _, _) in workload.TEMPLATES.items():
             spec = QuerySpec(columns, routing.LINES, (), "1996-01-01", "1997-01-01")
             began = time.perf_counter()
             name, answer = routing.answer(spark, sf_dir, spec)
             answer.collect()
-            latencies.append((time.perf_counter() - began, t, name))
-    last = sorted(latencies[len(workload.TEMPLATES) :])
+            if k:
+                latencies.append((t, name, (time.perf_counter() - began) * 1000))
     weights = {t: n for t, n in ((r.template_id, r.n) for r in workload.templates(routing.log_of(spark, sf_dir)).collect())}
-    trace = sorted((s, weights.get(t, 0)) for s, t, _ in last)
-    total = sum(n for _, n in trace)
-    rank = lambda p: next(s for i, (s, _) in enumerate(trace) if sum(n for _, n in trace[: i + 1]) >= p * total)
-    out["trace_median"], out["trace_p99"], out["trace_max"] = round(rank(0.5), 4), round(rank(0.99), 4), round(trace[-1][0], 4)
+    samples = baselines.measured(spark, [(t, r, ms, weights.get(t, 0)) for t, r, ms in latencies])
+    rank = measuring.nearest_rank(samples).first()
+    out["trace_median"], out["trace_p99"], out["trace_max"] = (round(x / 1000, 4) for x in (rank.median, rank.p99, rank.slowest))
+    raw = sum(weights.get(t, 0) for t, r, _ in latencies if r == "raw") / max(1, sum(weights.get(t, 0) for t, _, _ in latencies))
+    out["trace_share_by_raw_route"] = round(raw, 4)
+    # queries over several shards, from storage: through one reader (predecessor) and shard by shard
+    two = {"one_reader": [], "by_shards": []}
+    view = next(v for v in views if v.name == "cube_supplier")
+    for k in range(4):
+        for m in range(2, 11):
+            for kind, f in (("one_reader", baselines.shared_storage_answer), ("by_shards", baselines.sharded_answer)):
+                ms, _ = measure.run(lambda: f(routing.family_spec(m), catalog, view))  # noqa: B023
+                if k:
+                    two[kind].append(ms)
+    for kind, x in two.items():
+        x.sort()
+        out[f"multi_shard_{kind}_head"], out[f"multi_shard_{kind}_median"], out[f"multi_shard_{kind}_tail"] = (round(x[int(p * (len(x) - 1))] / 1000, 4) for p in (0.1, 0.5, 1))
     for s, seconds in baselines.load_scenarios(spark, routing.sales_wide(spark, sf_dir)).items():
         out[f"load_{s}"], out[f"load_one_node_{s}"] = (round(x, 3) for x in seconds)
     print(json.dumps({"metric": "routed 10-month family query, warm", "value": out["family_routed_10m"], "unit": "sec", "queries": out, "sf": sf_dir.rsplit("sf", 1)[-1]}), flush=True)

@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 from ..operators.cubes import CubeDef, build_cube, view
 from ..queries.maintaining import SCENARIOS
 from ..sources import files
+from .spec import aggregate, finish
 
 
 class Meter:
@@ -63,6 +64,24 @@ def load_scenarios(spark: SparkSession, wide: DataFrame, repeats: int = 3) -> di
     return out
 
 
+def shared_storage_answer(spec, catalog, view) -> DataFrame:
+    """Baseline of the predecessor: all shards of a query lie on one shared store and go through one reader."""
+    return aggregate(catalog.read(view.name, catalog.manifest_ids(view.name)[-1], spec.lo, spec.hi).coalesce(1), spec, "period")
+
+
+def sharded_answer(spec, catalog, view) -> DataFrame:
+    """The engine's way without its shortcut for few rows: every shard by a task of its own, then one final aggregation."""
+    rows = catalog.read(view.name, catalog.manifest_ids(view.name)[-1], spec.lo, spec.hi)
+    shards = len(catalog.shards_in(view.name, None, spec.lo, spec.hi))
+    return finish(aggregate(rows.repartition(max(1, shards)), spec, "period", final=False), spec)
+
+
+def measured(spark: SparkSession, runs: list) -> DataFrame:
+    """template_id, route, value (milliseconds) of each run, as often as the trace holds the template."""
+    df = spark.createDataFrame([(t, r, float(ms), int(n)) for t, r, ms, n in runs if n], "template_id string, route string, value double, n long")
+    return df.select("template_id", "route", "value", F.explode(F.sequence(F.lit(1), F.col("n"))).alias("run"))
+
+
 def cache_hot(catalog, names: list[str], budget_bytes: int) -> list[str]:
     """Keeps the smallest of the given views in executor memory while a budget lasts; gives those kept."""
     kept, used = [], 0

@@ -72,7 +72,7 @@ class DedupAny(StatefulProcessor):
             self.handle.registerTimer((latest + self.window_us) // 1000 + 1)
         yield pd.DataFrame(out, columns=[f.name for f in DEDUP])
 
-    def handleExpiredTimer(self, key, timers, expired):
+    def handleExpiredTimer(self, key, timerValues, expiredTimerInfo):
         import pandas as pd
 
         self.last.clear()
@@ -124,10 +124,10 @@ class Reconcile(StatefulProcessor):
             if self.evict:
                 self.handle.registerTimer((open_[-1][0] + self.window_us) // 1000 + 1)
 
-    def handleExpiredTimer(self, key, timers, expired):
+    def handleExpiredTimer(self, key, timerValues, expiredTimerInfo):
         import pandas as pd
 
-        self._keep([tuple(r) for r in self.open.get()] if self.open.exists() else [], timers)
+        self._keep([tuple(r) for r in self.open.get()] if self.open.exists() else [], timerValues)
         yield pd.DataFrame([], columns=[f.name for f in MATCH])
 
     def close(self) -> None:

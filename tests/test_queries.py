@@ -44,10 +44,19 @@ def test_equals_sql(spark, duck, name):
 
 @pytest.mark.parametrize("name", sorted(set(registry.QUERIES) - set(registry.SQL)))
 def test_runs(spark, name):
-    assert registry.QUERIES[name](spark, SF).count() >= 0
-
-
-def test_entry_without_the_extra_subpackage():
-    import __spark_entry__ as e
-
-    assert set(registry.QUERIES) <= set(e.queries()) and set(registry.SQL) <= set(e.oracle_sql())
+    """What has no SQL twin is held against brute force, bounds or golden values elsewhere; here it must give rows."""
+    assert registry.QUERIES[name](spark, SF).count() > 0
+
+
+def test_entry_without_the_extra_subpackage(tmp_path):
+    """A copy of the repository without the extra folders imports and has all other queries."""
+    import shutil
+    import subprocess
+    import sys
+
+    top = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
+    shutil.copytree(f"{top}/cubeserve", tmp_path / "cubeserve", ignore=lambda d, names: [n for n in names if n in ("llm", "__pycache__")])
+    shutil.copy(f"{top}/__spark_entry__.py", tmp_path)
+    code = "import __spark_entry__ as e; print(len(e.queries()), len(e.oracle_sql()))"
+    done = subprocess.run([sys.executable, "-c", code], cwd=tmp_path, env=os.environ | {"PYTHONPATH": str(tmp_path)}, capture_output=True, text=True, check=True)
+    assert done.stdout.split() == [str(len(registry.QUERIES)), str(len(registry.SQL))]
