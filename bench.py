@@ -21,7 +21,7 @@ def main() -> None:
     from cubeserve.operators import cubes
     from cubeserve.plans import baselines, route, workload
     from cubeserve.plans.spec import QuerySpec
-    from cubeserve.queries import maintaining, measuring, routing
+    from cubeserve.queries import measuring, routing
 
     def timed(f) -> float:
         t = time.perf_counter()
@@ -30,14 +30,12 @@ def main() -> None:
 
     out: dict = {}
     for name in ("sales_wide_rollup", "dedup_any_w7", "dedup_kept_w7", "reconcile_recent_w7", "cube_supplier_month", "shared_grouping_sets", "shared_lattice", "shared_independent", "exact_views_small", "delta_equals_full", "stream_tumbling", "coverage_curve"):
+        began = time.perf_counter()
         registry.QUERIES[name](spark, sf_dir).count()  # code and caches warm
+        if name == "delta_equals_full":  # three iterations with their histories; the warm figure only reads their view
+            out["three_iterations_cold"] = round(time.perf_counter() - began, 3)
         out[name] = round(min(timed(lambda: registry.QUERIES[name](spark, sf_dir)) for _ in range(2)), 3)
 
-    began = time.perf_counter()  # cold: three iterations with their histories, nothing kept
-    maintaining._done.clear()
-    registry.QUERIES["delta_equals_full"](spark, sf_dir).count()
-    out["three_iterations_cold"] = round(time.perf_counter() - began, 3)
-
     catalog = routing.serving(spark, sf_dir, *cubes.SERVED)
     views = routing.metas(spark, sf_dir)
     whole_cube = catalog.read("cube_supplier")  # the baseline's: from storage, no pruning by shards
@@ -53,7 +51,7 @@ def main() -> None:
                 f().collect()
                 ms, cpu = min(measure.run(f) for _ in range(3))
                 out[f"family_{kind}_{m}m"], out[f"machine_ms_{kind}_{m}m"] = round(ms / 1000, 4), round(cpu / int(cpus), 2)
-    runs = 5
+    runs = 3
     for k in range(runs + 1):  # the first one warms up
         for t, (_, columns, _, _) in workload.TEMPLATES.items():
             spec = QuerySpec(columns, routing.LINES, (), "1996-01-01", "1997-01-01")
@@ -71,8 +69,8 @@ def main() -> None:
     # queries over several shards, from storage: through one reader (predecessor) and shard by shard
     two = {"one_reader": [], "by_shards": []}
     view = next(v for v in views if v.name == "cube_supplier")
-    for k in range(4):
-        for m in range(2, 11):
+    for k in range(3):
+        for m in (2, 6, 10):
             for kind, f in (("one_reader", baselines.shared_storage_answer), ("by_shards", baselines.sharded_answer)):
                 ms, _ = measure.run(lambda: f(routing.family_spec(m), catalog, view))  # noqa: B023
                 if k:
