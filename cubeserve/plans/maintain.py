@@ -68,6 +68,21 @@ class AdPipeline:
         return apply_delta(catalog, self.cube, delta, {"done": finish(catalog.state(name).get("done"), ident), "folders": folders})
 
 
+def rebuild(catalog: Catalog, cube: CubeDef, wide: DataFrame) -> None:
+    """The rejected alternative: the whole view computed again from all rows and published, whatever has changed."""
+    catalog.publish(cube, build_cube(wide, cube))
+
+
+def eager(catalog: Catalog, arrivals: list[tuple[object, DataFrame]], cube: CubeDef = AD_DAY) -> int:
+    """The rejected alternative: an iteration for every arrival (id, rows) at once; gives the rows written in all of them."""
+    pipeline, written = AdPipeline(catalog, cube), 0
+    for ident, rows in arrivals:
+        touched = pipeline.run_iteration(ident, rows)
+        shards = catalog.manifest(cube.name)
+        written += sum(shards[b].rows for b in touched)
+    return written
+
+
 def finish(done: dict | None, ident) -> dict:
     """Adds an id to the finished ones; consecutive numbers from 0 are kept as their end, so that numbered batches take no room."""
     upto, more = (done["upto"], list(done["more"])) if done else (0, [])

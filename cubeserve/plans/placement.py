@@ -65,3 +65,21 @@ def metadata_lag(writes: DataFrame) -> DataFrame:
     """replica, version, behind: writes (replica, version) applied so far, against the single writer's newest."""
     at = writes.groupBy("replica").agg(F.max("version").alias("version"))
     return at.crossJoin(at.agg(F.max("version").alias("newest"))).select("replica", "version", (F.col("newest") - F.col("version")).alias("behind"))
+
+
+def replace_replica(writes: DataFrame, dead: int) -> DataFrame:
+    """replica, version, copied_from: a new replica takes a dead one's number and starts from the newest live one (ties: smallest number)."""
+    live = writes.where(F.col("replica") != dead).groupBy("replica").agg(F.max("version").alias("version"))
+    newest = live.agg(F.max("version").alias("version"), F.max_by("replica", F.struct("version", -F.col("replica"))).alias("copied_from"))
+    return newest.where("version is not null").select(F.lit(dead).alias("replica"), "version", "copied_from")
+
+
+def least_loaded(assigned: DataFrame) -> DataFrame:
+    """shard, node: of each shard's copies the one on the node that holds the fewest rows (ties: smallest node)."""
+    load = assigned.groupBy("node").agg(F.sum("rows").alias("load"))  # a row for each node
+    return assigned.join(F.broadcast(load), "node").groupBy("shard").agg(F.min_by("node", F.struct("load", "node")).alias("node"))
+
+
+def pick_up(held: dict, newest: dict) -> list[tuple[str, int]]:
+    """(bucket, version) that a node must load to pass from the manifest it holds to the newest; metadata only."""
+    return sorted((b, s.version) for b, s in newest.items() if b not in held or held[b].version != s.version)

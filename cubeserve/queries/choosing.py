@@ -88,24 +88,34 @@ def exclusive_groups(spark, sf_dir):
     return spark.createDataFrame([(i, list(g)) for i, g in enumerate(groups)], "part int, columns array<string>")
 
 
+def space_plan(popular, used):
+    """For the n most popular columns, n from 1: their one cube, and the widest column sets inside them that are used together."""
+    for n in range(1, len(popular) + 1):
+        sets = [u for u in used if u <= set(popular[:n])]
+        yield tuple(sorted(popular[:n])), sorted({tuple(sorted(u)) for u in sets if not any(u < v for v in sets)})
+
+
 def _space(spark, sf_dir):
-    """n_columns, monolithic: rows of the one cube over the n most popular columns; split: of the groups of columns used together."""
+    """n_columns, monolithic: rows of the one cube over the n most popular columns; split: of the groups of columns used together.
+
+    All cubes are sized in one scan: grouping sets over the distinct keys, then a count for each set.
+    """
     log = log_of(spark, sf_dir)
     popular = [r.column for r in workload.column_popularity(log).orderBy("place").collect()]  # tens of columns
-    used = [set(r.columns) for r in workload.templates(log).collect()]
-    wide, out = sales_wide(spark, sf_dir), None
-    period = F.date_trunc("month", F.col("ship_ts"))
-    for n in range(1, len(popular) + 1):
-        have = set(popular[:n])
-        sets = [u for u in used if u <= have]
-        widest = sorted({tuple(sorted(u)) for u in sets if not any(u < v for v in sets)})
-        count = lambda dims: wide.select(period.alias("period"), *dims).distinct().agg(F.count("*").alias("r"))
-        split = count(popular[:1]).select(F.lit(0).cast("long").alias("r"))
-        for dims in widest:
-            split = split.unionByName(count(dims))
-        one = count(popular[:n]).select(F.lit(n).alias("n_columns"), F.col("r").alias("monolithic")).crossJoin(F.broadcast(split.agg(F.sum("r").alias("split"))))
-        out = one if out is None else out.unionByName(one)
-    return out.select("n_columns", "monolithic", "split", F.least("monolithic", "split").alias("least_rows"))
+    plan = list(space_plan(popular, [set(r.columns) for r in workload.templates(log).collect()]))
+    sets = sorted({one for one, _ in plan} | {dims for _, widest in plan for dims in widest})
+    period = F.date_trunc("month", F.col("ship_ts")).alias("period")
+    keys = sales_wide(spark, sf_dir).select(period, *popular).distinct()
+    grouped = keys.groupingSets([["period", *dims] for dims in sets], "period", *popular).agg(F.grouping_id().alias("gid"))
+    # one row for each set and key; grouping_id has a bit for each column that a set leaves out
+    bits = {c: 1 << (len(popular) - 1 - i) for i, c in enumerate(popular)}
+    sized = dict(grouped.groupBy("gid").count().collect())  # a row for each set
+    rows = {dims: sized.get(sum(b for c, b in bits.items() if c not in dims), 0) for dims in sets}
+    out = []
+    for n, (one, widest) in enumerate(plan, 1):
+        split = sum(rows[dims] for dims in widest)
+        out.append((n, rows[one], split, min(rows[one], split)))
+    return spark.createDataFrame(out, "n_columns int, monolithic long, split long, least_rows long")
 
 
 @query()

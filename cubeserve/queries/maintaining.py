@@ -128,6 +128,38 @@ def upsert_equals_rewrite(spark, sf_dir):
     return maintain.upsert(old, delta, maintain.AD_DAY).select("period", "advertiser_id", "campaign_id", *M)
 
 
+@query(sql(DAY_SQL, "ads"))
+def rebuild_equals_delta(spark, sf_dir):
+    """Rebuilding the whole view over what two iterations have left gives the rows that the third one would."""
+    catalog = Catalog(spark, f"{files.shared_folder(spark)}/rebuilt-{uuid.uuid4().hex}")
+    events = typed(spark, sf_dir)
+    pipeline = maintain.AdPipeline(catalog)
+    for i, (lo, hi) in enumerate(BATCHES[:2]):
+        pipeline.run_iteration(i, span(events, lo, hi))
+    maintain.rebuild(catalog, maintain.AD_DAY, ads(spark, sf_dir))
+    return catalog.read("cube_ad_day").select("period", "advertiser_id", "campaign_id", *M)
+
+
+ARRIVALS = ("2000-01-01", "2024-01-06", "2024-01-11", "2024-01-16", "2024-01-21", "2024-01-26", "2100-01-01")
+
+
+@query(sql(DAY_SQL, "ads"))
+def eager_equals_full(spark, sf_dir):
+    """An iteration for every five days of arrivals, instead of one when a job falls due."""
+    catalog = Catalog(spark, f"{files.shared_folder(spark)}/eager-{uuid.uuid4().hex}")
+    events = typed(spark, sf_dir)
+    maintain.eager(catalog, [(i, span(events, lo, hi)) for i, (lo, hi) in enumerate(zip(ARRIVALS, ARRIVALS[1:]))])
+    return catalog.read("cube_ad_day").select("period", "advertiser_id", "campaign_id", *M)
+
+
+@query(sql("SELECT strftime(day, '%Y-%m-%d') AS bucket, 3 AS version FROM delta WHERE batch = 2 GROUP BY ALL", "typed", "actions", more=DELTA))
+def node_pickup(spark, sf_dir):
+    """What a node loads that polls the manifest after the third iteration and holds the second's shards."""
+    catalog, _ = iterated(spark, sf_dir)
+    before, newest = (catalog.manifest("cube_ad_day", i) for i in catalog.manifest_ids("cube_ad_day")[-2:])
+    return spark.createDataFrame(placement.pick_up(before, newest), "bucket string, version int")
+
+
 JOBS = (("cube_ad_day", 1, "2024-01-30"), ("cube_ad_month", 30, "2024-01-05"), ("cube_supplier", 30, "2023-12-31"), ("cube_supplier_day", 1, "2024-01-31"))
 
 
@@ -221,6 +253,19 @@ def replica_lag(spark, sf_dir):
     return placement.metadata_lag(table(spark, sf_dir, "events").select((F.col("event_id") % 3).cast("int").alias("replica"), F.col("event_id").alias("version")))
 
 
+@query("SELECT 1 AS replica, max(event_id) AS version, (arg_max(event_id, event_id) % 3)::INT AS copied_from FROM events WHERE event_id % 3 <> 1 HAVING max(event_id) IS NOT NULL")
+def replica_replacement(spark, sf_dir):
+    """The second of the three metadata replicas is dead."""
+    writes = table(spark, sf_dir, "events").select((F.col("event_id") % 3).cast("int").alias("replica"), F.col("event_id").alias("version"))
+    return placement.replace_replica(writes, 1)
+
+
+@query(sql('SELECT shard, arg_min(node, (load, node)) AS node FROM repl JOIN (SELECT node, sum("rows") AS load FROM repl GROUP BY node) USING (node) GROUP BY shard', "wide", more=f"{SHARDS}, {PLACED}, {REPL}"))
+def replica_least_load(spark, sf_dir):
+    """The copy of each shard that a query reads when the choice looks at what the nodes hold."""
+    return placement.least_loaded(placement.replicas(placement.place(shards_of(spark, sf_dir))))
+
+
 @query(sql("SELECT 'cube_ad_day' AS view, max(ts) AS newest, date_sub('minute', max(ts), TIMESTAMP '2024-01-31 00:00:00') AS lag_minutes FROM typed", "typed"))
 def freshness_lag(spark, sf_dir):
     at = typed(spark, sf_dir).agg(F.max("ts").alias("newest"))

@@ -424,3 +424,73 @@ def test_sketches_keep_their_bounds(spark):
     for r in run("value_quantile_sketch").collect():
         share = values.where(F.col("advertiser_id") == r.advertiser_id).agg(F.avg((F.col("value") <= r.estimate).cast("int")).alias("s")).first().s
         assert abs(share - 0.5) < 0.05
+
+
+def test_space_curve_equals_direct_counts(spark):
+    """Each cube of the curve counted on its own by DuckDB, over the columns that the log itself makes popular."""
+    import duckdb
+
+    from cubeserve.plans import workload
+    from cubeserve.queries import base, choosing
+
+    con = duckdb.connect()
+    for name in ("lineitem", "orders", "customer", "part", "supplier", "nation", "region"):
+        con.execute(f"CREATE VIEW {name} AS SELECT * FROM '{SF}/{name}.parquet'")
+    con.execute("CREATE TABLE w AS " + base.sql("SELECT * FROM wide", "wide"))
+    count = lambda dims: con.execute(f"SELECT count(*) FROM (SELECT DISTINCT date_trunc('month', ship_ts), {', '.join(dims)} FROM w)").fetchone()[0]
+    log = choosing.log_of(spark, SF)
+    popular = [r.column for r in workload.column_popularity(log).orderBy("place").collect()]
+    used = [set(r.columns) for r in workload.templates(log).collect()]
+    want = []
+    for n in range(1, len(popular) + 1):
+        inside = {frozenset(u) for u in used if u <= set(popular[:n])}
+        split = sum(count(sorted(u)) for u in inside if not any(u < v for v in inside))
+        one = count(popular[:n])
+        want.append((n, one, split, min(one, split)))
+    assert [tuple(r) for r in choosing.space_curve(spark, SF).orderBy("n_columns").collect()] == want
+    coverage = {r.n_columns: r.coverage for r in workload.coverage_curve(log).collect()}
+    both = [(n, least, max(coverage[m] for m in coverage if m <= n)) for n, _, _, least in want if n in coverage]
+    assert [tuple(r) for r in choosing.space_coverage_curve(spark, SF).orderBy("n_columns").collect()] == both
+
+
+def test_exclusive_groups_part_the_columns(spark):
+    """No column is in two groups, none is lost, and columns of different groups are exclusive."""
+    from cubeserve.plans import workload
+    from cubeserve.queries import choosing
+
+    log = choosing.log_of(spark, SF)
+    groups = [set(r.columns) for r in choosing.exclusive_groups(spark, SF).collect()]
+    columns = sorted(c for g in groups for c in g)
+    assert columns == sorted({c for r in workload.templates(log).collect() for c in r.columns})
+    apart = {frozenset((r.a, r.b)) for r in workload.exclusive_pairs(log, 0.01).collect()}
+    assert all(frozenset((a, b)) in apart for i, g in enumerate(groups) for h in groups[i + 1 :] for a in g for b in h)
+
+
+def test_replicas_nodes_and_rebuilding(spark, tmp_path):
+    from collections import namedtuple
+
+    from cubeserve.plans import placement
+
+    writes = spark.createDataFrame([(0, 5), (0, 9), (1, 10), (2, 9)], "replica int, version long")
+    assert [tuple(r) for r in placement.replace_replica(writes, 1).collect()] == [(1, 9, 0)]
+    assert placement.replace_replica(writes.where("replica = 1"), 1).collect() == []
+    copies = spark.createDataFrame([("a", 4, 0, 1), ("a", 4, 1, 2), ("b", 3, 0, 1), ("b", 3, 1, 3), ("c", 3, 0, 2), ("c", 3, 1, 3)], "shard string, rows long, replica int, node int")
+    assert dict(placement.least_loaded(copies).collect()) == {"a": 1, "b": 3, "c": 3}
+    shard = namedtuple("shard", "version")
+    assert placement.pick_up({"x": shard(1), "y": shard(1)}, {"x": shard(1), "y": shard(2), "z": shard(1)}) == [("y", 2), ("z", 1)]
+
+
+def test_deferring_writes_less_than_eager(spark, tmp_path):
+    """The same rows arrive in three iterations or in one: equal views, more rows written by the eager way."""
+    from cubeserve.plans import maintain
+    from cubeserve.plans.catalog import Catalog
+    from cubeserve.queries import maintaining
+    from cubeserve.queries.front import typed
+
+    events, cuts = typed(spark, SF), ("2000-01-01", "2024-01-02", "2024-01-03", "2100-01-01")
+    rows, written = [], []
+    for name, edges in (("eager", cuts), ("deferred", (cuts[0], cuts[-1]))):
+        catalog = Catalog(spark, str(tmp_path / name))
+        written.append(maintain.eager(catalog, [(i, maintaining.span(events, lo, hi)) for i, (lo, hi) in enumerate(zip(edges, edges[1:]))]))
+        rows.append(sorted(map(tuple, catalog.read("cube_ad_day").select("period", "advertiser_id", "campaign_id", *maintaining.M).collect())))
+    assert rows[0] == rows[1] and written[0] > written[1] >= len(rows[1])
