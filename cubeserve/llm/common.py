@@ -9,6 +9,9 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, functions as F, types as T
 
+#: Setting by which Spark removes the shuffle files of a query when it ends.
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
 
 def pick(df: DataFrame, carry: bool = False, **columns: str) -> DataFrame:
     """The named columns under fixed names; all else, clashing names included, stays behind, or with carry in one struct `row`.
@@ -92,7 +95,8 @@ def slices(sizes, most: int):
 def written(df: DataFrame, spark, name: str) -> DataFrame:
     """Cuts the lineage: the rows as a Parquet table in the shared folder of spark.checkpoint.dir.
 
-    Where that setting is empty (tests on one machine), checkpoint() is given a temporary folder.
+    Where that setting is empty (tests on one machine), checkpoint() is given a temporary folder. Shuffle files of the
+    write go with it: they would otherwise stay until the driver happens to collect its garbage.
     """
     folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir", None)
     if not folder and spark.sparkContext._jsc.sc().getCheckpointDir().isDefined():
@@ -105,7 +109,12 @@ def written(df: DataFrame, spark, name: str) -> DataFrame:
         folder = tempfile.mkdtemp(prefix="cubeserve-")
         spark.sparkContext.setCheckpointDir(folder)
     path = f"{folder.rstrip('/')}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    before = spark.conf.get(CLEANUP, None)
+    spark.conf.set(CLEANUP, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.unset(CLEANUP) if before is None else spark.conf.set(CLEANUP, before)
     return spark.read.schema(df.schema).parquet(path)
 
 

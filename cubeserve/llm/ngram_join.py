@@ -37,8 +37,8 @@ from .common import byte_texts, pick, release_caches, slices, text_slices, writt
 
 #: Bytes of text shingled at a time, signatures packed before they are sent, bits of a bitmap for each element.
 TEXT_BYTES, PACK, BITS = 2 << 20, 1_000_000, 4
-#: Tiles up to so many sets give all their pairs at once; larger ones go through pivots. Members compared in one block, requests that are broadcast.
-SMALL, MEMBERS, BROADCAST_ROWS = 6, 512, 200_000
+#: Tiles up to so many sets give all their pairs at once; larger ones go through pivots. Members compared in one block, requests that are broadcast, links that the driver follows (16 bytes each).
+SMALL, MEMBERS, BROADCAST_ROWS, DRIVER_LINKS = 6, 512, 200_000, 500_000
 BAND_GROWTH = 1.5
 
 
@@ -378,9 +378,31 @@ def folded(x: np.ndarray, y: np.ndarray):
     return x, y
 
 
+def least_reachable(a: np.ndarray, b: np.ndarray):
+    """(nodes, labels): the least node reachable over undirected links."""
+    nodes, at = np.unique(np.concatenate((a, b)), return_inverse=True)
+    u, v, label = at[: len(a)], at[len(a) :], np.arange(len(nodes))
+    while True:
+        low, new = np.minimum(label[u], label[v]), label.copy()
+        for side in (u, v, label[u], label[v]):
+            np.minimum.at(new, side, low)
+        new = new[new]
+        if np.array_equal(new, label):
+            return nodes, nodes[label]
+        label = new
+
+
 def components(links: DataFrame, most_rounds: int = 60) -> DataFrame:
-    """(node, label): the least node reachable over undirected links (a, b). Labels spread to neighbours, then jump to their own label's label."""
+    """(node, label): the least node reachable over undirected links (a, b). Labels spread to neighbours, then jump to their own label's label.
+
+    Up to DRIVER_LINKS links are followed by the driver: that takes a few stages, not a few for each round.
+    """
     spark = links.sparkSession
+    if links.count() <= DRIVER_LINKS:
+        got = links.select("a", "b").toArrow()
+        nodes, labels = least_reachable(*(got.column(i).to_numpy() for i in (0, 1)))
+        made = pa.table({"node": pa.array(nodes, pa.int64()), "label": pa.array(labels, pa.int64())})
+        return written(spark.createDataFrame(made), spark, "labels")
     edges = written(links.select(F.col("a").alias("u"), F.col("b").alias("v")).union(links.select("b", "a")).distinct(), spark, "edges")
     labels = written(edges.groupBy(F.col("u").alias("node")).agg(F.min(F.least("u", "v")).alias("label")), spark, "labels")
     total = lambda df: df.agg(F.sum(F.col("label").cast("decimal(38,0)"))).first()[0]
@@ -486,6 +508,7 @@ def jaccard_join(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100, eve
 
     The links join every component; with every_link=True they are all pairs of different sets that reach num/den.
     """
+    release_caches()  # what earlier operators left in the driver
     spark = docs.sparkSession
     rows = pick(docs, doc_id=doc_id, text=text)
     bands = Bands(num, den)

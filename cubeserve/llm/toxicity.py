@@ -332,7 +332,12 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", folds: int =
     ids, y, hashes, times = (got.column(i).to_pylist() for i in range(4))
     used = Counter(y)
     del got
-    return _calibrated(spark, Model([(i, c, total[c] / used[c], np.frombuffer(h, dtype="<u8"), np.frombuffer(n, dtype="<i4")) for i, c, h, n in zip(ids, y, hashes, times)], calibrate=False))
+    examples = [(i, c, total[c] / used[c], np.frombuffer(h, dtype="<u8"), np.frombuffer(n, dtype="<i4")) for i, c, h, n in zip(ids, y, hashes, times)]
+    del hashes, times
+    model = Model(examples, calibrate=False)
+    del examples
+    release_caches("toxicity")  # the driver's memory is small, too
+    return _calibrated(spark, model)
 
 
 def _fetched(shared, token: str):

@@ -130,3 +130,31 @@ def test_similar_sets_share_a_tile(num):
         tiles, owners, (number, _, _) = J.signatures(np.concatenate((a, b)), np.array([0, len(a), len(a) + len(b)]), bands)
         assert set(tiles[number[owners] == 0].tolist()) & set(tiles[number[owners] == 1].tolist())
         assert J.possible(len(a), len(b), J.signature_map(a), J.signature_map(b), num, 100)
+
+
+def test_components_by_driver_and_by_rounds(spark, monkeypatch):
+    """Few links take a few jobs, however long the chains; both ways give the same labels."""
+    rng = random.Random(3)
+    links = [(i, i + 1) for i in range(-40, 40)] + [(rng.randrange(10**6, 10**6 + 300), rng.randrange(10**6, 10**6 + 300)) for _ in range(200)]
+    rng.shuffle(links)
+    top = {x: x for pair in links for x in pair}
+    for _ in top:
+        for a, b in links:
+            top[a] = top[b] = min(top[a], top[b])
+    df = spark.createDataFrame(links, "a long, b long")
+    jobs = lambda: len(spark.sparkContext.statusTracker().getJobIdsForGroup("components"))
+    spark.sparkContext.setJobGroup("components", "")
+    got = J.components(df)
+    assert jobs() <= 8
+    spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
+    assert {r.node: r.label for r in got.collect()} == top
+    assert J.components(df.limit(0)).collect() == []
+    monkeypatch.setattr(J, "DRIVER_LINKS", 0)
+    assert {r.node: r.label for r in J.components(df).collect()} == top
+
+
+def test_rounds_of_many_links(spark, monkeypatch):
+    monkeypatch.setattr(J, "DRIVER_LINKS", 0)
+    docs = corpus(4)
+    classes, _ = J.jaccard_join(spark.createDataFrame([(d, t, "x", 1) for d, t in docs], SCHEMA).repartition(3))
+    assert {r.doc_id: (r.n_shingles, r.component_id) for r in classes.collect()} == brute(docs)[0]

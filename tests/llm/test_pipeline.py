@@ -1,13 +1,17 @@
 """The pipeline's stages against plain rules on small tables, and its edges."""
 
 import hashlib
+import time
+from pathlib import Path
 
 import numpy as np
 from cubeserve import _tokenizer_assets as P
 import pyarrow.parquet as pq
+from pyspark.sql import functions as F
 
 import corpus_pipeline
-from cubeserve.llm.common import written
+from cubeserve.llm import toxicity
+from cubeserve.llm.common import CLEANUP, release_caches, written
 
 SF = "/root/testdata/sf0.01"
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
@@ -64,3 +68,27 @@ def test_one_id_on_different_texts(spark):
     got = corpus_pipeline.keep_one_of_each_group(spark, docs, SF)
     assert got.columns == COLUMNS
     assert sorted((r.doc_id, r.text) for r in got.collect()) == sorted([(1, b), (5, a), (7, c), (7, d), (8, ""), (9, "alone")])
+
+
+def test_written_leaves_no_shuffle_files(spark):
+    """Shuffle files of an intermediate table go with its write, and the setting is as before."""
+    files = lambda: {f.name for d in spark.sparkContext._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().localDirs() for f in Path(d.getPath()).rglob("shuffle_*")}
+    before, setting = files(), spark.conf.get(CLEANUP)
+    table = written(spark.range(1000).groupBy((F.col("id") % 7).alias("k")).count(), spark, "grouped")
+    for _ in range(50):
+        if files() <= before:
+            break
+        time.sleep(0.2)
+    assert files() <= before and spark.conf.get(CLEANUP) == setting
+    assert sum(r["count"] for r in table.collect()) == 1000
+
+
+def test_training_frees_the_driver(spark):
+    """What training took on the driver is handed back: a process that trained three times holds little more than one that trained once."""
+    docs, labels = spark.read.parquet(f"{SF}/documents.parquet"), spark.read.parquet(f"{SF}/labels.parquet")
+    held = []
+    for _ in range(3):
+        toxicity.train(docs, labels)
+        release_caches()
+        held.append(int(Path("/proc/self/statm").read_text().split()[1]) * 4096 / 1e6)
+    assert held[2] < held[0] + 40
