@@ -198,6 +198,37 @@ def _summarise(rows: DataFrame, n: int) -> DataFrame:
     return rows.mapInArrow(run, "doc_id long, n_shingles long, set_id long, bits binary")
 
 
+def packed(key: np.ndarray, owners: np.ndarray, ids: np.ndarray, margin: np.ndarray, band: np.ndarray) -> bytes:
+    """The tiles (48 bits of key) of one bucket, sorted by owner, with ids, margins and bands of the entries they belong to.
+
+    Entries of one set stand together in ids, and its id is sent once.
+    """
+    first = np.flatnonzero(np.diff(owners, prepend=-1))  # of entries
+    used, often = owners[first], np.diff(np.append(first, len(owners)))
+    new = np.append(True, ids[used[1:]] != ids[used[:-1]])
+    short = lambda x: x.astype("<i4" if x.max() > 32767 or x.min() < -32768 else "<i2")
+    columns = short(margin[used]), short(often), band[used].astype("u1"), new, ids[used[new]], (key & np.uint64(0xFFFFFFFF)).astype("<u4"), ((key >> np.uint64(32)) & np.uint64(0xFFFF)).astype("<u2")
+    head = np.array([len(used), int(new.sum()), len(key), columns[0].itemsize, columns[1].itemsize], dtype="<i4")
+    return b"".join(c.tobytes() for c in (head, *columns))
+
+
+def unpacked(blob: bytes):
+    """((ids, margins, bands) of the entries, keys, owners) of what `packed` made."""
+    o = 0
+
+    def column(kind, count):
+        nonlocal o
+        x = np.frombuffer(blob, dtype=kind, count=count, offset=o)
+        o += x.nbytes
+        return x
+
+    k, distinct, m, wide, long = column("<i4", 5).tolist()
+    margin, often, band, new = column(f"<i{wide}", k), column(f"<i{long}", k), column("u1", k), column(bool, k)
+    ids = column(np.uint64, distinct)[np.cumsum(new) - 1]
+    low, high = column("<u4", m), column("<u2", m)
+    return (ids, margin.astype(np.int32), band), high.astype(np.uint64) << np.uint64(32) | low, np.repeat(np.arange(k), often)
+
+
 def _tiles(rows: DataFrame, n: int, bands: Bands, parts: int) -> DataFrame:
     """Rows (kind, tile, a, b, band, margin): 0: compare set b with the pivot a; 1: another pair of a small tile; 2: entry (a, band) lies in a large tile."""
 
@@ -206,25 +237,25 @@ def _tiles(rows: DataFrame, n: int, bands: Bands, parts: int) -> DataFrame:
             if held:
                 tiles, owners = np.concatenate([h[0] for h in held]), np.concatenate([h[1] for h in held])
                 ids, band, margin = (np.concatenate([h[i] for h in held]) for i in (2, 3, 4))
-                bucket = tiles % np.uint64(parts)
-                order = np.argsort(bucket, kind="stable")
+                place = np.argsort(ids, kind="stable")  # entries of one set stand together
+                ids, band, margin, rank = ids[place], band[place], margin[place], np.empty(len(place), dtype=np.int64)
+                rank[place] = np.arange(len(place))
+                bucket, owners = (tiles % np.uint64(parts)).astype(np.int64), rank[owners]
+                order = np.argsort(bucket * len(ids) + owners)
                 cuts = np.searchsorted(bucket[order], np.arange(parts + 1))
                 got = [i for i in range(parts) if cuts[i] < cuts[i + 1]]
                 for lo in range(0, len(got), 64):
                     blobs = []
                     for i in got[lo : lo + 64]:
                         at = order[cuts[i] : cuts[i + 1]]
-                        used, place = np.unique(owners[at], return_inverse=True)
-                        key = tiles[at] // np.uint64(parts)  # 48 bits of it beside the bucket
-                        columns = (np.array([len(used), len(at)], dtype="<i8"), ids[used], margin[used].astype("<i4"), band[used].astype("u1"), (key & np.uint64(0xFFFFFFFF)).astype("<u4"), ((key >> np.uint64(32)) & np.uint64(0xFFFF)).astype("<u2"), place.astype("<u2"))
-                        blobs.append(b"".join(c.tobytes() for c in columns))
+                        blobs.append(packed(tiles[at] // np.uint64(parts), owners[at], ids, margin, band))
                     yield pa.RecordBatch.from_arrays([pa.array(got[lo : lo + 64], pa.int32()), pa.array(blobs, pa.binary())], names=["bucket", "tiles"])
 
         release_caches()
         seen, held, count, entries = set(), [], 0, 0
         for batch in batches:
             for _, _, texts in text_slices(batch.column(0), TEXT_BYTES):
-                for lo in range(0, len(texts), 5000):  # numbers of entries are sent in 16 bits
+                for lo in range(0, len(texts), 5000):  # bounds the entries of a pack
                     elements, edges = shingle_sets(texts[lo : lo + 5000], n)
                     ids = set_ids(elements, edges)
                     if entries > 40_000 or count > PACK:
@@ -248,20 +279,11 @@ def _tiles(rows: DataFrame, n: int, bands: Bands, parts: int) -> DataFrame:
         entries, keys, owners, at = [], [], [], 0
         for batch in batches:
             for bucket, blob in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
-                o = 0
-
-                def column(kind, count, blob=blob):
-                    nonlocal o
-                    x = np.frombuffer(blob, dtype=kind, count=count, offset=o)
-                    o += x.nbytes
-                    return x
-
-                k, m = column("<i8", 2).tolist()
-                entries.append((column(np.uint64, k), column("<i4", k), column("u1", k)))
-                low, high = column("<u4", m), column("<u2", m)
-                keys.append((high.astype(np.uint64) << np.uint64(32) | low) * np.uint64(parts) + np.uint64(bucket))
-                owners.append(column("<u2", m).astype(np.int64) + at)
-                at += k
+                entry, key, owner = unpacked(blob)
+                entries.append(entry)
+                keys.append(key * np.uint64(parts) + np.uint64(bucket))
+                owners.append(owner + at)
+                at += len(entry[0])
         if not keys:
             return
         ids, margin, band = (np.concatenate(x) for x in zip(*entries))
@@ -298,8 +320,8 @@ def _tiles(rows: DataFrame, n: int, bands: Bands, parts: int) -> DataFrame:
             at = large[lo : lo + 100_000]
             yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), 2, dtype=np.int32)), _signed(key[at]), _signed(own[at]), pa.nulls(len(at), pa.int64()), pa.array(band[entry[at]], pa.int32()), pa.array(margin[entry[at]], pa.int32())], names=names)
 
-    packed = rows.select("text").mapInArrow(pack, "bucket int, tiles binary")
-    return packed.repartition(parts, "bucket").mapInArrow(meet, "kind int, tile long, a long, b long, band int, margin int")
+    blobs = rows.select("text").mapInArrow(pack, "bucket int, tiles binary")
+    return blobs.repartition(parts, "bucket").mapInArrow(meet, "kind int, tile long, a long, b long, band int, margin int")
 
 
 def _texts_of(asked: DataFrame, rows: DataFrame, reps: DataFrame) -> DataFrame:

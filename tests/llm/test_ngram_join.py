@@ -158,3 +158,18 @@ def test_rounds_of_many_links(spark, monkeypatch):
     docs = corpus(4)
     classes, _ = J.jaccard_join(spark.createDataFrame([(d, t, "x", 1) for d, t in docs], SCHEMA).repartition(3))
     assert {r.doc_id: (r.n_shingles, r.component_id) for r in classes.collect()} == brute(docs)[0]
+
+
+def test_packed_tiles(spark):
+    """A blob gives back what went in, at less than 8 bytes a tile and 13 an entry, which ids and numbers sent for each would take."""
+    rng = np.random.default_rng(1)
+    for wide in (False, True):
+        ids = np.sort(rng.integers(0, 2**64, 300, dtype=np.uint64)).repeat(2)
+        margin, band = rng.integers(-5, 200_000 if wide else 60, 600).astype(np.int64), rng.integers(0, 60, 600)
+        owners = np.sort(rng.integers(0, 600, 2000))
+        key = rng.integers(0, 2**48, 2000, dtype=np.uint64)
+        blob = J.packed(key, owners, ids, margin, band)
+        (i, m, b), k, o = J.unpacked(blob)
+        assert (k == key).all() and (i[o] == ids[owners]).all() and (m[o] == margin[owners]).all() and (b[o] == band[owners]).all()
+        assert len(i) == len(set(owners.tolist()))
+        assert len(blob) < (0.85 if not wide else 0.95) * (8 * len(key) + 13 * len(i))
