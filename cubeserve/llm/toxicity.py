@@ -28,10 +28,10 @@ from .common import carried, held_out, passed, pick, release_caches, text_slices
 from .decontaminate import _fold_table
 
 #: Bound of the labelled sample (each label), neighbours, examples in a block, chi-square of half weight, words a worker remembers, texts scored together.
-PER_CLASS, NEIGHBOURS, BLOCK, HALF_CHI2, REMEMBERED, BATCH = 2000, 15, 512, 30.0, 100_000, 64
+PER_CLASS, NEIGHBOURS, BLOCK, HALF_CHI2, REMEMBERED, BATCH = 2000, 15, 512, 30.0, 100_000, 128
 #: Least factor of a feature's weight, whatever its chi-square.
 LEAST_WEIGHT = 0.01
-#: Lengths in bytes of the word beginnings that are features (marked by a ^).
+#: Lengths in bytes of the word beginnings that are features (marked by a ^), ascending.
 STARTS = (4, 6, 8)
 
 
@@ -40,6 +40,19 @@ def feature_hashes(word: bytes) -> list:
     return [xxhash.xxh3_64_intdigest(f) for f in (word, *(b"^" + word[:k] for k in STARTS if len(word) >= k))]
 
 
+def digests(words: list):
+    """(feature_hashes of all words, one after the other; how many each word has)."""
+    made, digest = [], xxhash.xxh3_64_digest
+    for w in words:
+        made.append(digest(w))
+        for k in STARTS:
+            if len(w) < k:
+                break
+            made.append(digest(b"^" + w[:k]))
+    lengths = np.fromiter(map(len, words), dtype=np.int64, count=len(words))
+    return np.frombuffer(b"".join(made), dtype=">u8").astype(np.uint64), 1 + sum((lengths >= k).astype(np.int64) for k in STARTS)
+
+
 class Terms(dict):
     """Word -> its row in a growing table of the features of words (numbers among the sorted hashes)."""
 
@@ -53,12 +66,10 @@ class Terms(dict):
         self.lo, self.flat, self.used = np.zeros(1, dtype=np.int64), np.zeros(0, dtype=np.int32), 0
 
     def learn(self, words: list):
-        own = [feature_hashes(w) for w in words]
-        flat = np.fromiter(chain.from_iterable(own), dtype=np.uint64)
+        flat, sizes = digests(words)
         at = np.searchsorted(self.hashes, flat)
         at[at == len(self.hashes)] = 0
         met = self.hashes[at] == flat if len(self.hashes) else np.zeros(len(flat), dtype=bool)
-        sizes = np.fromiter(map(len, own), dtype=np.int64, count=len(own))
         ends = np.append(0, np.cumsum(met))[np.cumsum(sizes)]
         n, more = len(self), int(ends[-1])
         if self.used + more > len(self.flat):
@@ -82,7 +93,7 @@ class Terms(dict):
             rows = np.fromiter(map(self.__getitem__, own), dtype=np.int64, count=len(own))
             lo, hi = self.lo[rows], self.lo[rows + 1]
             t, n = self.flat[_ranges(lo, hi)], np.repeat(np.fromiter(own.values(), dtype=np.float64, count=len(own)), hi - lo)
-            order = np.argsort(t, kind="stable")
+            order = np.argsort(t)
             t = t[order]
             begin = np.flatnonzero(np.diff(t, prepend=-1))
             out.append((t[begin].astype(np.int64), np.add.reduceat(n[order], begin) if len(t) else np.zeros(0)))
@@ -165,9 +176,10 @@ class BlockMaxIndex:
             part = slice(edge[b], edge[b + 1])
             r, o, w = runs[part], row[owner[part]], weight[part]
             r, o, w = r[o >= 0], o[o >= 0], w[o >= 0]
-            lo, hi = self.begin[r], self.begin[r + 1]
-            p = _ranges(lo, hi)
-            sims += np.bincount(np.repeat(o * (end - begin) - begin, hi - lo) + self.example[p], self.weight[p] * np.repeat(w, hi - lo), minlength=sims.size).reshape(sims.shape)
+            lo, n_in = self.begin[r], self.begin[r + 1] - self.begin[r]
+            run = np.repeat(np.arange(len(r)), n_in)
+            p = np.arange(len(run)) + (lo - np.cumsum(n_in) + n_in)[run]
+            sims += np.bincount((o * (end - begin) - begin)[run] + self.example[p], self.weight[p] * w[run], minlength=sims.size).reshape(sims.shape)
             if leave is not None:
                 own = leave[alive]
                 here = (own >= begin) & (own < end)
