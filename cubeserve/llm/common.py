@@ -67,6 +67,16 @@ def release_caches(but: str = "") -> None:
         trim(0)
 
 
+def collect_garbage(spark) -> None:
+    """Lets the executors' JVMs collect their garbage, and so shrink, before a step whose Python workers need the room.
+
+    A JVM grows to its limit on what is garbage long since and does not shrink by itself. One task a core reaches all
+    executors that are idle; one missed costs memory, no result.
+    """
+    n = spark.sparkContext.defaultParallelism
+    spark.range(0, n, 1, n).select(F.java_method(F.lit("java.lang.System"), F.lit("gc"))).collect()
+
+
 def text_slices(column, most: int):
     """(lo, hi, UTF-8 bytes of these rows) of an Arrow string column, about `most` bytes at a time; null becomes empty."""
     raw = column.cast(pa.binary())

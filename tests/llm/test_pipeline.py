@@ -92,3 +92,14 @@ def test_training_frees_the_driver(spark):
         release_caches()
         held.append(int(Path("/proc/self/statm").read_text().split()[1]) * 4096 / 1e6)
     assert held[2] < held[0] + 40
+
+
+def test_stages_begin_in_free_memory(spark):
+    """Each stage lets the executors (here the driver's JVM) collect their garbage before it takes memory of its own."""
+    beans = spark.sparkContext._jvm.java.lang.management.ManagementFactory.getGarbageCollectorMXBeans()
+    full = lambda: sum(b.getCollectionCount() for b in beans if "Old" in b.getName() or "MarkSweep" in b.getName())
+    docs = spark.createDataFrame([(1, "some text here", "en", "s", 14)], "doc_id long, text string, lang string, source string, n_chars long")
+    for _, stage in corpus_pipeline.STAGES:
+        before = full()
+        assert stage(spark, docs, SF).count() == 1
+        assert full() > before
