@@ -5,7 +5,7 @@ import uuid
 
 from pyspark.sql import functions as F
 
-from ..operators.denorm import typed_events
+from ..operators.denorm import CLICK, typed_events
 from ..plans.catalog import Catalog
 from ..plans.maintain import AdPipeline
 from ..sources import files
@@ -29,6 +29,14 @@ def _arrivals(spark, sf_dir):
     return f"{root}/log", f"{root}/checkpoint"
 
 
+def _close(spark, sf_dir, log):
+    """Ends a log by a row of no user, so late that the watermark passes all windows before it; its own window stays open."""
+    events = table(spark, sf_dir, "events")
+    last = events.agg((F.max("ts") + F.expr("INTERVAL 3 DAYS")).alias("ts"))
+    given = {"ts": F.col("ts"), "event_type": F.lit(CLICK)}
+    last.select(*[given.get(f.name, F.lit(None)).cast(f.dataType).alias(f.name) for f in events.schema]).coalesce(1).write.mode("append").parquet(log)
+
+
 def _run(spark, sf_dir, make, mode="append"):
     log, checkpoint = _arrivals(spark, sf_dir)
     return jobs.run_to_memory(make(jobs.arriving(spark, log)), f"m{uuid.uuid4().hex}", checkpoint, mode)
@@ -48,7 +56,9 @@ def stream_sliding(spark, sf_dir):
 
 @query(sql("SELECT user_id, min(ts) AS begins, count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS visit FROM (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM typed)) GROUP BY user_id, visit", "typed"))
 def stream_sessions(spark, sf_dir):
-    rows = _run(spark, sf_dir, jobs.sessions, "complete")
+    log, checkpoint = _arrivals(spark, sf_dir)
+    _close(spark, sf_dir, log)
+    rows = jobs.run_to_files(jobs.sessions(jobs.arriving(spark, log)), f"{log}-sessions", checkpoint)
     return rows.select("user_id", F.col("begins").cast("timestamp_ntz").alias("begins"), "n")
 
 

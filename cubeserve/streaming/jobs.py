@@ -31,6 +31,7 @@ def sliding(events: DataFrame, width: str = "7 days", step: str = "1 day", late:
 
 
 def sessions(events: DataFrame, gap: str = "30 minutes", late: str = "1 day") -> DataFrame:
+    """Visits of a user; in append mode one is given out, and leaves the state, once the watermark has passed its end."""
     w = events.withWatermark("at", late).groupBy("user_id", F.session_window("at", gap).alias("w")).agg(F.count("*").alias("n"))
     return w.select("user_id", F.col("w.start").alias("begins"), "n")
 
@@ -181,6 +182,13 @@ def run_to_memory(frame: DataFrame, name: str, checkpoint: str, mode: str = "app
     return frame.sparkSession.table(name)
 
 
+def run_to_files(frame: DataFrame, folder: str, checkpoint: str) -> DataFrame:
+    """Runs an appending stream over what has arrived; its rows go to files of the shared folder, none through the driver."""
+    q = frame.writeStream.format("parquet").outputMode("append").option("path", folder).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    q.awaitTermination()
+    return frame.sparkSession.read.schema(frame.schema).parquet(folder)
+
+
 def late_rows(batch: DataFrame, watermark_us: int) -> DataFrame:
     """What a watermark would drop: kept in a side table for the next iteration, so no row is lost."""
     return batch.where(micros(F.col("ts")) < watermark_us)

@@ -494,3 +494,20 @@ def test_deferring_writes_less_than_eager(spark, tmp_path):
         written.append(maintain.eager(catalog, [(i, maintaining.span(events, lo, hi)) for i, (lo, hi) in enumerate(zip(edges, edges[1:]))]))
         rows.append(sorted(map(tuple, catalog.read("cube_ad_day").select("period", "advertiser_id", "campaign_id", *maintaining.M).collect())))
     assert rows[0] == rows[1] and written[0] > written[1] >= len(rows[1])
+
+
+def test_sessions_are_written_by_tasks(spark, tmp_path):
+    """Visits come out of files, not out of the driver's memory; those open when the log ends are among them."""
+    import datetime as dt
+
+    from cubeserve.queries import streams
+    from cubeserve.sources import tables
+
+    at = lambda day, minute: dt.datetime(2024, 1, day) + dt.timedelta(minutes=minute)
+    seen = [(7, at(1, 0)), (7, at(1, 20)), (7, at(1, 49)), (7, at(1, 80)), (8, at(10, 1430)), (8, at(11, 5)), (8, at(31, 1439)), (None, at(31, 1430)), (9, at(31, 1438))]
+    rows = [(i, t, u, "view", 1.0, '{"k": 3}') for i, (u, t) in enumerate(seen)]
+    spark.createDataFrame(rows, tables.SCHEMAS["events"]).write.parquet(f"{tmp_path}/events.parquet")
+    got = streams.stream_sessions(spark, str(tmp_path))
+    want = [(7, at(1, 0), 3), (7, at(1, 80), 1), (8, at(10, 1430), 2), (8, at(31, 1439), 1), (9, at(31, 1438), 1), (None, at(31, 1430), 1)]
+    assert sorted(map(tuple, got.collect()), key=str) == sorted(want, key=str)
+    assert got.inputFiles()
