@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 
 from ..operators import cubes
 from ..operators.denorm import sales_wide
-from ..plans import selection, workload
+from ..plans import selection, sizing, workload
 from ..sources.tables import table
 from .base import query, sql
 from .front import typed
@@ -98,19 +98,13 @@ def space_plan(popular, used):
 def _space(spark, sf_dir):
     """n_columns, monolithic: rows of the one cube over the n most popular columns; split: of the groups of columns used together.
 
-    All cubes are sized in one scan: grouping sets over the distinct keys, then a count for each set.
+    All cubes are sized over one set of narrow keys, which is joined once.
     """
     log = log_of(spark, sf_dir)
     popular = [r.column for r in workload.column_popularity(log).orderBy("place").collect()]  # tens of columns
     plan = list(space_plan(popular, [set(r.columns) for r in workload.templates(log).collect()]))
     sets = sorted({one for one, _ in plan} | {dims for _, widest in plan for dims in widest})
-    period = F.date_trunc("month", F.col("ship_ts")).alias("period")
-    keys = sales_wide(spark, sf_dir).select(period, *popular).distinct()
-    grouped = keys.groupingSets([["period", *dims] for dims in sets], "period", *popular).agg(F.grouping_id().alias("gid"))
-    # one row for each set and key; grouping_id has a bit for each column that a set leaves out
-    bits = {c: 1 << (len(popular) - 1 - i) for i, c in enumerate(popular)}
-    sized = dict(grouped.groupBy("gid").count().collect())  # a row for each set
-    rows = {dims: sized.get(sum(b for c, b in bits.items() if c not in dims), 0) for dims in sets}
+    rows = sizing.Keys(spark, sf_dir, popular).sizes(sets) if sets else {}
     out = []
     for n, (one, widest) in enumerate(plan, 1):
         split = sum(rows[dims] for dims in widest)

@@ -511,3 +511,77 @@ def test_sessions_are_written_by_tasks(spark, tmp_path):
     want = [(7, at(1, 0), 3), (7, at(1, 80), 1), (8, at(10, 1430), 2), (8, at(31, 1439), 1), (9, at(31, 1438), 1), (None, at(31, 1430), 1)]
     assert sorted(map(tuple, got.collect()), key=str) == sorted(want, key=str)
     assert got.inputFiles()
+
+
+def test_space_curve_holds_little_on_disk(spark):
+    """Shuffle files while the curve is made: a few times the joined keys, not a copy of them for each cube."""
+    import os
+    import threading
+
+    from cubeserve.queries import choosing
+
+    def held():
+        total = 0
+        for top in spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().localDirsString():
+            for folder, _, names in os.walk(top):
+                for name in names:
+                    if name.startswith("shuffle"):
+                        try:
+                            total += os.stat(f"{folder}/{name}").st_size
+                        except OSError:  # removed meanwhile
+                            pass
+        return total
+
+    before, seen, done = held(), [], threading.Event()
+
+    def watch():
+        while not done.wait(0.05):
+            seen.append(held() - before)
+
+    thread = threading.Thread(target=watch)
+    thread.start()
+    try:
+        assert choosing.space_curve(spark, "/root/testdata/sf0.01").count() == 12
+    finally:
+        done.set()
+        thread.join()
+    assert max(seen) < 10_000_000  # over 60,000 lines
+
+
+@pytest.mark.parametrize("limits", [{}, {"VALUES": 1}, {"ROOM": 1000}, {"CELLS": 1}])
+def test_sizes_of_cubes_with_nulls(spark, tmp_path, monkeypatch, limits):
+    """Null keys and texts, months before 1970, columns that are not numbered and cubes that are not marked, against DuckDB."""
+    import itertools
+    import random
+
+    import duckdb
+
+    from cubeserve.plans import sizing
+    from cubeserve.queries import base
+    from cubeserve.sources import tables
+
+    for name, value in limits.items():
+        monkeypatch.setattr(sizing, name, value)
+    pick = random.Random(5)
+    some = lambda *of: pick.choice(of)
+    month = lambda: some(None, "1969-12-31 23:59:59", "1970-01-01 00:00:00", "2001-02-03 04:05:06", "2001-02-28 00:00:00")
+    made = {
+        "region": [(0, "R0"), (1, None)],
+        "nation": [(0, "N0", 0), (1, "N1", 1), (2, None, 1), (3, "", 0)],
+        "supplier": [(i, "s", i % 5, 1.0) for i in range(6)],
+        "customer": [(i, "c", i % 4, 1.0, some("A", "B", None)) for i in range(9)],
+        "part": [(i, "p", some("X", "", None), some("T", "U"), 1, 1.0) for i in range(8)],
+        "orders": [(i, some(None, *range(9)), "O", 1.0, None, some("1", "2", None)) for i in range(40)],
+        "lineitem": [(some(None, *range(41)), some(None, *range(8)), some(None, *range(6)), 1, 1.0, 1.0, 0.0, 0.0, some("R", "N", None), some("O", None, "O\x00"), month()) for _ in range(400)],
+    }
+    con = duckdb.connect()
+    for name, rows in made.items():
+        raw = spark.createDataFrame(rows, tables.SCHEMAS[name].replace("timestamp_ntz", "string"))
+        raw.select(*[raw[f.name].cast("timestamp_ntz").alias(f.name) if f.name.endswith("date") else raw[f.name] for f in raw.schema]).coalesce(1).write.parquet(f"{tmp_path}/{name}.parquet")
+        con.execute(f"CREATE VIEW {name} AS SELECT * FROM '{tmp_path}/{name}.parquet/*.parquet'")
+    con.execute("CREATE TABLE w AS " + base.sql("SELECT * FROM wide", "wide"))
+    assert con.execute("SELECT count(*) FROM w").fetchone()[0] > 100
+    for columns in (["l_suppkey", "l_returnflag", "c_nation", "o_custkey", "p_brand", "l_linestatus", "s_region", "l_partkey", "l_orderkey"], ["p_type", "s_nation", "l_partkey", "c_mktsegment", "o_orderpriority", "c_region"]):
+        sets = [tuple(columns[:n]) for n in range(1, len(columns) + 1)] + list(itertools.combinations(columns[:4], 2))[1:] + [(c,) for c in columns[1:]]
+        want = {s: con.execute(f"SELECT count(*) FROM (SELECT DISTINCT date_trunc('month', ship_ts), {', '.join(s)} FROM w)").fetchone()[0] for s in sets}
+        assert sizing.Keys(spark, str(tmp_path), columns).sizes(sets) == want
