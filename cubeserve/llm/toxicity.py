@@ -27,8 +27,10 @@ from pyspark.sql import DataFrame, functions as F
 from .common import carried, held_out, passed, pick, release_caches, text_slices, texts_of, worker_cache, written
 from .decontaminate import _fold_table
 
-#: Bound of the labelled sample (each label), neighbours, examples in a block, chi-square of half weight, words a worker remembers, texts scored together.
-PER_CLASS, NEIGHBOURS, BLOCK, HALF_CHI2, REMEMBERED, BATCH = 2000, 15, 512, 30.0, 100_000, 128
+#: Bound of the labelled sample (each label), neighbours, examples in a block, chi-square of half weight, texts scored together.
+PER_CLASS, NEIGHBOURS, BLOCK, HALF_CHI2, BATCH = 2000, 15, 512, 30.0, 128
+#: Bytes of texts, and of a single word, hashed at a time.
+PART, LONG = 1 << 20, 1 << 16
 #: Least factor of a feature's weight, whatever its chi-square.
 LEAST_WEIGHT = 0.01
 #: Lengths in bytes of the word beginnings that are features (marked by a ^), ascending.
@@ -37,73 +39,110 @@ STARTS = (4, 6, 8)
 
 def feature_hashes(word: bytes) -> list:
     """64-bit hashes of a word and of its beginnings."""
-    return [xxhash.xxh3_64_intdigest(f) for f in (word, *(b"^" + word[:k] for k in STARTS if len(word) >= k))]
+    return digests([word])[0].tolist()
 
 
 def digests(words: list):
     """(feature_hashes of all words, one after the other; how many each word has)."""
-    made, digest = [], xxhash.xxh3_64_digest
-    for w in words:
-        made.append(digest(w))
-        for k in STARTS:
-            if len(w) < k:
-                break
-            made.append(digest(b"^" + w[:k]))
     lengths = np.fromiter(map(len, words), dtype=np.int64, count=len(words))
-    return np.frombuffer(b"".join(made), dtype=">u8").astype(np.uint64), 1 + sum((lengths >= k).astype(np.int64) for k in STARTS)
+    ends, sizes = np.cumsum(lengths), 1 + sum((lengths >= k).astype(np.int64) for k in STARTS)
+    out, place = np.empty(int(sizes.sum()), dtype=np.uint64), np.cumsum(sizes) - sizes
+    for i, (own, hashes) in enumerate(_hashed(np.frombuffer(b"".join(words), dtype=np.uint8), ends - lengths, ends)):
+        out[place[own] + i] = hashes
+    return out, sizes
 
 
-class Terms(dict):
-    """Word -> its row in a growing table of the features of words (numbers among the sorted hashes)."""
+def _spread(x: np.ndarray) -> np.ndarray:
+    """A bijection of 64-bit numbers by which every bit tells on all others."""
+    for shift, factor in ((32, 0xD6E8FEB86659FD93), (29, 0xA0761D6478BD642F)):
+        x = (x ^ (x >> np.uint64(shift))) * np.uint64(factor)
+    return x ^ (x >> np.uint64(32))
+
+
+def _factors(lo: int, hi: int) -> np.ndarray:
+    """What a byte at each of these places of a word is multiplied by."""
+    return _spread(_spread(np.arange(lo + 1, hi + 1, dtype=np.uint64)))
+
+
+def _hashed(body: np.ndarray, begin: np.ndarray, end: np.ndarray):
+    """Of the words at these places: (numbers of the words, their hashes), then the same for each length of beginnings.
+
+    A hash is the sum of all bytes times the factors of their places, spread, so running sums give those of all words.
+    """
+    short = np.minimum(end - begin, LONG)
+    at = _ranges(begin, begin + short)
+    sums, first = np.zeros(len(at) + 1, dtype=np.uint64), np.cumsum(short) - short
+    np.cumsum(_factors(0, int(short.max(initial=0)))[at - np.repeat(begin, short)] * body[at], out=sums[1:])
+    whole = sums[first + short] - sums[first]
+    for i in np.flatnonzero(end - begin > LONG):  # the rest of very long words, piece by piece
+        for lo in range(LONG, int(end[i] - begin[i]), LONG):
+            piece = body[begin[i] + lo : min(begin[i] + lo + LONG, end[i])]
+            whole[i : i + 1] += (_factors(lo, lo + len(piece)) * piece).sum(keepdims=True)
+    yield np.arange(len(begin)), _spread(whole)
+    for k in STARTS:
+        own = np.flatnonzero(short >= k)
+        yield own, _spread((sums[first[own] + k] - sums[first[own]]) ^ _spread(np.array([k << 32], dtype=np.uint64)))  # not that of a word of these bytes
+
+
+def _features(texts: list):
+    """(numbers of the texts, hashes of their features), a part of the folded texts at a time."""
+    joined = b" ".join(texts) + b" "
+    starts = np.cumsum([0, *(len(x) + 1 for x in texts)])
+    lo = 0
+    while lo < len(joined):
+        hi = joined.find(b" ", min(lo + PART, len(joined) - 1)) + 1
+        body = np.frombuffer(joined, dtype=np.uint8, count=hi - lo, offset=lo)
+        edges = np.flatnonzero(np.diff((body != 0x20).view(np.int8), prepend=np.int8(0)))  # a part ends with a space
+        owner = np.searchsorted(starts, edges[::2] + lo, side="right") - 1
+        for own, hashes in _hashed(body, edges[::2], edges[1::2]):
+            yield owner[own], hashes
+        lo = hi
+
+
+class Terms:
+    """Finds the numbers of features among the sorted hashes, through where the hashes of each leading bits begin."""
 
     def __init__(self, hashes: np.ndarray):
-        super().__init__()
-        self.hashes = hashes
-        self._empty()
-
-    def _empty(self):
-        self.clear()
-        self.lo, self.flat, self.used = np.zeros(1, dtype=np.int64), np.zeros(0, dtype=np.int32), 0
-
-    def learn(self, words: list):
-        flat, sizes = digests(words)
-        at = np.searchsorted(self.hashes, flat)
-        at[at == len(self.hashes)] = 0
-        met = self.hashes[at] == flat if len(self.hashes) else np.zeros(len(flat), dtype=bool)
-        ends = np.append(0, np.cumsum(met))[np.cumsum(sizes)]
-        n, more = len(self), int(ends[-1])
-        if self.used + more > len(self.flat):
-            self.flat = np.concatenate((self.flat, np.zeros(max(len(self.flat), more, 1 << 16), dtype=np.int32)))
-        self.flat[self.used : self.used + more] = at[met]
-        if n + len(words) + 1 > len(self.lo):
-            self.lo = np.concatenate((self.lo, np.zeros(max(len(self.lo), len(words), 1 << 14), dtype=np.int64)))
-        self.lo[n + 1 : n + 1 + len(words)] = ends + self.used
-        self.used += more
-        self.update(zip(words, range(n, n + len(words))))
+        bits = max(1, (2 * len(hashes)).bit_length())
+        self.n, self.shift = len(hashes), np.uint64(64 - bits)
+        self.hashes = np.append(hashes, np.uint64(0xFFFFFFFFFFFFFFFF))
+        self.first = np.searchsorted(hashes, np.arange(1 << bits, dtype=np.uint64) << self.shift).astype(np.int32)
+
+    def numbers(self, asked: np.ndarray):
+        """(number of each hash, whether it is there at all)."""
+        at = self.first[asked >> self.shift]
+        todo = np.flatnonzero(self.hashes[at] < asked)
+        while len(todo):
+            at[todo] += 1
+            todo = todo[self.hashes[at[todo]] < asked[todo]]
+        return at, (self.hashes[at] == asked) & (at < self.n)
 
     def counts(self, texts: list) -> list:
         """Of each folded text: (numbers of its features, sorted, and how often each occurs)."""
-        if len(self) > REMEMBERED:
-            self._empty()
-        words = [Counter(x.split()) for x in texts]
-        if missing := set().union(*words).difference(self):
-            self.learn(list(missing))
-        out = []
-        for own in words:
-            rows = np.fromiter(map(self.__getitem__, own), dtype=np.int64, count=len(own))
-            lo, hi = self.lo[rows], self.lo[rows + 1]
-            t, n = self.flat[_ranges(lo, hi)], np.repeat(np.fromiter(own.values(), dtype=np.float64, count=len(own)), hi - lo)
-            order = np.argsort(t)
-            t = t[order]
-            begin = np.flatnonzero(np.diff(t, prepend=-1))
-            out.append((t[begin].astype(np.int64), np.add.reduceat(n[order], begin) if len(t) else np.zeros(0)))
-        return out
+        keys, times = [], []
+        for owner, hashes in _features(texts):
+            at, met = self.numbers(hashes)
+            key = np.sort(owner[met] * self.n + at[met])
+            begin = np.flatnonzero(np.diff(key, prepend=-1))
+            keys.append(key[begin])
+            times.append(np.diff(begin, append=len(key)))
+        key, times = np.concatenate([np.zeros(0, dtype=np.int64), *keys]), np.concatenate([np.zeros(0), *times])
+        order = np.argsort(key, kind="stable")
+        key = key[order]
+        begin = np.flatnonzero(np.diff(key, prepend=-1))
+        n = np.add.reduceat(times[order], begin) if len(key) else times
+        key = key[begin]
+        edge = np.searchsorted(key, np.arange(len(texts) + 1) * self.n)
+        return [(key[a:b] - i * self.n, n[a:b]) for i, (a, b) in enumerate(zip(edge[:-1].tolist(), edge[1:].tolist()))]
 
 
 def _ranges(lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
     """All numbers of the ranges, one range after the other."""
     n = hi - lo
-    return np.repeat(hi - np.cumsum(n), n) + np.arange(n.sum())
+    ends = np.cumsum(n)
+    out = np.repeat(hi - ends, n)
+    out += np.arange(len(out))
+    return out
 
 
 class BlockMaxIndex:
@@ -139,11 +178,12 @@ class BlockMaxIndex:
         self.peaks = np.maximum.reduceat(self.matrix, edges, axis=0) if n and len(dense) else np.zeros((self.blocks, len(dense)), dtype=np.float32)
         at = np.flatnonzero(at < 0)
         at = at[np.argsort(vectors[1][at], kind="stable")]
-        self.example, self.weight, term = vectors[0][at].astype(np.int32), vectors[2][at].astype(np.float32), vectors[1][at]
-        begin = np.flatnonzero((np.diff(term, prepend=-1) != 0) | (np.diff(self.example // block, prepend=-1) != 0))
+        example, weight, term = vectors[0][at].astype(np.int32), vectors[2][at].astype(np.float32), vectors[1][at]
+        begin = np.flatnonzero((np.diff(term, prepend=-1) != 0) | (np.diff(example // block, prepend=-1) != 0))
+        self.postings = np.stack((example, weight.view(np.int32)), axis=1).view(np.int64).ravel()  # both are found by one lookup
         self.begin = np.append(begin, len(term)).astype(np.int32)  # of runs, in the postings
-        self.at_block = (self.example[begin] // block).astype(np.int16)
-        self.maxima = np.maximum.reduceat(self.weight, begin) if len(begin) else np.zeros(0, dtype=np.float32)
+        self.at_block = (example[begin] // block).astype(np.int16)
+        self.maxima = np.maximum.reduceat(weight, begin) if len(begin) else np.zeros(0, dtype=np.float32)
         self.first = np.searchsorted(term[begin], np.arange(n_terms + 1))  # of terms, in the runs
 
     def nearest(self, queries: list, k: int, leave=None) -> list:
@@ -175,11 +215,15 @@ class BlockMaxIndex:
             row[alive] = np.arange(len(alive))
             part = slice(edge[b], edge[b + 1])
             r, o, w = runs[part], row[owner[part]], weight[part]
-            r, o, w = r[o >= 0], o[o >= 0], w[o >= 0]
-            lo, n_in = self.begin[r], self.begin[r + 1] - self.begin[r]
-            run = np.repeat(np.arange(len(r)), n_in)
-            p = np.arange(len(run)) + (lo - np.cumsum(n_in) + n_in)[run]
-            sims += np.bincount((o * (end - begin) - begin)[run] + self.example[p], self.weight[p] * w[run], minlength=sims.size).reshape(sims.shape)
+            if len(alive) < m:
+                r, o, w = r[o >= 0], o[o >= 0], w[o >= 0]
+            lo = self.begin[r].astype(np.int64)
+            n_in = self.begin[r + 1] - lo
+            met = self.postings.take(_ranges(lo, lo + n_in)).view(np.int32)
+            cell, product = np.repeat(o * (end - begin) - begin, n_in), np.repeat(w, n_in)
+            cell += met[::2]
+            product *= met.view(np.float32)[1::2]
+            sims += np.bincount(cell, product, minlength=sims.size).reshape(sims.shape)
             if leave is not None:
                 own = leave[alive]
                 here = (own >= begin) & (own < end)
@@ -201,8 +245,10 @@ class BlockMaxIndex:
                 continue
             whole[t] = w
             lo, hi = self.own[at], self.own[at + 1]
-            p = _ranges(lo, hi)
-            sim = np.add.reduceat(whole[self.own_term[p]] * self.own_weight[p], np.cumsum(hi - lo) - (hi - lo))
+            parts = list(map(slice, lo.tolist(), hi.tolist()))  # slices are copied faster than numbers are looked up
+            products = whole.take(np.concatenate([self.own_term[x] for x in parts]))
+            products *= np.concatenate([self.own_weight[x] for x in parts])
+            sim = np.add.reduceat(products, np.cumsum(hi - lo) - (hi - lo))
             whole[t] = 0
             first = np.lexsort((self.ids[at], -np.round(sim, 12)))[:k]
             out.append((at[first], sim[first]))
@@ -332,11 +378,8 @@ def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", folds: int =
         release_caches("toxicity")  # what earlier operators left goes before the first batch comes
         for batch in batches:
             for i, x in enumerate(chain.from_iterable(texts for _, _, texts in text_slices(batch.column(2), 4 << 20))):
-                own: Counter = Counter()
-                for w, n in Counter(x.translate(fold).split()).items():
-                    for h in feature_hashes(w):
-                        own[h] += n
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, 1), batch.column(1).slice(i, 1), pa.array([np.array(list(own), dtype="<u8").tobytes()], pa.binary()), pa.array([np.array(list(own.values()), dtype="<i4").tobytes()], pa.binary())], names=["doc_id", "y", "hashes", "n"])
+                own, n = np.unique(np.concatenate([np.zeros(0, dtype=np.uint64), *(h for _, h in _features([x.translate(fold)]))]), return_counts=True)
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, 1), batch.column(1).slice(i, 1), pa.array([own.astype("<u8").tobytes()], pa.binary()), pa.array([n.astype("<i4").tobytes()], pa.binary())], names=["doc_id", "y", "hashes", "n"])
 
     sample = pick(docs, doc_id=doc_id, text=text).join(F.broadcast(few), "doc_id").groupBy("doc_id", "y").agg(F.min("text").alias("text"))
     sample = written(sample, spark, "sample").repartition(8)
